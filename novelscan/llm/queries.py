@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, packing, simhash, token_orc
-from ._common import table
+from . import chat, decontamination, licenses, packing, pii, quality, rules, simhash, token_orc, toxicity
+from ._common import held_out, table
 
 
 def op1_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,18 +14,53 @@ def op1_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
         decontamination.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
+def op2_semi_markov_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.span_digest(pii.find_spans(table(spark, sf_dir, "documents")))
+
+
 def op3_token_orc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_orc.token_ids_round_trip(table(spark, sf_dir, "documents"))
 
 
+def op4_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.license_digest(licenses.scan(table(spark, sf_dir, "documents")))
+
+
 def op5_simhash_anchors(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = simhash.near_duplicate_groups(table(spark, sf_dir, "documents"))
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op6_subword_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    scored = quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
+def op7_noisy_or_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select(
+        "doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"),
+        F.size("offences").cast("long").alias("n_offences"), F.array_max("offences.score").alias("worst_sentence"))
+
+
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op3_token_orc, op5_simhash_anchors, op8_best_fit_packing)}
-ORACLE_SQL: dict[str, str] = {}
+def op9_perspective_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.rotate_perspectives(table(spark, sf_dir, "conversations"))
+
+
+def op10_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rules.judge(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_winnowing, op2_semi_markov_pii, op3_token_orc, op4_license_rules, op5_simhash_anchors, op6_subword_quality,
+        op7_noisy_or_toxicity, op8_best_fit_packing, op9_perspective_rotation, op10_line_frequency)
+}
+ORACLE_SQL: dict[str, str] = {"op9_perspective_rotation": chat.ORACLE}

@@ -66,9 +66,10 @@ class Texts:
     """One slice of a text column. offsets[i]:offsets[i+1] holds text i and its closing line feed."""
 
     def __init__(self, column: pa.Array, *, lower: bool = False):
-        closed = pc.binary_join_element_wise(pc.fill_null(column, ""), "", "\n")
-        kind = np.int64 if pa.types.is_large_string(closed.type) else np.int32
-        where = np.frombuffer(closed.buffers()[1], dtype=kind)[closed.offset : closed.offset + len(closed) + 1]
+        kind = column.type
+        closed = pc.binary_join_element_wise(pc.fill_null(column, pa.scalar("", kind)), pa.scalar("", kind), pa.scalar("\n", kind))
+        wide = np.int64 if pa.types.is_large_string(closed.type) else np.int32
+        where = np.frombuffer(closed.buffers()[1], dtype=wide)[closed.offset : closed.offset + len(closed) + 1]
         raw = np.frombuffer(closed.buffers()[2], dtype=np.uint8)[where[0] : where[-1]]
         self.offsets = where.astype(np.int64) - int(where[0])
         self.raw = raw
