@@ -261,7 +261,7 @@ def test_line_frequency_base(spark, odd, docs):
 
 
 def test_line_frequency_method(spark):
-    own = lambda k: " ".join(f"w{k}x{j}" for j in range(25))
+    own = lambda k: " ".join(chr(97 + j) + str(k).translate(str.maketrans("0123456789", "abcdefghij")) for j in range(25))
     nav = "home about contact and all the other pages of this site"
     data = [(k, f"{nav}\n{own(k)}", "a") for k in range(30)] + [(100 + k, "\n".join([nav + " " * k, "tiny rest", f"r{k}"] + [nav] * 2), "a") for k in range(3)]
     data += [(200 + k, own("copy"), "a") for k in range(40)] + [(300, f"{nav}\n{own('b')}", "b")] + [(400, f"{nav}\n{own('n')}", None)] + [(0, f"{nav}\n{own(0)}", "a")]
