@@ -14,7 +14,7 @@ from .znorm import estimate_window, znorm_distance
 
 
 class LeftDiscordTable:
-    """SELECT * FROM left_discord_scan(TABLE(t) PARTITION BY series_id ORDER BY pos, m, split); t has series_id, pos, value."""
+    """SELECT * FROM left_discord_scan(TABLE(t) PARTITION BY series_id ORDER BY (pos), m, split); t has series_id, pos, value."""
 
     @staticmethod
     def analyze(rows: AnalyzeArgument, m: AnalyzeArgument, split: AnalyzeArgument) -> AnalyzeResult:
@@ -39,14 +39,20 @@ class LeftDiscordTable:
             yield self.key, p + 1, s, status, near + 1 if near >= 0 else None
 
 
-@F.pandas_udf("double")
-def znorm_distance_udf(a: pd.Series, b: pd.Series) -> pd.Series:
-    return pd.Series([znorm_distance(x, y) for x, y in zip(a, b)])
+def znorm_distance_udf():
+    """Column function of two arrays."""
+    def f(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([znorm_distance(x, y) for x, y in zip(a, b)])
 
+    return F.pandas_udf(f, "double")
 
-@F.pandas_udf("long")
-def estimate_window_udf(v: pd.Series) -> int:
-    return estimate_window(v.to_numpy())[0]
+
+def estimate_window_udf():
+    """Aggregate over a column of values in order."""
+    def f(v: pd.Series) -> int:
+        return estimate_window(v.to_numpy())[0]
+
+    return F.pandas_udf(f, "long")
 
 
 def znorm_distance_sql(a: Column, b: Column) -> Column:
@@ -65,5 +71,5 @@ def znorm_distance_sql(a: Column, b: Column) -> Column:
 
 def register(spark: SparkSession) -> None:
     spark.udtf.register("left_discord_scan", F.udtf(LeftDiscordTable))
-    spark.udf.register("znorm_distance", znorm_distance_udf)
-    spark.udf.register("estimate_window", estimate_window_udf)
+    spark.udf.register("znorm_distance", znorm_distance_udf())
+    spark.udf.register("estimate_window", estimate_window_udf())

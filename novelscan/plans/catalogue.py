@@ -138,7 +138,7 @@ def scan_topk_planted(s, d):
     return discords.top_discords(p, 3, 64).select("rank", "pos", F.round("score", 4).alias("score"))
 
 
-@query(f"{_P6} SELECT k AS rank, pos, round(score, 4) AS score FROM (SELECT *, row_number() OVER (ORDER BY round(score, 9) DESC, pos) AS k FROM prof) WHERE k <= 5")
+@query(f"{_P6} SELECT CAST(k AS INT) AS rank, pos, round(score, 4) AS score FROM (SELECT *, row_number() OVER (ORDER BY round(score, 9) DESC, pos) AS k FROM prof) WHERE k <= 5")
 def scan_topk_raw(s, d):
     p = discords.left_discords(E_(s, d, "S6"), **PLANTED, k=5, overlap="raw")
     return discords.top_discords(p, 5, 64, overlap="raw").select("rank", "pos", F.round("score", 4).alias("score"))
@@ -216,10 +216,10 @@ query(None, "reference_as_published")(lambda s, d: top(_golden(s, d, prune="as_p
 @query(
     "WITH g AS (SELECT (pos - 1) // 128 AS pattern_id, (pos - 1) % 128 + 1 AS pos, value FROM (" + O.series("S5") + ") WHERE pos <= 2432), "
     "f AS (SELECT 1 AS k, 102 AS n UNION ALL SELECT 2, 160), "
-    "x AS (SELECT k, n, p, 1 + (p - 1) * 127.0 / (n - 1) AS at FROM f, (SELECT unnest(range(1, 161)) AS p) WHERE p <= n), "
-    "y AS (SELECT *, least(CAST(floor(at) AS BIGINT), 127) AS lo FROM x) "
+    "x AS (SELECT k, n, p, 1 + (p - 1) * 127.0 / (n - 1) AS place FROM f, (SELECT unnest(range(1, 161)) AS p) WHERE p <= n), "
+    "y AS (SELECT *, least(CAST(floor(place) AS BIGINT), 127) AS lo FROM x) "
     "SELECT pattern_id, pos, round(value, 4) AS value FROM g UNION ALL "
-    "SELECT a.pattern_id + k * 19, p AS pos, round(a.value + (b.value - a.value) * (at - lo), 4) FROM y JOIN g a ON a.pos = lo JOIN g b ON b.pos = lo + 1 AND b.pattern_id = a.pattern_id")
+    "SELECT a.pattern_id + k * 19, p AS pos, round(a.value + (b.value - a.value) * (place - lo), 4) FROM y JOIN g a ON a.pos = lo JOIN g b ON b.pos = lo + 1 AND b.pattern_id = a.pattern_id")
 def reference_rescaled_patterns(s, d):
     g = cut(S.patterns(E_(s, d, "S5")), "golden")
     return reference.rescale_patterns(g, [0.8, 1.25]).select("pattern_id", "pos", F.round("value", 4).alias("value"))
@@ -494,5 +494,5 @@ def watch_pattern_stream(s, d):
 def udtf_scan_sql(s, d):
     sqlfun.register(s)
     S.hourly(s, d).select("series_id", "pos", "value").createOrReplaceTempView("novelscan_hourly")
-    p = s.sql("SELECT * FROM left_discord_scan(TABLE(novelscan_hourly) PARTITION BY series_id ORDER BY pos, 24, 169)")
+    p = s.sql("SELECT * FROM left_discord_scan(TABLE(novelscan_hourly) PARTITION BY series_id ORDER BY (pos), 24, 169)")
     return top(p)
