@@ -20,28 +20,12 @@ def lag_profile(w: Windows, lags: np.ndarray, *, left: bool = True, right: bool
 
     Only window pairs that both start at floor or later take part.
     """
-    m, n, last = w.m, w.n, w.n if last is None else last
+    n, last = w.n, w.n if last is None else last
     best, near = np.full(n, np.inf), np.full(n, -1, dtype=np.int64)
     for lag in np.asarray(lags, dtype=np.int64).tolist():
         for lo in range(max(lag + floor, first if not right else floor), n if right else last, BLOCK):
             hi = min(n if right else last, lo + BLOCK)
-            dist = np.zeros(hi - lo)
-            for d in range(w.dims):
-                a, b = w.x[d, lo : hi + m - 1], w.x[d, lo - lag : hi - lag + m - 1]
-                run = np.cumsum(a * b)
-                dots = run[m - 1 :].copy()
-                dots[1:] -= run[: hi - lo - 1]
-                dots -= m * w.mean[d, lo:hi] * w.mean[d, lo - lag : hi - lag]
-                dots *= w.scale[d, lo:hi]
-                dots *= w.scale[d, lo - lag : hi - lag]
-                sq = np.maximum(1.0 - dots, 0.0)
-                sq *= 2.0 * m
-                if w.any_flat:
-                    f, g = w.flat[d, lo:hi], w.flat[d, lo - lag : hi - lag]
-                    sq = np.where(f & g, 0.0, np.where(f | g, float(m), sq))
-                dist += np.sqrt(sq)
-            if not w._all_usable:
-                dist = np.where(w.usable[lo:hi] & w.usable[lo - lag : hi - lag], dist, np.inf)
+            dist = lag_distances(w, lag, lo, hi)
             if left:
                 better = dist <= best[lo:hi]
                 better &= np.isfinite(dist)
@@ -54,6 +38,26 @@ def lag_profile(w: Windows, lags: np.ndarray, *, left: bool = True, right: bool
     return best, near
 
 
+def lag_distances(w: Windows, lag: int, lo: int, hi: int) -> np.ndarray:
+    """Distances of windows lo..hi-1 to those ``lag`` before them."""
+    m, dist = w.m, np.zeros(hi - lo)
+    for d in range(w.dims):
+        run = np.cumsum(w.x[d, lo : hi + m - 1] * w.x[d, lo - lag : hi - lag + m - 1])
+        dots = run[m - 1 :].copy()
+        dots[1:] -= run[: hi - lo - 1]
+        dots -= m * w.mean[d, lo:hi] * w.mean[d, lo - lag : hi - lag]
+        dots *= w.scale[d, lo:hi]
+        dots *= w.scale[d, lo - lag : hi - lag]
+        np.subtract(1.0, dots, out=dots)
+        np.maximum(dots, 0.0, out=dots)
+        dots *= 2.0 * m
+        if w.any_flat:
+            f, g = w.flat[d, lo:hi], w.flat[d, lo - lag : hi - lag]
+            dots = np.where(f & g, 0.0, np.where(f | g, float(m), dots))
+        dist += np.sqrt(dots, out=dots)
+    return dist if w._all_usable else np.where(w.usable[lo:hi] & w.usable[lo - lag : hi - lag], dist, np.inf)
+
+
 def sharpen(w: Windows, best: np.ndarray, near: np.ndarray, block: int = 2048) -> np.ndarray:
     """The same distances recomputed pair by pair, without cancellation."""
     out, at = best.copy(), np.flatnonzero(near >= 0)

@@ -159,3 +159,18 @@ def estimate_window(x: np.ndarray, lo: int = 10, hi: int = 1000, default: int =
         return default, float("nan")
     best = inner[int(np.argmax(r[inner]))]
     return int(lo + best), float(r[best])
+
+
+def likely_lags(x: np.ndarray, lo: int, hi: int, count: int) -> np.ndarray:
+    """Lags in [lo, hi] at which a stretch most resembles itself: peaks of its autocorrelation, best first."""
+    if count <= 0 or hi < lo or len(x) <= lo:
+        return np.zeros(0, dtype=np.int64)
+    x = np.nan_to_num(x - np.nanmean(x))
+    hi = min(hi, len(x) - 1)
+    n = len(x)
+    r = autocorrelation(x, hi) / (1 - np.arange(hi + 1) / (n + 1.0))  # as many products at every lag
+    inner = np.flatnonzero((r[1:-1] >= r[:-2]) & (r[1:-1] > r[2:])) + 1
+    inner = inner[(inner >= lo) & (inner <= hi)]
+    best = inner[np.argsort(-r[inner], kind="stable")][: max(1, 3 * count // 4)]
+    spread = np.unique(np.geomspace(max(lo, 1), max(hi, lo, 1), count).astype(np.int64))  # for series without a rhythm
+    return np.concatenate([best, spread[~np.isin(spread, best)]])[:count]

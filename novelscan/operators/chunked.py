@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.diagonals import lag_profile, sharpen
-from ..functions.znorm import Windows, pow2_at_least
+from ..functions.znorm import Windows, likely_lags, pow2_at_least
 from ..storage import cut, fresh_path
 
 RECORDS = "series_id string, pos long, score double, nn_pos long"
@@ -44,8 +44,8 @@ def chunk_series(df: DataFrame, chunk_len: int, m: int, history: int = 0) -> Dat
     return placed.groupBy("chunk").applyInArrow(gather, "chunk long, first long, values array<double>")
 
 
-def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, reach: int, sep: int) -> DataFrame:
-    """Per tested position the nearest neighbour at most ``reach`` points back."""
+def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, reach: int, sep: int, lags: int = 0) -> DataFrame:
+    """Per tested position the nearest neighbour at most ``reach`` points back, or at so many likely lags only."""
 
     def run(batches):
         for batch in batches:
@@ -55,7 +55,8 @@ def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, re
                 lo, hi = max(own, split) - first, min(w.n, own + chunk_len - first)
                 if hi <= lo:
                     continue
-                best, near = lag_profile(w, np.arange(sep, min(reach, hi) + 1), first=lo, last=hi)
+                tried = likely_lags(w.x[0], sep, min(reach, hi), lags) if lags else np.arange(sep, min(reach, hi) + 1)
+                best, near = lag_profile(w, tried, first=lo, last=hi)
                 best, near = best[:hi], near[:hi]
                 best = sharpen(w, best, near)
                 at = np.arange(lo, hi)[w.usable[lo:hi]]
@@ -95,15 +96,19 @@ def _search(chunks: DataFrame, queries: dict[int, np.ndarray], reach: tuple[dict
 
 
 def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = 1 << 16, separation: int | None = None, piece_factor: int = 4,
-                    lag: int | None = None, max_queries: int = 512, series_id: str = "all") -> DataFrame:
-    """Running records (series_id, pos, score, nn_pos) of one series with positions 1..n."""
+                    lag: int | None = None, max_queries: int = 512, lags: int = 0, series_id: str = "all") -> DataFrame:
+    """Running records (series_id, pos, score, nn_pos) of one series with positions 1..n.
+
+    With ``lags`` the first bounds come from that many likely lags per chunk instead of all near
+    ones: far cheaper, and as sound, since any neighbour's distance is a bound.
+    """
     spark, sep = df.sparkSession, m if separation is None else separation
     reach = min(pow2_at_least(m) * piece_factor, lag or 1 << 62)
     points = df.select(F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
     path = fresh_path(spark, "chunks")
     chunk_series(points, chunk_len, m, history=max(reach, 0)).write.parquet(path)
     chunks = spark.read.parquet(path)
-    live = cut(local_upper_bounds(chunks, m, split, chunk_len, reach, sep).withColumn("bound", F.coalesce("bound", F.lit(float("inf")))), "bounds")
+    live = cut(local_upper_bounds(chunks, m, split, chunk_len, reach, sep, lags).withColumn("bound", F.coalesce("bound", F.lit(float("inf")))), "bounds")
     records: list[tuple[int, float, int]] = []
     while True:
         best = _best_before(records)
@@ -113,7 +118,7 @@ def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = 1
         batch = {r.pos: (r.bound, r.nn_pos) for r in [*top, *early]}
         if not batch:
             break
-        exact = _refine(chunks, batch, records, m, sep, chunk_len, reach, lag)
+        exact = _refine(chunks, batch, records, m, sep, chunk_len, 0 if lags else reach, lag)
         records = _records([*records, *[(p, d, j) for p, (d, j) in exact.items()]])
         done = spark.createDataFrame([(p,) for p in batch], "pos long")
         live = cut(live.join(F.broadcast(done), "pos", "left_anti").where(F.col("bound") >= _best_before(records)), "bounds")
@@ -141,7 +146,7 @@ def _refine(chunks, batch, records, m, sep, chunk_len, reach, lag) -> dict[int,
     vectors = _vectors(chunks, sorted(batch), m, chunk_len)
     best = {p: (d, j if j is not None else -1) for p, (d, j) in batch.items() if p in vectors}
     floor = {p: max(1, p - lag) if lag else 1 for p in best}
-    back = {p: max(floor[p], p - reach) for p in best}
+    back = {p: max(floor[p], p - reach if reach else p - sep + 1) for p in best}
     step, live, exact = max(reach, chunk_len), set(best), {}
     while live:
         for p in [p for p in live if back[p] <= floor[p]]:

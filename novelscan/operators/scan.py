@@ -21,7 +21,8 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from ..functions.znorm import Windows, pow2_at_least
+from ..functions.diagonals import lag_distances
+from ..functions.znorm import Windows, likely_lags, pow2_at_least
 
 EXACT, ABANDONED, PRUNED, NONE = "exact", "abandoned", "pruned", "none"
 ABLATIONS = ("full", "no_forward", "no_doubling", "no_abandon")
@@ -41,6 +42,8 @@ class ScanOptions:
     flat_policy: str = "skip"
     ablation: str = "full"
     first_offsets: tuple[int, ...] = ()
+    block_lags: int = 0  # so many likely lags are tried for whole blocks of positions first
+    block: int = 8192
     prune: str = "triangle"  # with a reference: "triangle", "as_published" or "none"
 
     def __post_init__(self):
@@ -120,9 +123,24 @@ class LeftDiscordScan:
         size = max(0, stop - lo)
         out = {"score": np.full(size, np.nan), "status": np.full(size, NONE, dtype=object), "bound": np.full(size, np.nan), "near": np.full(size, -1, dtype=np.int64), "bsf": np.empty(size), "rounds": np.zeros(size, dtype=np.int32)}
         usable, bits = self.windows.usable, self._bits
-        i = lo
+        i, settled, tried = lo, None, lo
         while i < stop:
             k = i - lo
+            if self.o.block_lags and i >= tried:
+                size_now = min(self.o.block, max(64, 2 * (i - lo))) if self.bsf.value > 0 else 16
+                tried = min(stop, i + size_now)
+                settled = self._try_lags(i, tried) if self.reference is None else None
+            if settled is not None and settled[2][i - settled[3]]:
+                best, near, far, base = settled
+                end = tried if far[i - base :].all() else i + int(far[i - base :].argmin())
+                out["score"][k : end - lo] = out["bound"][k : end - lo] = best[i - base : end - base]
+                out["status"][k : end - lo] = ABANDONED
+                out["near"][k : end - lo] = near[i - base : end - base]
+                out["bsf"][k : end - lo] = self.bsf.value
+                out["rounds"][k : end - lo] = 1
+                self.last = float(best[end - 1 - base])
+                i = end
+                continue
             if bits[i]:
                 free = bits[i:stop].argmin()  # the run of skipped positions
                 end = stop if bits[i + free] else i + int(free)
@@ -149,6 +167,26 @@ class LeftDiscordScan:
         out["pos"] = np.arange(lo, lo + size)
         return out
 
+    def _try_lags(self, lo: int, hi: int) -> tuple | None:
+        """Neighbours of positions lo..hi-1 at likely lags: (distance, neighbour, whether under the best score, lo).
+
+        A neighbour under the best score so far disqualifies a position, whichever it is.
+        """
+        o, w, limit = self.o, self.windows, self.bsf.value
+        if limit <= 0:
+            return None
+        past = self.values[0, max(0, lo - 8 * o.piece) : lo + o.m]
+        best, near = np.full(hi - lo, np.inf), np.full(hi - lo, -1, dtype=np.int64)
+        for lag in likely_lags(past, o.sep, min(lo, 4 * o.piece, o.lag or lo), o.block_lags).tolist():
+            d = lag_distances(w, lag, lo, hi)
+            better = d < best
+            best[better], near[better] = d[better], (np.arange(lo, hi) - lag)[better]
+            self.kernel_calls += 1
+            self.points += hi - lo
+            if (best < limit).mean() > 0.995:
+                break
+        return best, near, best < limit - 1e-6, lo
+
     # -- the two directions --------------------------------------------------------------------
 
     def _nearest(self, w: Windows, q, lo: int, hi: int) -> tuple[float, int]:
