@@ -76,7 +76,7 @@ class QualityModel:
 
 
 def train(rows: list[tuple[str, int]], *, bits: int = BITS, dim: int = 8, epochs: int = 6, batch: int = 32,
-          rate: float = 4.0, seed: int = 7) -> QualityModel:
+          rate: float = 4.0, least_steps: int = 600, seed: int = 7) -> QualityModel:
     """Fit vectors and softmax layer by minibatch gradient descent with a falling rate."""
     classes = {y for _, y in rows}
     if len(classes) < 2:
@@ -91,6 +91,7 @@ def train(rows: list[tuple[str, int]], *, bits: int = BITS, dim: int = 8, epochs
             weights.append((c / max(len(all_of), 1)).astype(np.float32))
             first.append(first[-1] + len(u))
     y = np.array([v for _, v in rows])
+    epochs = max(epochs, -(-least_steps * batch // len(rows)))
     rng = np.random.default_rng(seed)
     table = rng.normal(0, 0.1, (1 << bits, dim)).astype(np.float32)
     layer, bias = rng.normal(0, 0.1, (dim, 2)).astype(np.float32), np.zeros(2, dtype=np.float32)

@@ -1,11 +1,11 @@
 """Toxicity by multiple-instance learning: documents are bags of sentences.
 
-A sentence's probability is a logistic function of the sum of its words' weights; the document's is
-their noisy-or, 1 - prod(1 - p). Only document labels are known: the gradient of the document's
+A sentence's probability is a logistic function of the sum of the weights of its words and of their
+beginnings (4, 5 and 6 bytes), each counted once; the document's is their noisy-or, 1 - prod(1 - p). Only document labels are known: the gradient of the document's
 log-likelihood reaches each sentence through the noisy-or, so the weights learn which sentences are
 to blame. A leak, one more cause present in every document while training, takes up labels that no
-sentence explains; it is not part of a score. Training takes a bounded sample (``max_rows``), whole texts each, and only words that
-occur in at least ``min_docs`` of its documents (4 to 20, by the size of the sample). The same sentence scores then locate the offence.
+sentence explains; it is not part of a score. Training takes a bounded sample (``max_rows``), whole texts each, and only features
+that occur in at least ``min_docs`` of its documents (4 to 20, by the size of the sample). The same sentence scores then locate the offence.
 
 Sentences end at . ! ? or a line feed. Null, empty and wordless texts have no sentence: score 0.
 Without any usable label all weights are zero and scores follow the bias alone. Repeated rows are
@@ -14,8 +14,6 @@ scored each; only the id and text columns are read.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -26,63 +24,92 @@ from . import textbytes as tb
 from ._common import id_field, labelled_sample
 
 MAX_ROWS = 8000
+PREFIXES = (4, 5, 6)
+COUNT_BITS = 24
 _END = tb._class(lambda b: b in b".!?\n")
 
 
-def sentences(texts: tb.Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Word hashes, each sentence's first word (s+1), each text's first sentence (n+1), sentence starts and ends in bytes."""
+def sentences(texts: tb.Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Word starts and ends, each sentence's first word (s+1), each text's first sentence (n+1), sentence starts and ends in bytes."""
     starts, ends, first = texts.words(tb.WORD)
     stops = np.flatnonzero(_END[texts.buf])
     ids = np.searchsorted(stops, starts)
     change = np.concatenate([[True], ids[1:] != ids[:-1]]) if len(ids) else np.zeros(0, bool)
     head = np.flatnonzero(change)
-    at = np.append(head, len(starts))
     begin = np.where(ids[head] > 0, stops[ids[head] - 1] + 1, 0) if len(head) else head
-    return texts.hashes(starts, ends), at, np.searchsorted(head, first), begin, stops[ids[head]] if len(head) else head
+    return starts, ends, np.append(head, len(starts)), np.searchsorted(head, first), begin, stops[ids[head]] if len(head) else head
+
+
+def features(texts: tb.Texts, starts: np.ndarray, ends: np.ndarray):
+    """Kinds of features: hashes, and the words that have them."""
+    every = np.arange(len(starts))
+    yield texts.hashes(starts, ends), every
+    for size in PREFIXES:
+        at = every[ends - starts > size]
+        yield tb.mix(texts.hashes(starts[at], starts[at] + size) + np.uint64(size)), at
 
 
-@dataclass
 class ToxicModel:
-    keys: np.ndarray  # sorted word hashes
-    weights: np.ndarray
-    bias: float
-
-    def sentence_logits(self, words: np.ndarray, at: np.ndarray) -> np.ndarray:
-        hit = tb.member(words, self.keys)
-        place = np.flatnonzero(hit >= 0)
-        sentence = np.searchsorted(at, place, side="right") - 1
-        once = np.unique(sentence * max(len(self.keys), 1) + hit[place])  # a word counts once a sentence
-        z = np.bincount(once // max(len(self.keys), 1), weights=self.weights[once % max(len(self.keys), 1)], minlength=len(at) - 1) if len(once) else np.zeros(len(at) - 1)
-        return z + self.bias
+    def __init__(self, keys: np.ndarray, weights: np.ndarray, bias: float):
+        self.keys, self.weights, self.bias = keys, weights, bias  # keys are sorted feature hashes
+        self.gate = np.zeros(1 << 16, dtype=bool)
+        self.gate[(keys >> np.uint64(48)).astype(np.int64)] = True
+
+    def hits(self, texts: tb.Texts, starts: np.ndarray, ends: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Distinct (sentence, feature) pairs as sentence * number of keys + feature."""
+        out = []
+        for h, words in features(texts, starts, ends):
+            near = np.flatnonzero(self.gate[h >> np.uint64(48)])
+            found = tb.member(h[near], self.keys)
+            place = words[near[found >= 0]]
+            out.append((np.searchsorted(at, place, side="right") - 1) * max(len(self.keys), 1) + found[found >= 0])
+        return np.unique(np.concatenate(out))
 
     def scores(self, texts: tb.Texts) -> tuple[np.ndarray, np.ndarray, tuple]:
-        words, at, first, begin, end = sentences(texts)
-        z = self.sentence_logits(words, at)
+        starts, ends, at, first, begin, end = sentences(texts)
+        pairs, n = self.hits(texts, starts, ends, at), max(len(self.keys), 1)
+        z = np.full(len(at) - 1, self.bias)
+        if len(pairs):
+            z += np.bincount(pairs // n, weights=self.weights[pairs % n], minlength=len(at) - 1)
         miss = np.concatenate([[0.0], np.cumsum(np.logaddexp(0, z))])
         return -np.expm1(-np.maximum(miss[first[1:]] - miss[first[:-1]], 0)), z, (first, begin, end)
 
 
+def _vocabulary(rows: list[tuple[str, int]], least: int) -> np.ndarray:
+    """Sorted hashes of features found in at least so many texts; counted in a table of fixed size, so a few rarer ones pass."""
+    count, bits = np.zeros(1 << COUNT_BITS, dtype=np.uint16), np.uint64(64 - COUNT_BITS)
+    column, kept = pa.array([t for t, _ in rows], pa.large_string()), np.zeros(0, np.uint64)
+    for counting in (True, False):
+        for _, _, texts in tb.slices(column, lower=True):
+            starts, ends, first = texts.words(tb.WORD)
+            doc = np.repeat(np.arange(texts.n, dtype=np.uint64), np.diff(first))
+            for h, words in features(texts, starts, ends):
+                if counting:
+                    once = np.unique((doc[words] << np.uint64(COUNT_BITS)) | (h >> bits)) & np.uint64((1 << COUNT_BITS) - 1)
+                    u, c = np.unique(once, return_counts=True)
+                    count[u] = np.minimum(count[u] + c, 60_000).astype(np.uint16)
+                else:
+                    kept = np.union1d(kept, h[count[h >> bits] >= least])
+    return kept
+
+
 def train(rows: list[tuple[str, int]], *, min_docs: int | None = None, epochs: int = 40, rate: float = 0.1, decay: float = 1e-2,
-          batch: int = 256, least_weight: float = 0.5, seed: int = 11) -> ToxicModel:
+          batch: int = 256, least_weight: float = 0.5, least_steps: int = 600, seed: int = 11) -> ToxicModel:
     """Adam on the noisy-or log-likelihood with a small weight decay."""
     none = ToxicModel(np.zeros(0, np.uint64), np.zeros(0), -12.0)
     if len({y for _, y in rows}) < 2:
         return none
-    min_docs = min_docs or max(4, min(20, len(rows) // 300))
-    parts = []
-    for _, _, texts in tb.slices(pa.array([t for t, _ in rows], pa.large_string()), lower=True):
-        words, at, first, _, _ = sentences(texts)
-        parts += [(words[at[a] : at[b]], at[a : b + 1] - at[a]) for a, b in zip(first[:-1].tolist(), first[1:].tolist())]
-    seen, count = np.unique(np.concatenate([np.unique(w) for w, _ in parts]), return_counts=True)
-    keys = seen[count >= min_docs]
+    keys = _vocabulary(rows, min_docs or max(4, min(20, len(rows) // 300)))
     if not len(keys):
         return none
-    bags = []
-    for words, at in parts:
-        hit = tb.member(words, keys)
-        sentence = np.repeat(np.arange(len(at) - 1), np.diff(at))
-        pair = np.unique(np.stack([sentence[hit >= 0], hit[hit >= 0]]), axis=1)
-        bags.append((len(at) - 1, pair[0], pair[1]))
+    probe, bags = ToxicModel(keys, np.zeros(len(keys)), 0.0), []
+    for _, _, texts in tb.slices(pa.array([t for t, _ in rows], pa.large_string()), lower=True):
+        starts, ends, at, first, _, _ = sentences(texts)
+        pairs = probe.hits(texts, starts, ends, at)
+        sent, word = (pairs // len(keys)).astype(np.int32), (pairs % len(keys)).astype(np.int32)
+        cut = np.searchsorted(sent, first)
+        bags += [(int(first[i + 1] - first[i]), sent[cut[i] : cut[i + 1]] - np.int32(first[i]), word[cut[i] : cut[i + 1]]) for i in range(texts.n)]
+    epochs = max(epochs, -(-least_steps * batch // len(rows)))
     y = np.array([v for _, v in rows], dtype=float)
     rng = np.random.default_rng(seed)
     w, b, leak = np.zeros(len(keys)), -7.0, float(np.log(y.mean() / 2))

@@ -43,7 +43,7 @@ def test_toxicity_finds_the_sentence(spark):
             parts[k % 3] = "you are such a blorp here"
         rows.append((". ".join(parts) + f". end {k}", int(k % 4 == 0)))
     model = toxicity.train(rows)
-    df = spark.createDataFrame([(1, "The day went on. Such a BLORP here! They sat."), (2, "the day went on"), (3, None), (4, "blorp " * 3000)], "doc_id long, text string")
+    df = spark.createDataFrame([(1, "The day went on. Such a BLORP here! They sat."), (2, "the day went on"), (3, None), (4, "you are such a blorp here " * 3000)], "doc_id long, text string")
     got = {r.doc_id: r for r in toxicity.score(df, model).collect()}
     assert got[1].score > 0.5 > got[2].score and got[3].score == 0
     assert [("The day went on. Such a BLORP here! They sat."[o.start_byte : o.end_byte]).strip() for o in got[1].offences] == ["Such a BLORP here"]
