@@ -9,14 +9,17 @@ from novelscan.operators.scan import ScanOptions, scan_values
 
 
 def brute(x, m, sep, split=0, lag=None, both=False):
-    """Left (or full) profile pair by pair."""
-    n = len(x) - m + 1
-    out = np.full(n, np.nan)
-    for i in range(split, n):
-        d = [znorm_distance(x[i : i + m], x[j : j + m]) for j in range(n) if (i - j >= sep and (lag is None or i - j <= lag)) or (both and j - i >= sep)]
-        d = [v for v in d if v == v]
-        if d:
-            out[i] = min(d)
+    """Left (or full) profile from all pairs."""
+    view = np.lib.stride_tricks.sliding_window_view(x, m)
+    sd = view.std(axis=1)
+    ok = np.isfinite(sd) & (sd > 0)
+    z = np.where(ok[:, None], (view - view.mean(axis=1)[:, None]) / np.where(ok, sd, 1)[:, None], 0)
+    d = np.sqrt(((z[:, None] - z[None]) ** 2).sum(axis=2))
+    gap = np.arange(len(z))[:, None] - np.arange(len(z))[None]
+    use = ((gap >= sep) & (gap <= (lag or len(x)))) | (both & (gap <= -sep))
+    use &= ok[:, None] & ok[None]
+    out = np.where(use.any(axis=1), np.where(use, d, np.inf).min(axis=1), np.nan)
+    out[:split] = np.nan
     return out
 
 
@@ -189,7 +192,8 @@ def test_edges():
 def test_scale_and_shift_change_nothing(a, b, seed):
     x = np.cumsum(np.random.default_rng(seed).normal(size=150))
     one, two = (scan_values(y, ScanOptions(m=10, split=40))[0] for y in (x, a * x + b))
-    assert exact_records(one) == pytest.approx(exact_records(two), abs=1e-4) or [r[0] for r in exact_records(one)] == [r[0] for r in exact_records(two)]
+    a, b = exact_records(one), exact_records(two)
+    assert [r[0] for r in a] == [r[0] for r in b] and np.allclose([r[1] for r in a], [r[1] for r in b], atol=1e-4)
 
 
 def test_clean_tail_keeps_the_discord():
