@@ -10,6 +10,7 @@ series.
 from __future__ import annotations
 
 import pickle
+import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -71,7 +72,7 @@ def stream_left_discords(points: DataFrame, m: int, split: int, **options) -> Da
     """points: streaming (series_id, pos, value, ...). One append-mode row per settled position."""
     opt = ScanOptions(m=m, split=split, **options)
     if opt.lag is None:
-        print("stream_left_discords: without lag the kept history grows with the stream")
+        warnings.warn("without lag the kept history grows with the stream", stacklevel=2)
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         online = pickle.loads(state.get[0]) if state.exists else OnlineScan(opt)
