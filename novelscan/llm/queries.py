@@ -54,7 +54,7 @@ def op9_perspective_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rules.judge(table(spark, sf_dir, "documents"))
+    return rules.judge(table(spark, sf_dir, "documents"), both=True)  # as its SQL has it
 
 
 QUERIES = {

@@ -6,9 +6,11 @@ eight-word windows that occur twice or more. A text fails with under 20 words or
 
 The method looks across documents. Lines are normalised (trimmed, lower case, runs of white space
 as one space, digits as 0) and hashed; for every host the distinct texts with a line are counted,
-so that exact copies of a document count once. Lines in at least ``least_docs`` texts and more than
-``share`` of the host's texts are boilerplate: they are removed, and a document is rejected when
-what is left has under ``least_words`` words, or fewer than ``least_left`` of its own.
+so that exact copies of a document count once. Lines in at least ``least_docs`` texts of a host, or in
+more than ``share`` of its texts and at least ``least_shared``, are boilerplate: either suffices, so
+that neither a small host nor a huge one keeps its common lines (``both`` asks for ``least_docs`` and
+``share`` together). They are removed, and a document is rejected when what is left has under
+``least_words`` words, or fewer than ``least_left`` of its own.
 
 All per-document work is done within the row. Counts are aggregated before the exchange; the lines
 above a limit are joined back with the documents' distinct lines, both hashed, so a common line is
@@ -98,22 +100,25 @@ def document_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     return lines.select("_id", "_host", "_text", F.xxhash64("_line").alias("_line"), (F.char_length("_line") - F.char_length(F.translate("_line", " ", "")) + 1).alias("_n"))
 
 
-def common_lines(lines: DataFrame, hosts: DataFrame, *, least_docs: int, share: float) -> DataFrame:
-    """Lines of a host above both limits."""
-    counts = lines.groupBy("_host", "_line", "_text").agg(F.count(F.lit(1)).alias("_x")).groupBy("_host", "_line").agg(F.count(F.lit(1)).alias("_docs")).where(F.col("_docs") >= least_docs)
+def common_lines(lines: DataFrame, hosts: DataFrame, *, least_docs: int, share: float, least_shared: int, both: bool) -> DataFrame:
+    """Lines of a host above a limit, or above both."""
+    counts = lines.groupBy("_host", "_line", "_text").agg(F.count(F.lit(1)).alias("_x")).groupBy("_host", "_line").agg(F.count(F.lit(1)).alias("_docs"))
+    counts = counts.where(F.col("_docs") >= (least_docs if both else min(least_docs, least_shared)))
     sizes = hosts.select(F.col("_host").alias("_of"), "_texts")
-    return counts.join(sizes, F.col("_host").eqNullSafe(F.col("_of"))).where(F.col("_docs") > share * F.col("_texts")).select("_host", "_line")
+    many, large = F.col("_docs") >= least_docs, F.col("_docs") > share * F.col("_texts")
+    above = many & large if both else many | (large & (F.col("_docs") >= least_shared))
+    return counts.join(sizes, F.col("_host").eqNullSafe(F.col("_of"))).where(above).select("_host", "_line")
 
 
 def judge(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", least_docs: int = 20,
-          share: float = 0.05, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
+          share: float = 0.05, least_shared: int = 5, both: bool = False, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
     """Base measures and kept: false where the base rules fail or line removal leaves too little."""
     keyed = docs.select(F.col(id_col), F.col(text_col), F.col(host_col))
     texts = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
     rows = cut(keyed.groupBy(F.col(host_col).alias("_host"), texts.alias("_text"), F.col(id_col).alias("_id")).agg(F.count(F.lit(1)).alias("_copies")), "rows")
     hosts = rows.groupBy("_host", "_text").agg(F.count(F.lit(1)).alias("_x")).groupBy("_host").agg(F.count(F.lit(1)).alias("_texts"))
     lines = document_lines(keyed, id_col=id_col, text_col=text_col, host_col=host_col)
-    common = cut(common_lines(lines, hosts, least_docs=least_docs, share=share), "common").select(F.col("_host").alias("_h"), F.col("_line").alias("_l"))
+    common = cut(common_lines(lines, hosts, least_docs=least_docs, share=share, least_shared=least_shared, both=both), "common").select(F.col("_host").alias("_h"), F.col("_line").alias("_l"))
     gone = (
         lines.join(common, F.col("_line").eqNullSafe(F.col("_l")) & F.col("_host").eqNullSafe(F.col("_h")))
         .groupBy("_id", "_host", "_text").agg(F.sum("_n").alias("_all")))

@@ -272,6 +272,14 @@ def test_line_frequency_method(spark):
     assert got[300].n_removed_words == 0 and got[400].kept
 
 
+@pytest.mark.parametrize("size,often,once_in_common", [(8, 6, True), (8, 4, False), (600, 25, True), (600, 19, False)])
+def test_common_lines_at_every_host_size(spark, size, often, once_in_common):
+    own = lambda k: " ".join(f"{chr(97 + j)}{chr(97 + k // 26)}{chr(97 + k % 26)}" for j in range(25))
+    data = [(k, own(k) + ("\nshare this page" if k < often else ""), "a") for k in range(size)]
+    got = rules.judge(spark.createDataFrame(data, "doc_id long, text string, source string"))
+    assert {r.doc_id for r in got.collect() if r.n_removed_words} == (set(range(often)) if once_in_common else set())
+
+
 def test_empty_tables(spark):
     empty = spark.createDataFrame([], "doc_id long, text string, source string, lang string, n_chars long")
     bench = spark.createDataFrame([], "item_id int, text string")
