@@ -91,13 +91,20 @@ def text_measures(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "t
         ((n < 20) | (100 * again > 30 * n)).alias("base_failed"))
 
 
+def _normal(line: Column) -> Column:
+    return F.lower(F.trim(F.regexp_replace(F.regexp_replace(line, SPACES, " "), "[0-9]+", "0")))
+
+
+def _line_words(normal: Column) -> Column:
+    return F.char_length(normal) - F.char_length(F.translate(normal, " ", "")) + 1
+
+
 def document_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
-    """One row per line with a word: document, host, text hash, hash of the normalised line, and its words."""
+    """One row per line with a word: document, host, text hash and hash of the normalised line."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     raw = docs.select(F.col(id_col).alias("_id"), F.col(host_col).alias("_host"), F.xxhash64(text).alias("_text"), F.explode(F.split(text, "\n")).alias("_raw"))
-    normal = F.lower(F.trim(F.regexp_replace(F.regexp_replace("_raw", SPACES, " "), "[0-9]+", "0")))
-    lines = raw.select("_id", "_host", "_text", normal.alias("_line")).where("_line <> ''")
-    return lines.select("_id", "_host", "_text", F.xxhash64("_line").alias("_line"), (F.char_length("_line") - F.char_length(F.translate("_line", " ", "")) + 1).alias("_n"))
+    lines = raw.select("_id", "_host", "_text", _normal(F.col("_raw")).alias("_line")).where("_line <> ''")
+    return lines.select("_id", "_host", "_text", F.xxhash64("_line").alias("_line"))
 
 
 def common_lines(lines: DataFrame, hosts: DataFrame, *, least_docs: int, share: float, least_shared: int, both: bool) -> DataFrame:
@@ -110,27 +117,48 @@ def common_lines(lines: DataFrame, hosts: DataFrame, *, least_docs: int, share:
     return counts.join(sizes, F.col("_host").eqNullSafe(F.col("_of"))).where(above).select("_host", "_line")
 
 
-def judge(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", least_docs: int = 20,
-          share: float = 0.05, least_shared: int = 5, both: bool = False, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
-    """Base measures and kept: false where the base rules fail or line removal leaves too little."""
-    keyed = docs.select(F.col(id_col), F.col(text_col), F.col(host_col))
+def _marked(docs: DataFrame, id_col: str, text_col: str, host_col: str, limits: dict) -> DataFrame:
+    """All rows and columns, with _lost: the hashes of the row's common lines, null where it has none."""
     texts = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
-    rows = cut(keyed.groupBy(F.col(host_col).alias("_host"), texts.alias("_text"), F.col(id_col).alias("_id")).agg(F.count(F.lit(1)).alias("_copies")), "rows")
-    hosts = rows.groupBy("_host", "_text").agg(F.count(F.lit(1)).alias("_x")).groupBy("_host").agg(F.count(F.lit(1)).alias("_texts"))
+    keyed = docs.select(F.col(id_col), F.col(text_col), F.col(host_col))
+    hosts = (
+        keyed.groupBy(F.col(host_col).alias("_host"), texts.alias("_text")).agg(F.count(F.lit(1)).alias("_x"))
+        .groupBy("_host").agg(F.count(F.lit(1)).alias("_texts")))
     lines = document_lines(keyed, id_col=id_col, text_col=text_col, host_col=host_col)
-    common = cut(common_lines(lines, hosts, least_docs=least_docs, share=share, least_shared=least_shared, both=both), "common").select(F.col("_host").alias("_h"), F.col("_line").alias("_l"))
-    gone = (
+    common = cut(common_lines(lines, hosts, **limits), "common").select(F.col("_host").alias("_h"), F.col("_line").alias("_l"))
+    lost = (
         lines.join(common, F.col("_line").eqNullSafe(F.col("_l")) & F.col("_host").eqNullSafe(F.col("_h")))
-        .groupBy("_id", "_host", "_text").agg(F.sum("_n").alias("_all")))
-    same = [gone[c].eqNullSafe(rows[c]) for c in ("_id", "_host", "_text")]
-    lost = gone.join(rows, same[0] & same[1] & same[2]).select(
-        gone["_id"].alias("_lid"), gone["_host"].alias("_lh"), gone["_text"].alias("_lt"), F.floor(F.col("_all") / F.col("_copies")).alias("_gone"))
-    measures = text_measures(
-        keyed.withColumn("_text", texts).withColumn("_host", F.col(host_col)), id_col=id_col, text_col=text_col, keep=("_host", "_text"))
-    joined = measures.join(
-        lost, F.col(id_col).eqNullSafe(F.col("_lid")) & F.col("_host").eqNullSafe(F.col("_lh")) & (F.col("_text") == F.col("_lt")), "left")
-    left = F.col("n_words") - F.coalesce("_gone", F.lit(0))
-    depleted = (F.coalesce("_gone", F.lit(0)) > 0) & ((left < least_words) | (left < least_left * F.col("n_words")))
+        .groupBy(F.col("_id").alias("_lid"), F.col("_host").alias("_lh"), F.col("_text").alias("_lt")).agg(F.collect_set("_line").alias("_lost")))
+    return docs.withColumn("_text", texts).join(
+        lost, F.col(id_col).eqNullSafe(F.col("_lid")) & F.col(host_col).eqNullSafe(F.col("_lh")) & (F.col("_text") == F.col("_lt")), "left"
+    ).drop("_text", "_lid", "_lh", "_lt")
+
+
+def without_common_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", kept_col: str | None = None,
+                         least_docs: int = 20, share: float = 0.05, least_shared: int = 5, both: bool = False) -> DataFrame:
+    """All rows and columns, with the host's common lines taken out of the text, and n_removed_words.
+
+    The text of a row without common lines is left as it is. With kept_col the text stays and the
+    shortened one gets that name.
+    """
+    limits = {"least_docs": least_docs, "share": share, "least_shared": least_shared, "both": both}
+    is_lost = lambda line: F.array_contains("_lost", F.xxhash64(_normal(line)))
+    lines, some = F.split(F.col(text_col).cast("string"), "\n"), F.col("_lost").isNotNull()
+    left = F.when(some, F.array_join(F.filter(lines, lambda x: ~is_lost(x)), "\n")).otherwise(F.col(text_col)).alias(kept_col or text_col)
+    gone = F.when(some, F.aggregate(F.filter(lines, is_lost), F.lit(0).cast("long"), lambda a, x: a + _line_words(_normal(x)))).otherwise(F.lit(0).cast("long"))
+    same = [F.col(c) if kept_col or c != text_col else left for c in docs.columns]
+    return _marked(docs, id_col, text_col, host_col, limits).select(*same, *([left] if kept_col else []), gone.alias("n_removed_words"))
+
+
+def judge(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", least_docs: int = 20,
+          share: float = 0.05, least_shared: int = 5, both: bool = False, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
+    """Base measures and kept: false where the base rules fail or line removal leaves too little."""
+    short = without_common_lines(
+        docs.select(id_col, text_col, host_col), id_col=id_col, text_col=text_col, host_col=host_col, kept_col="_left",
+        least_docs=least_docs, share=share, least_shared=least_shared, both=both)
+    joined = text_measures(short, id_col=id_col, text_col=text_col, keep=("n_removed_words",))
+    left = F.col("n_words") - F.col("n_removed_words")
+    depleted = (F.col("n_removed_words") > 0) & ((left < least_words) | (left < least_left * F.col("n_words")))
     return joined.select(
         id_col, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
-        (~F.col("base_failed") & ~depleted).alias("kept"), F.coalesce("_gone", F.lit(0)).cast("long").alias("n_removed_words"))
+        (~F.col("base_failed") & ~depleted).alias("kept"), "n_removed_words")

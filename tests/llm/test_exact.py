@@ -280,6 +280,17 @@ def test_common_lines_at_every_host_size(spark, size, often, once_in_common):
     assert {r.doc_id for r in got.collect() if r.n_removed_words} == (set(range(often)) if once_in_common else set())
 
 
+def test_common_lines_are_taken_out(spark):
+    nav = "Home  page 12"
+    data = [(k, f"{nav}\nown line {chr(97 + k)}\n\nhome page 7 \nend", "a") for k in range(6)] + [(1, f"{nav}\nown line b\n\nhome page 7 \nend", "a"), (None, nav, "a"), (9, f"{nav}\nx", "b"), (10, None, "a")]
+    df = spark.createDataFrame([(i, t, h, 5) for i, t, h in data], "doc_id long, text string, source string, extra int")
+    got = rules.without_common_lines(df, least_docs=6, least_shared=6)
+    assert got.columns == df.columns + ["n_removed_words"]
+    # "end" is in six texts of the host, too
+    want = [(k, f"own line {chr(97 + k)}\n", "a", 5, 7) for k in [*range(6), 1]] + [(None, "", "a", 5, 3), (9, f"{nav}\nx", "b", 5, 0), (10, None, "a", 5, 0)]
+    assert rows(got) == sorted(want, key=repr)
+
+
 def test_empty_tables(spark):
     empty = spark.createDataFrame([], "doc_id long, text string, source string, lang string, n_chars long")
     bench = spark.createDataFrame([], "item_id int, text string")
