@@ -28,27 +28,40 @@ def _blocks(n: int, lo: int = 0, size: int = 4096):
     return ((a, min(n, a + size)) for a in range(lo, n, size))
 
 
-def _train_rows(view, scale, w, m, split, most=1500):
-    last = max(0, min(split - 1 - m + 1, w.n))
-    at = np.unique(np.linspace(0, last - 1, min(most, last)).astype(int)) if last else np.zeros(0, int)
-    at = at[w.usable[at]]
-    return (view[at] - w.mean[0, at, None]) * scale[at, None]
+class _Training:
+    """All usable windows of the training part, normalised, in blocks."""
 
+    def __init__(self, view, scale, w, m, split):
+        self.view, self.scale, self.w, self.m = view, scale, w, m
+        self.at = np.flatnonzero(w.usable[: max(0, min(split - 1 - m + 1, w.n))])
 
-def _kmeans(rows: np.ndarray, k: int, rounds: int = 15) -> tuple[np.ndarray, np.ndarray]:
-    c = rows[np.linspace(0, len(rows) - 1, min(k, len(rows))).astype(int)].copy()
+    def __len__(self):
+        return len(self.at)
+
+    def take(self, k: np.ndarray) -> np.ndarray:
+        at = self.at[k]
+        return (self.view[at] - self.w.mean[0, at, None]) * self.scale[at, None]
+
+    def __iter__(self):
+        return (self.take(np.arange(a, b)) for a, b in _blocks(len(self)))
+
+
+def _kmeans(rows: _Training, k: int, rounds: int = 15) -> tuple[np.ndarray, np.ndarray]:
+    c = rows.take(np.linspace(0, len(rows) - 1, min(k, len(rows))).astype(int))
     for _ in range(rounds):
-        near = ((rows**2).sum(1)[:, None] - 2 * rows @ c.T + (c**2).sum(1)[None]).argmin(1)
-        for j in range(len(c)):
-            if (near == j).any():
-                c[j] = rows[near == j].mean(0)
-    return c, np.bincount(near, minlength=len(c)) / len(rows)
+        total, count = np.zeros_like(c), np.zeros(len(c))
+        for z in rows:
+            near = ((z**2).sum(1)[:, None] - 2 * z @ c.T + (c**2).sum(1)[None]).argmin(1)
+            np.add.at(total, near, z)
+            count += np.bincount(near, minlength=len(c))
+        c[count > 0] = total[count > 0] / count[count > 0, None]
+    return c, count / max(1, len(rows))
 
 
 def normal_pattern_score(values, m, split, k=12):
     """Distance to a weighted subset of the training windows: each centroid counts by the share it stands for."""
     view, scale, w = _normal(values, m)
-    c, weight = _kmeans(_train_rows(view, scale, w, m, split), k)
+    c, weight = _kmeans(_Training(view, scale, w, m, split), k)
     out = np.full(w.n, np.nan)
     for a, b in _blocks(w.n, split - 1):
         z = _rows(view, scale, w, a, b)
@@ -60,7 +73,7 @@ def normal_pattern_score(values, m, split, k=12):
 def amnesic_cluster_score(values, m, split, k=12, fade=0.999, rate=0.05):
     """Online clusters with forgetting: a window moves its nearest centroid, weights fade."""
     view, scale, w = _normal(values, m)
-    c, weight = _kmeans(_train_rows(view, scale, w, m, split), k)
+    c, weight = _kmeans(_Training(view, scale, w, m, split), k)
     out = np.full(w.n, np.nan)
     for i in range(split - 1, w.n):
         z = _rows(view, scale, w, i, i + 1)[0]
@@ -88,16 +101,24 @@ def forecast_residual_score(values, m, split, order=32, ridge=1.0):
     return (run[m:] - run[:-m]) / m
 
 
-def _pca(rows: np.ndarray, r: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    mu = rows.mean(0)
-    _, s, vt = np.linalg.svd(rows - mu, full_matrices=False)
-    return mu, vt[:r], s**2 / max(1, len(rows) - 1)
+def _pca(rows: _Training, r: int, then=lambda z: z) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Mean, leading components and variances of then(rows), from sums over the blocks."""
+    n, m = len(rows), rows.m
+    mu, cov = np.zeros(m), np.zeros((m, m))
+    for z in rows:
+        mu += then(z).sum(0) / n
+    for z in rows:
+        d = then(z) - mu
+        cov += d.T @ d
+    var, v = np.linalg.eigh(cov / max(1, n - 1))
+    size = min(n, m)
+    return mu, v.T[::-1][: min(r, size)], np.maximum(var[::-1][:size], 0)
 
 
 def pca_reconstruction_score(values, m, split, r=6):
     """Reconstruction error of a linear autoencoder, which principal components solve (stand-in)."""
     view, scale, w = _normal(values, m)
-    mu, v, _ = _pca(_train_rows(view, scale, w, m, split), r)
+    mu, v, _ = _pca(_Training(view, scale, w, m, split), r)
     out = np.full(w.n, np.nan)
     for a, b in _blocks(w.n, split - 1):
         z = _rows(view, scale, w, a, b) - mu
@@ -108,7 +129,7 @@ def pca_reconstruction_score(values, m, split, r=6):
 def ppca_likelihood_score(values, m, split, r=6):
     """Negative log-likelihood under probabilistic principal components (stand-in for a variational autoencoder)."""
     view, scale, w = _normal(values, m)
-    mu, v, var = _pca(_train_rows(view, scale, w, m, split), r)
+    mu, v, var = _pca(_Training(view, scale, w, m, split), r)
     r = len(v)
     noise = max(float(var[r:].mean()) if len(var) > r else 0.0, 1e-3)
     lead = np.maximum(var[:r], noise)
@@ -124,10 +145,9 @@ def ppca_likelihood_score(values, m, split, r=6):
 def two_stage_score(values, m, split, r=6, alpha=0.5):
     """Errors of a first reconstruction and of a second one of its result, weighted (stand-in for two adversarial decoders)."""
     view, scale, w = _normal(values, m)
-    rows = _train_rows(view, scale, w, m, split)
+    rows = _Training(view, scale, w, m, split)
     mu, v, _ = _pca(rows, r)
-    first = (rows - mu) @ v.T @ v + mu
-    mu2, v2, _ = _pca(first, max(1, r // 2))
+    mu2, v2, _ = _pca(rows, max(1, r // 2), lambda z: (z - mu) @ v.T @ v + mu)
     out = np.full(w.n, np.nan)
     for a, b in _blocks(w.n, split - 1):
         z = _rows(view, scale, w, a, b)
