@@ -8,7 +8,7 @@ windows whose selected gram is a benchmark gram are the candidates; they are the
 full window is compared, and overlapping windows join into spans.
 
 Nulls and texts without words: no words, no hits. Repeated documents are reported once each,
-repeated items count once by item id. An empty benchmark hits nothing. Columns other than the named
+repeated items count once by item id, and an item without an id hits but is not named. An empty benchmark hits nothing. Columns other than the named
 ones are ignored, whatever their names.
 """
 
@@ -31,7 +31,7 @@ BLOCK_BYTES = 32 << 20
 class WindowIndex:
     """Windows of one block of benchmark items, by hash, with the selected grams as a filter."""
 
-    def __init__(self, items: list[tuple[str, str]], window: int, kgram: int):
+    def __init__(self, items: list[tuple[str | None, str]], window: int, kgram: int):
         self.window, self.kgram = window, min(kgram, window)
         by_size: dict[int, dict[int, tuple[bytes, set[str]]]] = {}
         selected: set[int] = set()
@@ -47,7 +47,9 @@ class WindowIndex:
                 full = tb.gram_hashes(wh[a:b], size)
                 for j, h in enumerate(full.tolist()):
                     said = b" ".join(texts.word(int(starts[x]), int(ends[x])) for x in range(a + j, a + j + size))
-                    by_size.setdefault(size, {}).setdefault(h, (said, set()))[1].add(name)
+                    names = by_size.setdefault(size, {}).setdefault(h, (said, set()))[1]
+                    if name is not None:
+                        names.add(name)
                 if size == window:
                     selected.update(np.unique(self._least(tb.gram_hashes(wh[a:b], self.kgram))).tolist())
         self.selected = np.array(sorted(selected), dtype=np.uint64)
@@ -141,10 +143,10 @@ def _scan_block(docs: DataFrame, items: list[tuple[str, str]], id_col: str, text
 
 def _blocks(benchmark: DataFrame, item_col: str, text_col: str, block_bytes: int) -> list[list[tuple[str, str]]]:
     """The benchmark's (id, text) rows in blocks of about block_bytes of text; at least one block, which may be empty."""
-    items = benchmark.select(F.col(item_col).cast("string").alias("i"), F.col(text_col).alias("t")).where("i IS NOT NULL AND t IS NOT NULL")
+    items = benchmark.select(F.col(item_col).cast("string").alias("i"), F.col(text_col).alias("t")).where("t IS NOT NULL")
     total = items.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     n = max(1, -(-int(total) // block_bytes))
-    return [[(r.i, r.t) for r in items.where(F.pmod(F.xxhash64("i"), F.lit(n)) == b).toLocalIterator()] for b in range(n)]
+    return [[(r.i, r.t) for r in items.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == b).toLocalIterator()] for b in range(n)]
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
@@ -154,7 +156,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "
 
     The benchmark's size is counted first. Up to block_bytes its windows go to the tasks as one
     index and documents are read once, without a shuffle. A larger benchmark is dealt into blocks by
-    a hash of the item id, documents are read once per block, and the spans of a document are joined
+    a hash of the item, documents are read once per block, and the spans of a document are joined
     afterwards; memory of a task stays bounded by the block.
     """
     blocks = _blocks(benchmark, item_col, item_text_col, block_bytes)
@@ -192,7 +194,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, text_col: str =
             index = WindowIndex(items, window, kgram)
             for batch in batches:
                 for lo, hi, texts in tb.slices(batch.column(at), lower=True):
-                    clean = [not x for x in index.scan(texts)["items"]]
+                    clean = [not x for x in index.scan(texts)["spans"]]
                     yield batch.slice(lo, hi - lo).filter(pa.array(clean, pa.bool_()))
 
         docs = docs.mapInArrow(run, docs.schema)
