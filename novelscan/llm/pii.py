@@ -6,8 +6,9 @@ secrets (keys, passwords, tokens). It scores whole spans: a candidate segment of
 ``MAX_TOKENS`` tokens has features of the segment as a unit (digit groups, check digits, marks,
 what stands before it), one weight per feature and type, and weights for adjacent types. Dynamic
 programming over the tokens finds the best segmentation, boundaries and types at once. A segment
-needs a digit or an @ to be a candidate; elsewhere every token is its own segment of type other, so
-the programme runs only in windows around such tokens and is exact there.
+needs a digit, an @, an "at" before a dotted name, a key's prefix, or a secret's keyword with = or : before it to be a
+candidate; elsewhere every token is its own segment of type other, so the programme runs only in
+windows around such tokens and is exact there.
 
 The field is trained here by gradient ascent on the conditional likelihood of generated examples
 (fixed seed, ``EXAMPLES``); no document is used for it. Its spans never replace or overlap base
@@ -84,7 +85,11 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 # ---- the random field -------------------------------------------------------------------------
 
 _TOKEN = re.compile(r"[0-9A-Za-z]+|[^\W_]+|[^\w\s]|_|\n")
-_KEYWORD = re.compile(r"(?i)(pass(?:word|wd|phrase)?|pwd|secret|token|api|key|auth|bearer)$")
+_WORDS = "pass(?:word|wd|phrase)?|pwd|secret|token|api|key|auth|bearer"
+_KEYWORD = re.compile(rf"(?i)({_WORDS})$")
+#: What makes a candidate without a digit or an @; a match ends with the first sign of the dotted part, or of the secret.
+_SPELLED = rf"(?<![0-9A-Za-z])at[ \t]{{1,2}}[0-9A-Za-z]+\.[0-9A-Za-z]|(?:{_WORDS})[\"']?[ \t]{{0,2}}[=:][ \t]{{0,2}}[\"']?[0-9A-Za-z]|(?<![0-9A-Za-z])(?-i:AKIA)[0-9A-Za-z]"
+_SPELLED_TEXT, _SPELLED_BYTES = re.compile(_SPELLED, re.I | re.A), re.compile(_SPELLED.encode(), re.I)
 
 
 class Window:
@@ -99,14 +104,15 @@ class Window:
         for i, first in enumerate(self.said):
             if not (first[0].isascii() and (first[0].isalnum() or first[0] in "+(")):
                 continue
-            seen = False
+            seen, given = False, self._given(i)
             for j in range(i, min(len(tokens), i + MAX_TOKENS)):
                 w = self.said[j]
                 if w == "\n" or tokens[j][0] - tokens[j - 1][1] > 2 and j > i:
                     break
-                seen = seen or digit[j] or w == "@"
-                if seen and w[-1].isascii() and w[-1].isalnum():
-                    f = self._features(i, j)
+                seen = seen or digit[j] or w == "@" or w.startswith("AKIA") or (j > i and w.lower() == "at" and self._dotted(j + 1, len(tokens) - 1))
+                given = given and (j == i or tokens[j][0] == tokens[j - 1][1])
+                if (seen or given) and w[-1].isascii() and w[-1].isalnum():
+                    f = self._features(i, j, given)
                     if f is not None:
                         self.cands.append((i, j + 1))
                         rows.append(f)
@@ -119,14 +125,26 @@ class Window:
         """Whether tokens k .. k+2 are a word, a dot and a word without spaces."""
         return k + 2 <= j and self.said[k + 1] == "." and self.tokens[k][1] == self.tokens[k + 1][0] and self.tokens[k + 1][1] == self.tokens[k + 2][0]
 
-    def _features(self, i: int, j: int) -> list[float] | None:
+    def _given(self, i: int) -> bool:
+        """Whether a keyword and = or : stand before token i."""
+        k = i - 1
+        while k >= 0 and self.said[k] in ('"', "'"):
+            k -= 1
+        if k < 0 or self.said[k] not in ("=", ":"):
+            return False
+        k -= 1
+        while k >= 0 and self.said[k] in ('"', "'"):
+            k -= 1
+        return k >= 0 and bool(_KEYWORD.search(self.said[k]))
+
+    def _features(self, i: int, j: int, given: bool = False) -> list[float] | None:
         a, b = self.tokens[i][0], self.tokens[j][1]
         s = self.text[a:b]
         groups = re.findall(r"[0-9]+", s)
         n = sum(map(len, groups))
         at = "@" in s or any(self.said[k].lower() == "at" and self._dotted(k + 1, j) for k in range(i + 1, j - 1))
         longest = max((len(w) for w in self.said[i : j + 1]), default=0)
-        if not (at or n >= 7 or (len(groups) == 4 and n >= 4) or longest >= 10):
+        if not (at or given or n >= 7 or (len(groups) == 4 and n >= 4) or longest >= 10):
             return None
         letters = sum(c.isascii() and c.isalpha() for c in s)
         before = self.text[a - 1] if a else " "
@@ -274,7 +292,7 @@ def example(rng: random.Random) -> tuple[str, list[tuple[int, int, str]]]:
             kind, s = "phone", rng.choice([f"+1 ({a}) {b}-{c}", f"({a}) {b}-{c}", f"+{digits(2)} {a} {b}{c}", f"00{digits(2)} {a} {b} {c}", f"{a}-{b}-{c}"])
         elif pick < 0.66:
             lead = rng.choice(["password=", "token = \"", "api_key: ", "secret=", "token: "])
-            kind, s = "secret", hexed(rng.choice([18, 24, 32, 40])) if rng.random() < 0.8 else word() + digits(9)
+            kind, s = "secret", hexed(rng.choice([18, 24, 32, 40])) if (way := rng.random()) < 0.65 else word() + digits(9) if way < 0.8 else word() + word()
         elif pick < 0.72:
             kind, s = "secret", "AKIA" + "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567") for _ in range(16))
         elif pick < 0.9:  # numbers that are none of these
@@ -294,9 +312,10 @@ def trained_field(examples: int = EXAMPLES, epochs: int = 3, rate: float = 0.3,
         text, spans = example(rng)
         w = Window(text, [m.span() for m in _TOKEN.finditer(text)])
         first, last = {a: k for k, (a, _) in enumerate(w.tokens)}, {b: k for k, (_, b) in enumerate(w.tokens)}
-        gold = [(first[a], last[b] + 1, KINDS.index(t)) for a, b, t in spans if a in first and b in last]
-        if all(g[:2] in set(w.cands) for g in gold):
-            data.append((w, gold))
+        gold = [(first[a], last[b] + 1, KINDS.index(t)) for a, b, t in spans]
+        if not {g[:2] for g in gold} <= set(w.cands):
+            raise ValueError(f"a true span is no candidate: {text!r}, {spans}")
+        data.append((w, gold))
     gw2, gm2 = np.full_like(field.weights, 1e-2), np.full_like(field.moves, 1e-2)
     for _ in range(epochs):
         rng.shuffle(data)
@@ -311,9 +330,10 @@ def trained_field(examples: int = EXAMPLES, epochs: int = 3, rate: float = 0.3,
 
 
 def field_spans(text: str, field: SpanField, reach: int = 6) -> list[tuple[str, int, int]]:
-    """What the field finds in a whole text: windows of tokens around digits and @."""
+    """What the field finds in a whole text: windows of tokens around digits, @ and what else makes candidates."""
     tokens = [m.span() for m in _TOKEN.finditer(text)]
-    hot = [k for k, (a, b) in enumerate(tokens) if text[a] == "@" or any("0" <= c <= "9" for c in text[a:b])]
+    spelled = {int(k) for k in np.searchsorted([a for a, _ in tokens], [m.end() - 1 for m in _SPELLED_TEXT.finditer(text)], side="right") - 1}
+    hot = [k for k, (a, b) in enumerate(tokens) if k in spelled or text[a] == "@" or any("0" <= c <= "9" for c in text[a:b])]
     out, k = [], 0
     while k < len(hot):
         lo, hi = max(0, hot[k] - MAX_TOKENS), hot[k] + MAX_TOKENS
@@ -344,8 +364,8 @@ def _ordered(spans: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
 
 
 def _gated(texts: tb.Texts) -> list[int]:
-    """Texts with a digit or an @: only they can have spans."""
-    at = np.flatnonzero(_GATE[texts.raw])
+    """Texts with a digit, an @ or what else makes candidates: only they can have spans."""
+    at = np.concatenate([np.flatnonzero(_GATE[texts.raw]), np.array([m.end() - 1 for m in _SPELLED_BYTES.finditer(texts.raw.tobytes())], dtype=np.int64)])
     return np.unique(np.searchsorted(texts.offsets, at, side="right") - 1).tolist()
 
 
