@@ -9,7 +9,7 @@ At scoring time the layer is folded into the vectors: the score of a two-class s
 the sigmoid of a mean of one number per feature, so a document costs one look-up per feature.
 
 Null and empty texts have no features: the trained bias alone scores them. Without any usable
-label all scores are 0.5. Repeated rows are scored each; only the id and text columns are read.
+label all scores are 0.5; a label other than 0 and 1 is an error. Repeated rows are scored each; only the id and text columns are read.
 """
 
 from __future__ import annotations
@@ -79,6 +79,8 @@ def train(rows: list[tuple[str, int]], *, bits: int = BITS, dim: int = 8, epochs
           rate: float = 4.0, least_steps: int = 600, seed: int = 7) -> QualityModel:
     """Fit vectors and softmax layer by minibatch gradient descent with a falling rate."""
     classes = {y for _, y in rows}
+    if classes - {0, 1}:
+        raise ValueError("a label is 0 or 1")
     if len(classes) < 2:
         return QualityModel(np.zeros(1 << bits, dtype=np.float32), 0.0, bits)
     buckets, weights, first = [], [], [0]

@@ -17,7 +17,8 @@ only pairs within the threshold leave the join. Component ids come from alternat
 propagation and pointer jumping; each round is written to the shared folder.
 
 Null document ids get fingerprints, take part in links and never name a component, unless no other
-row reaches them. Repeated rows are reported once each. Empty input gives an empty table.
+row reaches them. Repeated rows are reported once each. Empty input gives an empty table. Other
+columns are left alone, whatever their names.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textbytes as tb
-from ._common import cut, id_field
+from ._common import cut, free_name, id_field
 
 THRESHOLD = 3
 SHINGLE = 3
@@ -135,17 +136,19 @@ def text_fingerprints(texts: tb.Texts, shingle: int = SHINGLE) -> np.ndarray:
     return majority_bits(hashes, np.concatenate([[0], np.cumsum(grams)]))
 
 
-def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
-    """id and fingerprint (a signed 64-bit integer with the fingerprint's bits) of every row."""
+def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, keep: str | None = None) -> DataFrame:
+    """id and fingerprint (a signed 64-bit integer with the fingerprint's bits) of every row; and one more column, if asked for."""
+    extra = [keep] if keep else []
 
     def run(batches):
         for batch in batches:
             for lo, hi, texts in tb.slices(batch.column(1), lower=True):
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(text_fingerprints(texts, shingle).view(np.int64))], names=[id_col, "fp"])
+                    [batch.column(0).slice(lo, hi - lo), pa.array(text_fingerprints(texts, shingle).view(np.int64)), *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
+                    names=[id_col, "fp", *extra])
 
-    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col)).mapInArrow(
-        run, T.StructType([id_field(docs, id_col), T.StructField("fp", T.LongType())]))
+    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col), *extra).mapInArrow(
+        run, T.StructType([id_field(docs, id_col), T.StructField("fp", T.LongType()), *(docs.schema[c] for c in extra)]))
 
 
 def _syndrome(half):
@@ -225,24 +228,59 @@ def components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
         F.col(nodes.columns[0]).alias("node"), F.coalesce("root", nodes[nodes.columns[0]]).alias("root"))
 
 
+def _rooted(marked: DataFrame, id_col: str, threshold: int) -> DataFrame:
+    """(fp, root, least) of every distinct fingerprint: its component and the smallest id that has it."""
+    distinct = cut(marked.groupBy("fp").agg(F.min(id_col).alias("least")), "distinct")
+    roots = components(distinct.select("fp"), links(distinct.select("fp"), threshold))
+    return cut(distinct.join(roots, distinct["fp"] == roots["node"]).select("fp", "root", "least"), "roots")
+
+
 def near_duplicate_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE,
                           threshold: int = THRESHOLD) -> DataFrame:
     """One row per document row: id, fp, component_id (the smallest id that links reach)."""
     marked = cut(fingerprints(docs, id_col=id_col, text_col=text_col, shingle=shingle), "fingerprints")
-    distinct = cut(marked.groupBy("fp").agg(F.min(id_col).alias("least")), "distinct")
-    roots = components(distinct.select("fp"), links(distinct.select("fp"), threshold))
-    named = cut(distinct.join(roots, distinct["fp"] == roots["node"]).select("fp", "least", "root"), "roots")
+    named = _rooted(marked, id_col, threshold)
     smallest = named.groupBy("root").agg(F.min("least").alias("component_id"))
     classes = named.select("fp", "root").join(smallest, "root").select(F.col("fp").alias("_fp"), "component_id")
     return marked.join(classes, marked["fp"] == classes["_fp"]).select(id_col, "fp", "component_id")
 
 
-def keep_one_of_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """Rows whose id names their group, with all columns; of rows that repeat an id one is kept.
+def keep_one_of_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE,
+                     threshold: int = THRESHOLD) -> DataFrame:
+    """One row of each near-duplicate group, with all columns.
 
-    Rows without an id are kept, as nothing names them. The choice is a semi-join on the narrow id
-    table; the texts are read once more and not written.
+    The row with the smallest id stays; a row without an id only where no row of the group has one;
+    among rows with that id the one whose text comes first by fingerprint and text hash. Of rows with
+    the same id and text one stays. Different texts of one id are rows like any others. The rows that
+    go are named by id and text hash, so the join is narrow on one side and knows no other column.
     """
-    groups = near_duplicate_groups(docs, id_col=id_col, text_col=text_col, **options)
-    gone = groups.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone")).distinct()
-    return docs.join(gone, F.col(id_col) == F.col("_gone"), "left_anti")
+    mark, row_id, said = (free_name(docs, x) for x in ("h", "i", "t"))
+    keyed = docs.select(F.col(id_col).alias(row_id), F.col(text_col).cast("string").alias(said)).withColumn(mark, F.xxhash64(said))
+    marked = cut(fingerprints(keyed, id_col=row_id, text_col=said, shingle=shingle, keep=mark), "fingerprints")
+    rows = marked.groupBy(row_id, mark, "fp").agg(F.count(F.lit(1)).alias("n"))
+    roots = _rooted(marked, row_id, threshold).select(F.col("fp").alias("_fp"), "root")
+    rooted = cut(rows.join(roots, rows["fp"] == roots["_fp"]).select(row_id, mark, "fp", "n", "root"), "rooted")
+    order = F.struct(F.col(row_id).isNull().alias("a"), F.col(row_id).alias("b"), F.col("fp").alias("c"), F.col(mark).alias("d"))
+    first = rooted.groupBy(F.col("root").alias("_root")).agg(F.min(order).alias("_first"))
+    judged = cut(
+        rooted.join(first, rooted["root"] == first["_root"]).select(row_id, mark, "n", (order == F.col("_first")).alias("stays")), "judged")
+    kept = _without(docs, judged.where("NOT stays").select(row_id, mark), id_col, text_col, row_id, mark)
+    repeated = judged.where("stays AND n > 1").select(row_id, mark)
+    if not repeated.limit(1).count():
+        return kept
+    # Equal rows of an id: one of them, by an aggregate with partial results, so that no group is gathered.
+    same = _of(docs, repeated, id_col, text_col, row_id, mark)
+    one = same.groupBy(F.col(id_col), F.xxhash64(F.col(text_col).cast("string"))).agg(F.first(F.struct(*docs.columns)).alias(said))
+    return _without(kept, repeated, id_col, text_col, row_id, mark).unionByName(one.select(f"{said}.*"))
+
+
+def _matches(docs: DataFrame, keys: DataFrame, id_col: str, text_col: str, row_id: str, mark: str):
+    return docs[id_col].eqNullSafe(keys[row_id]) & (F.xxhash64(docs[text_col].cast("string")) == keys[mark])
+
+
+def _without(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
+    return docs.join(keys, _matches(docs, keys, *names), "left_anti")
+
+
+def _of(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
+    return docs.join(keys, _matches(docs, keys, *names), "left_semi")

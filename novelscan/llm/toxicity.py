@@ -5,10 +5,11 @@ beginnings (4, 5 and 6 bytes), each counted once; the document's is their noisy-
 log-likelihood reaches each sentence through the noisy-or, so the weights learn which sentences are
 to blame. A leak, one more cause present in every document while training, takes up labels that no
 sentence explains; it is not part of a score. Training takes a bounded sample (``max_rows``), whole texts each, and only features
-that occur in at least ``min_docs`` of its documents (4 to 20, by the size of the sample). The same sentence scores then locate the offence.
+that occur in at least ``min_docs`` of its documents. The same sentence scores then locate the offence.
 
 Sentences end at . ! ? or a line feed. Null, empty and wordless texts have no sentence: score 0.
-Without any usable label all weights are zero and scores follow the bias alone. Repeated rows are
+Without any usable label all weights are zero and scores follow the bias alone; a label other than 0
+and 1 is an error. Repeated rows are
 scored each; only the id and text columns are read.
 """
 
@@ -24,6 +25,7 @@ from . import textbytes as tb
 from ._common import id_field, labelled_sample
 
 MAX_ROWS = 8000
+MIN_DOCS = 8
 PREFIXES = (4, 5, 6)
 COUNT_BITS = 24
 _END = tb._class(lambda b: b in b".!?\n")
@@ -93,13 +95,16 @@ def _vocabulary(rows: list[tuple[str, int]], least: int) -> np.ndarray:
     return kept
 
 
-def train(rows: list[tuple[str, int]], *, min_docs: int | None = None, epochs: int = 40, rate: float = 0.1, decay: float = 1e-2,
+def train(rows: list[tuple[str, int]], *, min_docs: int = MIN_DOCS, epochs: int = 40, rate: float = 0.1, decay: float = 1e-2,
           batch: int = 256, least_weight: float = 0.5, least_steps: int = 600, seed: int = 11) -> ToxicModel:
     """Adam on the noisy-or log-likelihood with a small weight decay."""
     none = ToxicModel(np.zeros(0, np.uint64), np.zeros(0), -12.0)
-    if len({y for _, y in rows}) < 2:
+    classes = {y for _, y in rows}
+    if classes - {0, 1}:
+        raise ValueError("a label is 0 or 1")
+    if len(classes) < 2:
         return none
-    keys = _vocabulary(rows, min_docs or max(4, min(20, len(rows) // 300)))
+    keys = _vocabulary(rows, min_docs)
     if not len(keys):
         return none
     probe, bags = ToxicModel(keys, np.zeros(len(keys)), 0.0), []
