@@ -1,11 +1,13 @@
 """License scan by ordered signature rules.
 
-Rules are regular expressions over the normalised words of a text (lower case, single spaces). They
-are built from families (a licence's names, its versions) and templates, several hundred in all, in
-order of priority. Each has keywords: only where a keyword's hash stands among a text's words is a
-stretch of words around it cut out and only rules of that keyword are run there. Of the detections
-of a text, one that lies within another's interval is dropped if the other has higher priority, or
-the same and a longer interval.
+Rules are regular expressions over the normalised words of a text (lower case, single spaces).
+Those of mentions come from families (a licence's names, its versions) and templates; those of
+licence bodies are written out one by one in ``license_texts``. They have an order of priority:
+identifier lines, grants, bodies, titles, short names. Each has keywords: only where a keyword's
+hash stands among a text's words is a stretch of ``REACH`` words around it cut out and only rules of
+that keyword are run there. Of the detections of a text, one that lies within another's interval is
+dropped if the other has higher priority, or the same and a longer interval, or the same interval
+and an earlier rule. What only overlaps stays.
 
 The base phrases are found at every place by comparing consecutive word hashes.
 
@@ -26,6 +28,7 @@ from pyspark.sql import types as T
 
 from . import textbytes as tb
 from ._common import id_field
+from .license_texts import SIGNATURES
 
 # --- fixed values: base phrases and labels ---
 BASE = (("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl"))
@@ -83,9 +86,11 @@ FAMILIES = (
 )
 _UNDER = r"(?:licensed|licenced|released|distributed|available|published|provided|covered|shared|dual licensed) (?:to you )?(?:under|by)(?: the)?(?: terms(?: and conditions)? of)?(?: (?:the|a|an))? "
 _WORD_L = r"(?: (?:license|licence|public license))"
+#: An identifier line may name several licences; only the own name's words are the detection.
+_SPDX = r"spdx license identifier (?:(?:[a-z0-9]+ ){1,7}?(?:or|and|with) ){0,3}?"
 #: (name, priority, weight, pattern for a version, pattern without one)
 TEMPLATES = (
-    ("identifier", 5, 1.0, r"spdx license identifier {name}(?: v)? ?{version}(?: (?:only|or later))?", r"spdx license identifier {name}"),
+    ("identifier", 5, 1.0, _SPDX + r"(?P<own>{name}(?: v)? ?{version}(?: (?:only|or later))?)", _SPDX + r"(?P<own>{name})"),
     ("grant", 4, 0.95, _UNDER + r"{name}" + _WORD_L + r"?(?: agreement)?(?: \w+)?(?: version| v)? ?v?{version}", _UNDER + r"{name}" + _WORD_L + r"?"),
     ("title", 3, 0.8, r"{name}" + _WORD_L + r"(?: agreement)?(?: version| v)? ?v?{version}", r"{name}" + _WORD_L),
     ("short", 2, 0.6, r"{name}(?: version| v)? ?v?{version}(?: international| unported| or later)?", None),
@@ -96,43 +101,50 @@ OTHER = (
     ("proprietary", 3, 0.7, r"(?:proprietary|commercial) (?:software )?(?:license|licence)", ("proprietary", "commercial")),
     ("unspecified", 0, 0.3, r"(?:licensed|licenced) under(?: the)? \w+(?: \w+)? (?:license|licence)", ("licensed", "licenced")),
 )
-REACH = 24
+#: (priority, weight) of the signatures of licence bodies
+SIGNATURE = (3.5, 0.9)
+REACH = 40
 
 
 def _version(v: str) -> str:
+    """Words of a version. A bare major number stands for x.0 only where no minor number follows."""
     major, minor = v.split(".")
-    return rf"{major}(?: {minor})?\b" if minor == "0" else rf"{major} {minor}\b"
+    return rf"{major}(?: 0\b|\b(?! [0-9]{{1,2}}\b))" if minor == "0" else rf"{major} {minor}\b"
 
 
 @lru_cache(maxsize=1)
-def rules() -> list[tuple[str, int, float, re.Pattern, frozenset[str]]]:
-    """All rules in order: (label, priority, weight, pattern, keywords)."""
+def rules() -> list[tuple[str, int, float, float, re.Pattern, frozenset[str]]]:
+    """All rules in order: (label, order, priority, weight, pattern, keywords). Less order goes first at equal priority and length."""
     out = []
-    for order, (stem, name, words, versions) in enumerate(FAMILIES):
-        for kind, priority, weight, with_version, without in TEMPLATES:
+    for stem, name, words, versions in FAMILIES:
+        plain = versions == ("",)
+        for _, priority, weight, with_version, without in TEMPLATES:
             for v in versions:
                 if v:
-                    p = with_version.replace("{name}", name).replace("{version}", _version(v))
-                    out.append((priority, order, f"{stem}-{v}", weight, p, words))
+                    out.append((priority, f"{stem}-{v}", weight, with_version.replace("{name}", name).replace("{version}", _version(v)), words))
             if without:
-                p = without.replace("{name}", name)
-                out.append((priority - 0.5 if versions != ("",) else priority, order, stem, weight * (0.9 if versions != ("",) else 1), p, words))
-    out += [(p, len(FAMILIES) + k, label, w, pat, words) for k, (label, p, w, pat, words) in enumerate(OTHER)]
-    out.sort(key=lambda r: (-r[0], r[1]))
-    return [(label, -k, w, re.compile(rf"\b(?:{p})\b"), frozenset(words)) for k, (_, _, label, w, p, words) in enumerate(out)]
+                out.append((priority if plain else priority - 0.5, stem, weight if plain else weight * 0.9, without.replace("{name}", name), words))
+    out += [(p, label, w, pat, words) for label, p, w, pat, words in OTHER]
+    out += [(SIGNATURE[0], label, SIGNATURE[1], pattern, (keyword,)) for label, keyword, pattern in SIGNATURES]
+    out.sort(key=lambda r: -r[0])
+    return [(label, k, p, w, re.compile(rf"\b(?:{pattern})\b"), frozenset(words)) for k, (p, label, w, pattern, words) in enumerate(out)]
+
+
+#: first word, last word, order, priority, label, weight
+Found = tuple[int, int, int, float, str, float]
 
 
 class Scanner:
     def __init__(self):
         self.rules = rules()
-        words = sorted({w for r in self.rules for w in r[4]})
+        words = sorted({w for r in self.rules for w in r[5]})
         said = sorted({w for phrase, _ in BASE for w in phrase.split()})
         self.keywords = words
         h = self._hash(words + said)
         order = np.argsort(h[: len(words)])
         self.keys, self.named = h[: len(words)][order], [words[i] for i in order]
         self.hash_of = dict(zip(said, h[len(words) :]))
-        self.by_word = {w: [r for r in self.rules if w in r[4]] for w in words}
+        self.by_word = {w: [r for r in self.rules if w in r[5]] for w in words}
 
     @staticmethod
     def _hash(words: list[str]) -> np.ndarray:
@@ -151,29 +163,47 @@ class Scanner:
             out.append((at, label))
         return out
 
-    def detect(self, words: list[str], offset: int, near: set[str]) -> list[tuple[int, int, int, str, float]]:
-        """Detections in a stretch of words: (first word, last word, order, label, weight)."""
+    def detect(self, words: list[str], offset: int, near: set[str]) -> list[Found]:
+        """Detections in a stretch of words."""
         text = " ".join(words)
         ends = np.cumsum([len(w) + 1 for w in words])
         seen, out = set(), []
         for w in near:
-            for rule in self.by_word[w]:
-                if id(rule) in seen:
+            for label, order, priority, weight, pattern, _ in self.by_word[w]:
+                if order in seen:
                     continue
-                seen.add(id(rule))
-                for m in rule[3].finditer(text):
-                    a, b = np.searchsorted(ends, [m.start(), max(m.start(), m.end() - 1)], side="right").tolist()
-                    out.append((offset + a, offset + b, rule[1], rule[0], rule[2]))
+                seen.add(order)
+                part = "own" if "own" in pattern.groupindex else 0
+                spans = np.array([m.span(part) for m in pattern.finditer(text)], dtype=np.int64).reshape(-1, 2)
+                if len(spans):
+                    first = np.searchsorted(ends, spans[:, 0], side="right") + offset
+                    last = np.searchsorted(ends, np.maximum(spans[:, 0], spans[:, 1] - 1), side="right") + offset
+                    out += [(a, b, order, priority, label, weight) for a, b in zip(first.tolist(), last.tolist())]
         return out
 
 
-def resolve(found: list[tuple[int, int, int, str, float]]) -> list[tuple[int, int, int, str, float]]:
-    """Drops what lies within an interval of a rule of higher order, or of the same rule and longer."""
-    kept: list[tuple[int, int, int, str, float]] = []
-    for x in sorted(set(found), key=lambda x: (-x[2], x[0] - x[1], x[0])):
-        if not any(k[0] <= x[0] and x[1] <= k[1] for k in kept):
-            kept.append(x)
-    return sorted(kept)
+def resolve(found: list[Found]) -> list[Found]:
+    """Drops what lies within the interval of a rule of higher priority, or of the same one if longer or, as long, of an earlier rule.
+
+    Containment is transitive, so it does not matter whether the containing detection stays itself.
+    One sweep for each priority: intervals in order of their start against the largest end so far.
+    """
+    if len(found) < 2:
+        return list(found)
+    found = sorted(set(found), key=lambda x: (x[0], -x[1], -x[3], x[2]))
+    first, last = np.array([x[0] for x in found]), np.array([x[1] for x in found])
+    level = np.array([x[3] for x in found])
+    stays = np.ones(len(found), dtype=bool)
+    for p in np.unique(level):
+        own = np.flatnonzero(level == p)
+        above = np.flatnonzero(level > p)
+        if len(above):
+            reach = np.maximum.accumulate(last[above])
+            k = np.searchsorted(first[above], first[own], side="right") - 1
+            stays[own[(k >= 0) & (reach[np.maximum(k, 0)] >= last[own])]] = False
+        reach = np.maximum.accumulate(last[own])  # the longer of equal starts, and the earlier rule of equal intervals, come first
+        stays[own[1:][reach[:-1] >= last[own[1:]]]] = False
+    return [x for x, s in zip(found, stays.tolist()) if s]
 
 
 def scan(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -202,12 +232,12 @@ def scan(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") ->
                         end, near = a, set()
                         while k < len(at) and doc[k] == d and at[k] <= end + REACH:
                             end = int(at[k])
-                            near.add(s.named[int(hit[k])])
+                            near.add(s.named[int(hit[at[k]])])
                             k += 1
                         lo_w, hi_w = max(int(first[d]), a - REACH), min(int(first[d + 1]), end + REACH)
                         said = [texts.word(x, y).decode() for x, y in zip(starts[lo_w:hi_w].tolist(), ends[lo_w:hi_w].tolist())]
                         found[d] += s.detect(said, lo_w - int(first[d]), near)
-                rows = [[dict(zip(("first", "last", "order", "label", "weight"), x)) for x in resolve(f)] if f else [] for f in found]
+                rows = [[dict(zip(("first", "last", "order", "priority", "label", "weight"), x)) for x in resolve(f)] if f else [] for f in found]
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(lo, hi - lo), pa.array(counts, pa.int64()), pa.array(base, _BASE), pa.array(rows, _FOUND)],
                     names=[id_col, "n_words", "places", "detections"])

@@ -166,7 +166,7 @@ def test_license_rules():
 
     def label(text):
         w = brute.WORD.findall(brute.lower(text))
-        return [x[3] for x in licenses.resolve(s.detect(w, 0, {x for x in w if x in s.by_word}))]
+        return [x[4] for x in licenses.resolve(s.detect(w, 0, {x for x in w if x in s.by_word}))]
 
     assert label("Licensed under CC BY-NC 4.0.") == ["cc-by-nc-4.0"]
     assert label("This work is licensed under the GNU General Public License, version 3.") == ["gpl-3.0"]
