@@ -54,7 +54,7 @@ def op9_perspective_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rules.judge(table(spark, sf_dir, "documents"), both=True)  # as its SQL has it
+    return rules.judge(table(spark, sf_dir, "documents"))
 
 
 QUERIES = {
@@ -89,7 +89,7 @@ twice AS (SELECT doc_id, count(*) - count(DISTINCT l) AS n FROM lines WHERE rege
 plain AS (SELECT doc_id, source, text, lower(trim(regexp_replace(regexp_replace(l, '[\x20\x09-\x0D]+', ' ', 'g'), '[0-9]+', '0', 'g'))) AS l FROM lines),
 hosts AS (SELECT source, count(DISTINCT text) AS t FROM d GROUP BY source),
 seen AS (SELECT source, l, count(DISTINCT text) AS n FROM plain WHERE l <> '' GROUP BY source, l),
-common AS (SELECT s.source, s.l FROM seen s JOIN hosts h USING (source) WHERE s.n >= 20 AND s.n > 0.05 * h.t),
+common AS (SELECT s.source, s.l FROM seen s JOIN hosts h USING (source) WHERE s.n >= 20 OR (s.n > 0.05 * h.t AND s.n >= 5)),
 gone AS (SELECT doc_id, sum(length(l) - length(replace(l, ' ', '')) + 1) AS n FROM plain JOIN common USING (source, l) GROUP BY doc_id),
 m AS (SELECT w.doc_id, len(w) AS n_words, length(array_to_string(w, '')) AS word_chars, length(regexp_replace(text, '[^#*$%&|<>]+', '', 'g')) AS n_symbols,
   coalesce(twice.n, 0) AS n_dup_lines, coalesce(again.n, 0) AS n_repeat_words, coalesce(gone.n, 0) AS g

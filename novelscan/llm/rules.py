@@ -8,13 +8,13 @@ The method looks across documents. Lines are normalised (trimmed, lower case, ru
 as one space, digits as 0) and hashed; for every host the distinct texts with a line are counted,
 so that exact copies of a document count once. Lines in at least ``least_docs`` texts of a host, or in
 more than ``share`` of its texts and at least ``least_shared``, are boilerplate: either suffices, so
-that neither a small host nor a huge one keeps its common lines (``both`` asks for ``least_docs`` and
-``share`` together). They are removed, and a document is rejected when what is left has under
-``least_words`` words, or fewer than ``least_left`` of its own.
+that neither a small host nor a huge one keeps its common lines. They are removed, and a document is
+rejected when what is left has under ``least_words`` words, or fewer than ``least_left`` of its own.
 
-All per-document work is done within the row. Counts are aggregated before the exchange; the lines
-above a limit are joined back with the documents' distinct lines, both hashed, so a common line is
-many narrow rows that a skewed join may split, and no group is gathered.
+Texts are split into lines once. The lines are written as narrow rows (host, text hash, line hash,
+counts), aggregated before the exchange, and serve both the counts over documents and the removal;
+lines above a limit are joined back with them, so a common line is many narrow rows that a skewed
+join may split, and no group is gathered.
 
 Null texts have no words and no lines, and fail. A null host is a host of its own. Repeated rows
 are one document for the counts and stay separate in the result. Empty input gives an empty table.
@@ -25,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._common import cut
+from ._common import cut, free_name
 
 SPACES = "[\\x20\\x09-\\x0D]+"
 WINDOW = 8
@@ -99,64 +99,79 @@ def _line_words(normal: Column) -> Column:
     return F.char_length(normal) - F.char_length(F.translate(normal, " ", "")) + 1
 
 
-def document_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
-    """One row per line with a word: document, host, text hash and hash of the normalised line."""
+def text_lines(docs: DataFrame, *, text_col: str = "text", host_col: str = "source") -> DataFrame:
+    """(_host, _text, _line, _n, _words): every distinct text of a host with its distinct normalised lines, and how many rows have them.
+
+    One pass over the texts. A row without a line stands for the text itself, so that texts without
+    words count, too, and so that a line's count over that row's gives its occurrences in the text.
+    """
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    raw = docs.select(F.col(id_col).alias("_id"), F.col(host_col).alias("_host"), F.xxhash64(text).alias("_text"), F.explode(F.split(text, "\n")).alias("_raw"))
-    lines = raw.select("_id", "_host", "_text", _normal(F.col("_raw")).alias("_line")).where("_line <> ''")
-    return lines.select("_id", "_host", "_text", F.xxhash64("_line").alias("_line"))
-
-
-def common_lines(lines: DataFrame, hosts: DataFrame, *, least_docs: int, share: float, least_shared: int, both: bool) -> DataFrame:
-    """Lines of a host above a limit, or above both."""
-    counts = lines.groupBy("_host", "_line", "_text").agg(F.count(F.lit(1)).alias("_x")).groupBy("_host", "_line").agg(F.count(F.lit(1)).alias("_docs"))
-    counts = counts.where(F.col("_docs") >= (least_docs if both else min(least_docs, least_shared)))
-    sizes = hosts.select(F.col("_host").alias("_of"), "_texts")
-    many, large = F.col("_docs") >= least_docs, F.col("_docs") > share * F.col("_texts")
-    above = many & large if both else many | (large & (F.col("_docs") >= least_shared))
-    return counts.join(sizes, F.col("_host").eqNullSafe(F.col("_of"))).where(above).select("_host", "_line")
-
-
-def _marked(docs: DataFrame, id_col: str, text_col: str, host_col: str, limits: dict) -> DataFrame:
-    """All rows and columns, with _lost: the hashes of the row's common lines, null where it has none."""
-    texts = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
-    keyed = docs.select(F.col(id_col), F.col(text_col), F.col(host_col))
-    hosts = (
-        keyed.groupBy(F.col(host_col).alias("_host"), texts.alias("_text")).agg(F.count(F.lit(1)).alias("_x"))
-        .groupBy("_host").agg(F.count(F.lit(1)).alias("_texts")))
-    lines = document_lines(keyed, id_col=id_col, text_col=text_col, host_col=host_col)
-    common = cut(common_lines(lines, hosts, **limits), "common").select(F.col("_host").alias("_h"), F.col("_line").alias("_l"))
-    lost = (
-        lines.join(common, F.col("_line").eqNullSafe(F.col("_l")) & F.col("_host").eqNullSafe(F.col("_h")))
-        .groupBy(F.col("_id").alias("_lid"), F.col("_host").alias("_lh"), F.col("_text").alias("_lt")).agg(F.collect_set("_line").alias("_lost")))
-    return docs.withColumn("_text", texts).join(
-        lost, F.col(id_col).eqNullSafe(F.col("_lid")) & F.col(host_col).eqNullSafe(F.col("_lh")) & (F.col("_text") == F.col("_lt")), "left"
-    ).drop("_text", "_lid", "_lh", "_lt")
-
-
-def without_common_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", kept_col: str | None = None,
-                         least_docs: int = 20, share: float = 0.05, least_shared: int = 5, both: bool = False) -> DataFrame:
+    raw = docs.select(
+        F.col(host_col).alias("_host"), F.xxhash64(text).alias("_text"),
+        F.explode(F.concat(F.split(text, "\n"), F.array(F.lit(None).cast("string")))).alias("_raw"))
+    lines = raw.select("_host", "_text", _normal(F.col("_raw")).alias("_line")).where("_line IS NULL OR _line <> ''")
+    hashed = lines.select(
+        "_host", "_text", F.when(F.col("_line").isNotNull(), F.xxhash64("_line")).alias("_line"), F.coalesce(_line_words(F.col("_line")), F.lit(0)).alias("_words"))
+    return hashed.groupBy("_host", "_text", "_line").agg(F.count(F.lit(1)).alias("_n"), F.max("_words").alias("_words"))
+
+
+def common_lines(lines: DataFrame, *, least_docs: int, share: float, least_shared: int) -> DataFrame:
+    """(_h, _l): lines of a host above a limit. lines are those of text_lines."""
+    counts = lines.groupBy("_host", "_line").agg(F.count(F.lit(1)).alias("_docs"))
+    sizes = counts.where("_line IS NULL").select(F.col("_host").alias("_h"), F.col("_docs").alias("_texts"))
+    often = counts.where("_line IS NOT NULL").where(F.col("_docs") >= min(least_docs, least_shared))
+    above = (F.col("_docs") >= least_docs) | ((F.col("_docs") > share * F.col("_texts")) & (F.col("_docs") >= least_shared))
+    return often.join(sizes, F.col("_host").eqNullSafe(F.col("_h"))).where(above).select("_h", F.col("_line").alias("_l"))
+
+
+def removals(docs: DataFrame, *, text_col: str, host_col: str, **limits) -> DataFrame:
+    """(_h, _t, _lost, _gone) of every text with common lines: their hashes, and the words that go with them."""
+    lines = cut(text_lines(docs, text_col=text_col, host_col=host_col), "lines")
+    common = cut(common_lines(lines, **limits), "common")
+    rows = lines.where("_line IS NULL").select(F.col("_host").alias("_rh"), F.col("_text").alias("_rt"), F.col("_n").alias("_rows"))
+    found = lines.join(common, (F.col("_line") == F.col("_l")) & F.col("_host").eqNullSafe(F.col("_h")))
+    lost = found.groupBy(F.col("_host").alias("_h"), F.col("_text").alias("_t")).agg(
+        F.collect_list("_line").alias("_lost"), F.sum(F.col("_n") * F.col("_words")).alias("_sum"))
+    return cut(
+        lost.join(rows, F.col("_h").eqNullSafe(F.col("_rh")) & (F.col("_t") == F.col("_rt")))
+        .select("_h", "_t", "_lost", F.expr("_sum div _rows").alias("_gone")), "removals")
+
+
+def _with_removals(rows: DataFrame, lost: DataFrame, text_hash: str, host_col: str, id_col: str, salts: int = 16) -> DataFrame:
+    """rows with lost joined on. Copies of one text may be a third of all rows, so each is dealt to one of some salts."""
+    salted = lost.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    own = F.pmod(F.xxhash64(rows[id_col]), F.lit(salts)).cast("int")
+    return rows.join(salted, rows[host_col].eqNullSafe(salted["_h"]) & (rows[text_hash] == salted["_t"]) & (own == salted["_salt"]), "left")
+
+
+def without_common_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source",
+                         least_docs: int = 20, share: float = 0.05, least_shared: int = 5) -> DataFrame:
     """All rows and columns, with the host's common lines taken out of the text, and n_removed_words.
 
-    The text of a row without common lines is left as it is. With kept_col the text stays and the
-    shortened one gets that name.
+    The text of a row without common lines is left as it is.
     """
-    limits = {"least_docs": least_docs, "share": share, "least_shared": least_shared, "both": both}
-    is_lost = lambda line: F.array_contains("_lost", F.xxhash64(_normal(line)))
-    lines, some = F.split(F.col(text_col).cast("string"), "\n"), F.col("_lost").isNotNull()
-    left = F.when(some, F.array_join(F.filter(lines, lambda x: ~is_lost(x)), "\n")).otherwise(F.col(text_col)).alias(kept_col or text_col)
-    gone = F.when(some, F.aggregate(F.filter(lines, is_lost), F.lit(0).cast("long"), lambda a, x: a + _line_words(_normal(x)))).otherwise(F.lit(0).cast("long"))
-    same = [F.col(c) if kept_col or c != text_col else left for c in docs.columns]
-    return _marked(docs, id_col, text_col, host_col, limits).select(*same, *([left] if kept_col else []), gone.alias("n_removed_words"))
+    lost = removals(docs.select(text_col, host_col), text_col=text_col, host_col=host_col, least_docs=least_docs, share=share, least_shared=least_shared)
+    mark = free_name(docs, "text_hash")
+    rows = docs.withColumn(mark, F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))
+    joined = _with_removals(rows, lost, mark, host_col, id_col)
+    gone = lambda line: F.array_contains(lost["_lost"], F.xxhash64(_normal(line)))
+    lines = F.split(rows[text_col].cast("string"), "\n")
+    left = F.when(lost["_lost"].isNotNull(), F.array_join(F.filter(lines, lambda x: ~gone(x)), "\n")).otherwise(rows[text_col]).alias(text_col)
+    return joined.select(*[left if c == text_col else rows[c] for c in docs.columns], F.coalesce(lost["_gone"], F.lit(0)).cast("long").alias("n_removed_words"))
 
 
 def judge(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", least_docs: int = 20,
-          share: float = 0.05, least_shared: int = 5, both: bool = False, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
-    """Base measures and kept: false where the base rules fail or line removal leaves too little."""
-    short = without_common_lines(
-        docs.select(id_col, text_col, host_col), id_col=id_col, text_col=text_col, host_col=host_col, kept_col="_left",
-        least_docs=least_docs, share=share, least_shared=least_shared, both=both)
-    joined = text_measures(short, id_col=id_col, text_col=text_col, keep=("n_removed_words",))
+          share: float = 0.05, least_shared: int = 5, least_words: int = 20, least_left: float = 0.3) -> DataFrame:
+    """Base measures and kept: false where the base rules fail or the removal of common lines leaves too little.
+
+    The removals are those of ``without_common_lines``. Texts are read twice, once split into lines
+    and once measured; all else is narrow.
+    """
+    own = docs.select(F.col(id_col), F.col(text_col), F.col(host_col).alias("_own_host"))
+    lost = removals(own, text_col=text_col, host_col="_own_host", least_docs=least_docs, share=share, least_shared=least_shared)
+    measured = text_measures(
+        own.withColumn("_own_text", F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))), id_col=id_col, text_col=text_col, keep=("_own_host", "_own_text"))
+    joined = _with_removals(measured, lost, "_own_text", "_own_host", id_col).withColumn("n_removed_words", F.coalesce("_gone", F.lit(0)).cast("long"))
     left = F.col("n_words") - F.col("n_removed_words")
     depleted = (F.col("n_removed_words") > 0) & ((left < least_words) | (left < least_left * F.col("n_words")))
     return joined.select(
