@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from novelscan.llm import quality, simhash, toxicity
+from novelscan.llm import chat, quality, simhash, toxicity
 from novelscan.llm._common import labelled_sample
 
 A, B, C = "one small text about rain", "another thing entirely, of stone", "the third, on boats and tide"
@@ -69,3 +69,17 @@ def test_empty_tables_of_the_filters(spark):
         trained = model.train([("good words here", 1), ("bad words there", 0)] * 20)
         assert model.score(empty, trained).count() == 0
     assert quality.keep_good(empty, quality.train([("a", 1)])).count() == 0
+
+
+@pytest.mark.parametrize("turn", [None, 4])
+def test_a_dialogue_of_any_length_with_one_turn_number(spark, turn):
+    data = [(1, turn, "ab"[k % 2], f"text {k:05d}") for k in range(3000)] + [(2, 1, "a", "z")]
+    df = spark.createDataFrame(data, "conv_id long, turn long, role string, text string")
+    seg = chat.rotate_perspectives(df)
+    assert seg.count() == 6001
+    parts = chat.whole_dialogues(seg, part_chars=5000).where("conv_id = 1 AND perspective = 'b'").orderBy("part").collect()
+    text = "".join(p.dialogue for p in parts)
+    assert len(parts) > 5 and all(p.part_start == sum(len(q.dialogue) for q in parts[:k]) for k, p in enumerate(parts))
+    said = [p.dialogue[r.start : r.end] for p in parts for r in p.train_ranges]
+    assert said == [f"text {k:05d}<|end|>" for k in range(1, 3000, 2)]
+    assert text.count("<|turn|>user name=a\n") == 1500
