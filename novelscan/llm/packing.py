@@ -4,10 +4,10 @@ Documents are encoded and cut only where longer than a sequence. The plan never
 is best-fit decreasing over (length, count), at most ``capacity`` rows, in which sequences of equal
 contents stay one group with a count. Every planned slot is a range of ranks within its length;
 pieces get their rank within length from a two-level count and take the slot by a join on length
-and rank range.
+and rank range. Pieces that fill a sequence need no plan: each is a sequence by itself.
 
-A piece's rank comes from counts per (length, salt) and positions inside the salt, so that a length
-which holds a large share of all pieces is spread over many tasks. Null texts are one end id. Equal
+A piece's rank comes from counts per (length, salt) and positions inside the salt. The number of
+salts follows from the largest count, so that no salt holds more than about ``per_task`` pieces. Null texts are one end id. Equal
 rows are packed each for itself. Empty input gives an empty table.
 """
 
@@ -117,18 +117,22 @@ def ranked(pieces: DataFrame, id_col: str, salts: int) -> DataFrame:
 
 
 def pack(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None,
-         capacity: int = CAPACITY, salts: int = 64) -> DataFrame:
-    """One row per piece: its sequence and its place there."""
+         capacity: int = CAPACITY, per_task: int = 1 << 18) -> DataFrame:
+    """One row per piece: its sequence and its place there. Planned sequences count from 0; those of one full piece are negative."""
     spark: SparkSession = docs.sparkSession
     pieces = cut(token_pieces(docs, id_col=id_col, text_col=text_col, vocabulary=vocabulary, capacity=capacity), "pieces")
-    histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
+    part = pieces.where(F.col("length") < capacity)
+    histogram = {r["length"]: r["n"] for r in part.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
+    salts = -(-max(histogram.values(), default=1) // per_task)
     plan = spark.createDataFrame(plan_slots(histogram, capacity), "length long, r0 long, r1 long, each long, first long, base long")
     slots = plan.groupBy("length").agg(F.array_sort(F.collect_list(F.struct("r0", "r1", "each", "first", "base"))).alias("slots"))
     # The plan has a few rows for each of at most `capacity` lengths, whatever the number of documents.
-    placed = ranked(pieces, id_col, salts).join(F.broadcast(slots), "length")
+    placed = ranked(part, id_col, salts).join(F.broadcast(slots), "length")
     slot = F.element_at(F.filter("slots", lambda s: (F.col("rank") >= s["r0"]) & (F.col("rank") <= s["r1"])), 1)
     step = F.col("rank") - F.col("_s.r0")
-    return placed.withColumn("_s", slot).select(
+    full = pieces.where(F.col("length") == capacity).select(
+        id_col, "piece", "start", "length", "ids_crc32", (F.lit(-1).cast("long") - F.monotonically_increasing_id()).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    return full.unionByName(placed.withColumn("_s", slot).select(
         id_col, "piece", "start", "length", "ids_crc32",
         (F.col("_s.first") + F.floor(step / F.col("_s.each"))).cast("long").alias("sequence_id"),
-        (F.col("_s.base") + (step % F.col("_s.each")) * F.col("length")).cast("long").alias("offset"))
+        (F.col("_s.base") + (step % F.col("_s.each")) * F.col("length")).cast("long").alias("offset")))

@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from novelscan.llm import chat, quality, simhash, toxicity
+from novelscan.llm import chat, packing, quality, simhash, toxicity
 from novelscan.llm._common import labelled_sample
 
 A, B, C = "one small text about rain", "another thing entirely, of stone", "the third, on boats and tide"
@@ -83,3 +83,18 @@ def test_a_dialogue_of_any_length_with_one_turn_number(spark, turn):
     said = [p.dialogue[r.start : r.end] for p in parts for r in p.train_ranges]
     assert said == [f"text {k:05d}<|end|>" for k in range(1, 3000, 2)]
     assert text.count("<|turn|>user name=a\n") == 1500
+
+
+def test_packing_with_many_salts(spark):
+    data = [(k, "one two " * (k % 3)) for k in range(400)] + [(1000, "word and then " * 9000)]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    few, many = packing.pack(df).collect(), packing.pack(df, per_task=7).collect()
+    for got in (few, many):
+        bins = {}
+        for r in got:
+            bins.setdefault(r.sequence_id, []).append((r.offset, r.length))
+        for parts in bins.values():
+            parts.sort()
+            assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))] and sum(n for _, n in parts) <= 2048
+        assert sum(r.length == 2048 for r in got) > 5
+    assert len({r.sequence_id for r in few}) == len({r.sequence_id for r in many})
