@@ -46,7 +46,7 @@ _IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 # --- end of fixed values ---
-_NOT_DIGIT = re.compile(r"[^0-9]+")
+_NOT_DIGIT, _DIGITS, _LETTERS = re.compile(r"[^0-9]+"), re.compile(r"[0-9]+"), re.compile(r"[A-Za-z]")
 
 
 def luhn(digits: str) -> bool:
@@ -100,22 +100,36 @@ class Window:
         self.said = [text[a:b] for a, b in tokens]
         self.cands: list[tuple[int, int]] = []
         rows = []
-        digit = [any("0" <= c <= "9" for c in w) for w in self.said]
+        digits = [_DIGITS.findall(w) for w in self.said]
+        letters = [len(_LETTERS.findall(w)) for w in self.said]
+        ends = [w[-1].isascii() and w[-1].isalnum() for w in self.said]
+        spelled = [w.lower() == "at" and self._dotted(k + 1, len(tokens) - 1) for k, w in enumerate(self.said)]
         for i, first in enumerate(self.said):
             if not (first[0].isascii() and (first[0].isalnum() or first[0] in "+(")):
                 continue
             seen, given = False, self._given(i)
+            # Running parts of the segment's features: digit groups, digits, letters, longest token, @, open "at"
+            groups: list[str] = []
+            n = alpha = longest = 0
+            marks, said_at = 0, []
             for j in range(i, min(len(tokens), i + MAX_TOKENS)):
                 w = self.said[j]
                 if w == "\n" or tokens[j][0] - tokens[j - 1][1] > 2 and j > i:
                     break
-                seen = seen or digit[j] or w == "@" or w.startswith("AKIA") or (j > i and w.lower() == "at" and self._dotted(j + 1, len(tokens) - 1))
+                seen = seen or bool(digits[j]) or w == "@" or w.startswith("AKIA") or (j > i and spelled[j])
                 given = given and (j == i or tokens[j][0] == tokens[j - 1][1])
-                if (seen or given) and w[-1].isascii() and w[-1].isalnum():
-                    f = self._features(i, j, given)
-                    if f is not None:
+                groups += digits[j]
+                n += sum(map(len, digits[j]))
+                alpha += letters[j]
+                longest = max(longest, len(w))
+                marks += w == "@"
+                if j > i and spelled[j]:
+                    said_at.append(j)
+                if (seen or given) and ends[j]:
+                    at = marks > 0 or any(k + 3 <= j for k in said_at)
+                    if at or given or n >= 7 or (len(groups) == 4 and n >= 4) or longest >= 10:
                         self.cands.append((i, j + 1))
-                        rows.append(f)
+                        rows.append(self._features(i, j, groups, n, alpha, longest, at, marks))
         self.matrix = np.array(rows, dtype=np.float64).reshape(len(rows), len(FEATURES))
         self.by_end: dict[int, list[int]] = {}
         for k, (_, e) in enumerate(self.cands):
@@ -137,16 +151,9 @@ class Window:
             k -= 1
         return k >= 0 and bool(_KEYWORD.search(self.said[k]))
 
-    def _features(self, i: int, j: int, given: bool = False) -> list[float] | None:
+    def _features(self, i: int, j: int, groups: list[str], n: int, letters: int, longest: int, at: bool, marks: int) -> list[float]:
         a, b = self.tokens[i][0], self.tokens[j][1]
         s = self.text[a:b]
-        groups = re.findall(r"[0-9]+", s)
-        n = sum(map(len, groups))
-        at = "@" in s or any(self.said[k].lower() == "at" and self._dotted(k + 1, j) for k in range(i + 1, j - 1))
-        longest = max((len(w) for w in self.said[i : j + 1]), default=0)
-        if not (at or given or n >= 7 or (len(groups) == 4 and n >= 4) or longest >= 10):
-            return None
-        letters = sum(c.isascii() and c.isalpha() for c in s)
         before = self.text[a - 1] if a else " "
         after = self.text[b] if b < len(self.text) else " "
         left = [w for w in self.said[max(0, i - 4) : i] if w not in ('"', "'", "=", ":", "is")]
@@ -158,7 +165,7 @@ class Window:
         spaced = " " in s
         return [
             1.0,
-            float(at), float(at and "." in s.split("@")[-1]), float(at and spaced), float(s.count("@") > 1),
+            float(at), float(at and "." in s.split("@")[-1]), float(at and spaced), float(marks > 1),
             float(digits_only), float(digits_only and 13 <= n <= 19 and luhn("".join(groups))), float(digits_only and 13 <= n <= 19),
             float(digits_only and 9 <= n <= 12), float(digits_only and n < 9 and not octets), float(n > 19),
             float(s[0] == "+"), float(s[0] == "("), float("(" in s and ")" in s), float(("(" in s) != (")" in s)),
@@ -189,25 +196,32 @@ class SpanField:
         n = len(w.tokens)
         if not w.cands:
             return []
-        score = w.matrix @ self.weights
-        top = np.full((n + 1, STATES), -np.inf)
-        top[0, 0] = 0.0
-        back: dict[tuple[int, int], tuple[int, int]] = {}
+        score = (w.matrix @ self.weights).tolist()
+        moves, far = self.moves.tolist(), float("-inf")
+        top = [[0.0] + [far] * len(KINDS)]
+        into: list[list[float]] = []  # best way into a segment of each type that begins at a token, and from where
+        came: list[list[int]] = []
+        back: list[list[tuple[int, int]]] = [[]]
         for e in range(1, n + 1):
-            into = top[e - 1] + self.moves[:, 0]
-            k = int(into.argmax())
-            top[e, 0], back[e, 0] = into[k], (e - 1, k)
+            here, best_in, best_from = top[e - 1], [], []
+            for t in range(STATES):
+                k = max(range(STATES), key=lambda k: here[k] + moves[k][t])  # noqa: B023
+                best_in.append(here[k] + moves[k][t])
+                best_from.append(k)
+            into.append(best_in)
+            came.append(best_from)
+            now, ways = [best_in[0]] + [far] * len(KINDS), [(e - 1, best_from[0])] + [(0, 0)] * len(KINDS)
             for c in w.by_end.get(e, ()):
                 s = w.cands[c][0]
-                into = top[s][:, None] + self.moves[:, 1:] + score[c]
-                rows = into.argmax(axis=0)
-                for t in range(len(KINDS)):
-                    v = into[rows[t], t]
-                    if v > top[e, t + 1]:
-                        top[e, t + 1], back[e, t + 1] = v, (s, int(rows[t]))
-        out, e, state = [], n, int(top[n].argmax())
+                for t, x in enumerate(score[c], 1):
+                    v = into[s][t] + x
+                    if v > now[t]:
+                        now[t], ways[t] = v, (s, came[s][t])
+            top.append(now)
+            back.append(ways)
+        out, e, state = [], n, top[n].index(max(top[n]))
         while e:
-            s, before = back[e, state]
+            s, before = back[e][state]
             if state:
                 out.append((s, e, state - 1))
             e, state = s, before
@@ -329,7 +343,7 @@ def trained_field(examples: int = EXAMPLES, epochs: int = 3, rate: float = 0.3,
     return field
 
 
-def field_spans(text: str, field: SpanField, reach: int = 6) -> list[tuple[str, int, int]]:
+def field_spans(text: str, field: SpanField) -> list[tuple[str, int, int]]:
     """What the field finds in a whole text: windows of tokens around digits, @ and what else makes candidates."""
     tokens = [m.span() for m in _TOKEN.finditer(text)]
     spelled = {int(k) for k in np.searchsorted([a for a, _ in tokens], [m.end() - 1 for m in _SPELLED_TEXT.finditer(text)], side="right") - 1}
