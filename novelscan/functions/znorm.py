@@ -11,7 +11,7 @@ from __future__ import annotations
 import numpy as np
 
 FLAT_POLICIES = ("skip", "convention", "raise")
-_DIRECT = 1 << 15  # products up to which a direct correlation beats transforms
+_DIRECT = 512  # window length up to which direct products beat transforms, whatever the stretch (measured)
 _BLOCK = 1 << 17
 
 
@@ -76,7 +76,7 @@ class Windows:
     def _dots(self, d: int, query: np.ndarray, lo: int, hi: int) -> np.ndarray:
         """Products of the query with windows lo..hi-1 of one dimension."""
         part, m = self.x[d, lo : hi + self.m - 1], self.m
-        if (hi - lo) * m <= _DIRECT or hi - lo < m:
+        if m <= _DIRECT or hi - lo < m:
             return np.correlate(part, query, "valid")
         out, size = np.empty(hi - lo), min(_BLOCK, pow2_at_least(len(part)))
         size = max(size, pow2_at_least(2 * m))
@@ -130,6 +130,63 @@ class Windows:
         return best, lo + int(close[next(i for i, s in enumerate(sharp) if s <= best + 1e-9)])
 
 
+    def vectors(self, at: np.ndarray) -> np.ndarray:
+        """Windows at the given places, centred and at unit length: dimensions x places x m."""
+        out = np.empty((self.dims, len(at), self.m))
+        for d in range(self.dims):
+            view = np.lib.stride_tricks.sliding_window_view(self.x[d], self.m)
+            out[d] = (view[at] - self.mean[d, at, None]) * self.scale[d, at, None]
+        return out
+
+    def batch_nearest(self, queries: np.ndarray, lo: int, hi: int, top: np.ndarray | None = None, floor: np.ndarray | None = None,
+                      block: int = 4096) -> tuple[np.ndarray, np.ndarray]:
+        """Nearest of windows lo..hi-1 to each of many queries, by matrix products; (inf, -1) where there is none.
+
+        queries are those of ``vectors``, of windows that are not flat. top and floor limit the windows
+        of a query: floor <= window < top. Distances carry the rounding of a difference of
+        correlations; ``sharpen_pairs`` gives them without it.
+        """
+        n = queries.shape[1]
+        best, near = np.full(n, np.inf), np.full(n, -1, dtype=np.int64)
+        for a in range(lo, hi, block):
+            b = min(hi, a + block)
+            total = None
+            for d in range(self.dims):
+                view = np.lib.stride_tricks.sliding_window_view(self.x[d], self.m)[a:b]
+                r = queries[d] @ np.ascontiguousarray(view).T
+                r *= self.scale[d, a:b]
+                if self.dims > 1:
+                    np.subtract(1.0, r, out=r)
+                    np.maximum(r, 0.0, out=r)
+                    np.sqrt(r, out=r)
+                    total = r if total is None else total + r
+                else:
+                    total = -r
+                if self.any_flat and self.policy == "convention":
+                    total[:, self.flat[d, a:b]] = np.sqrt(0.5) if self.dims > 1 else -0.5  # a flat window is at sqrt(m)
+            place = np.arange(a, b)
+            if not self._all_usable:
+                total[:, ~self.usable[a:b]] = np.inf
+            if top is not None and b > top.min():
+                total[place[None, :] >= top[:, None]] = np.inf
+            if floor is not None and a < floor.max():
+                total[place[None, :] < floor[:, None]] = np.inf
+            k = total.argmin(axis=1)
+            found = total[np.arange(n), k]
+            dist = np.sqrt(2.0 * self.m) * found if self.dims > 1 else np.sqrt(2.0 * self.m * np.maximum(1.0 + found, 0.0))
+            better = dist < best
+            best[better], near[better] = dist[better], k[better] + a
+        return best, near
+
+    def sharpen_pairs(self, queries: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Distances of queries to one window each, without cancellation."""
+        own = self.vectors(at)
+        dist = np.sqrt(self.m) * np.sqrt(((queries - own) ** 2).sum(axis=2))
+        if self.any_flat:
+            dist = np.where(self.flat[:, at], np.sqrt(float(self.m)), dist)
+        return dist.sum(axis=0)
+
+
 def znorm_distance(a: np.ndarray, b: np.ndarray) -> float:
     """Distance of two windows; NaN where either is flat or not finite."""
     a, b = np.asarray(a, float), np.asarray(b, float)

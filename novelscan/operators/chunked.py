@@ -1,188 +1,371 @@
 """Left-discord records of one very long series, in parallel.
 
-The sequential scan's only dependence is its best score so far. Here every chunk first bounds its
-own windows by their nearest neighbour in a short stretch of past; any neighbour distance is an
-upper bound of the true score. Then windows that could still be records are refined, largest bounds
-first, against earlier chunks in rings of doubling distance, and dropped as soon as an exact score
-at an earlier position exceeds their bound. What reaches the start of history is exact. The records
-are those of the exact left profile.
-
-Chunks are rows with one array each, written once; a ring reads only its chunk range. Bounds stay
-distributed; the driver holds the records so far and at most ``max_queries`` windows of a round.
+The sequential scan's only dependence is its best score so far. Any neighbour's distance bounds the
+true score from above, and any exact score at an earlier position is a sound threshold. So:
+
+1. The series becomes rows of chunks, one array each, written once in order (``chunk_series``).
+2. The first tested chunk gives exact scores: by the scan itself where its history is short, by
+   refining a few seeds where it is long (``seed_best``).
+3. Every chunk is scanned on its own, with the chunk before it as history and these scores as a
+   fixed threshold (``scan_chunks``). All but a few windows drop out here; the others are left with
+   an upper bound.
+4. Those are searched in earlier chunks, in rings of doubling distance, one pass over all of them a
+   ring, by matrix products (``refine_ring``). After a ring, what has reached the start of history is
+   exact, and windows under the best exact score before them drop out (``prefix_best``).
+
+The number of passes is the number of doublings from a chunk to the whole history, whatever the
+number of windows left. Windows left stay distributed; the driver holds the records found so far.
 """
 
 from __future__ import annotations
 
-from math import ceil
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.diagonals import lag_profile, sharpen
 from ..functions.znorm import Windows, likely_lags, pow2_at_least
 from ..storage import cut, fresh_path
+from .scan import EXACT, NONE, ScanOptions, scan_values
 
 RECORDS = "series_id string, pos long, score double, nn_pos long"
+LEFT = "pos long, bound double, nn_pos long, back long, vec array<double>"
+PROFILE = "pos long, approx_score double, status string, upper_bound double, nn_pos long, bsf_after double, rounds int, kernel_calls long, points_searched long"
+#: Points of a chunk.
+CHUNK = 1 << 18
+#: Histories up to so many points are scanned by one task to start with.
+HEAD_POINTS = 1 << 22
+#: Windows of one task in a ring.
+RING_QUERIES = 8192
 
 
-def chunk_series(df: DataFrame, chunk_len: int, m: int, history: int = 0) -> DataFrame:
-    """(chunk, first, values): points of each chunk, with m - 1 points after it and some history before it."""
-    c, p = F.floor((F.col("pos") - 1) / chunk_len), F.col("pos") - 1
-    ks = range(-ceil((m - 1) / chunk_len), -(-history // chunk_len) + 1)
-    reach = [F.when((p >= (c + k) * chunk_len - history) & (p < (c + k + 1) * chunk_len + m - 1), c + k) for k in ks]
-    placed = df.select("pos", "value", F.explode(F.array_compact(F.array_distinct(F.array(*reach)))).alias("chunk")).where("chunk >= 0")
+@dataclass
+class Plan:
+    """What a run needs and what it did."""
 
-    def gather(table: pa.Table) -> pa.Table:
-        pos = table.column("pos").to_numpy()
-        order = np.argsort(pos)
-        if len(pos) and pos[order][-1] - pos[order][0] + 1 != len(pos):
-            raise ValueError("positions of a series must be 1, 2, ... without gaps or repeats")
-        return pa.table({"chunk": [table.column("chunk")[0].as_py()], "first": [int(pos.min())], "values": pa.array([table.column("value").to_numpy(zero_copy_only=False)[order]], pa.list_(pa.float64()))})
+    m: int
+    split: int
+    chunk_len: int
+    sep: int
+    lag: int | None
+    guarantee: str
+    options: dict
+    n: int = 0
+    rings: int = 0
+    live: list[int] = field(default_factory=list)
+
+    @property
+    def last_chunk(self) -> int:
+        return (self.n - 1) // self.chunk_len
+
+
+def array(column: pa.Array, k: int) -> np.ndarray:
+    return column[k].values.to_numpy(zero_copy_only=False)
 
-    return placed.groupBy("chunk").applyInArrow(gather, "chunk long, first long, values array<double>")
 
+def chunk_series(df: DataFrame, chunk_len: int, m: int) -> DataFrame:
+    """(chunk, first, before, own): points of each chunk with m - 1 after them, and the chunk before it.
 
-def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, reach: int, sep: int, lags: int = 0) -> DataFrame:
-    """Per tested position the nearest neighbour at most ``reach`` points back, or at so many likely lags only."""
+    first is the position of own's first point. One shuffle of the points; the overlaps are then
+    made of whole arrays.
+    """
+    if chunk_len < m:
+        raise ValueError("a chunk holds a window at least")
+    points = df.select(F.floor((F.col("pos") - 1) / chunk_len).cast("long").alias("chunk"), F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
+
+    def gather(table: pa.Table) -> pa.Table:
+        pos = table.column("pos").to_numpy()
+        order = np.argsort(pos, kind="stable")
+        c = table.column("chunk")[0].as_py()
+        if not np.array_equal(pos[order], np.arange(len(pos)) + c * chunk_len + 1):
+            raise ValueError("positions of a series must be 1, 2, ... without gaps or repeats")
+        values = table.column("value").to_numpy(zero_copy_only=False).astype(float)[order]
+        return pa.table({"chunk": pa.array([c]), "n": pa.array([len(pos)]), "values": pa.array([values], pa.list_(pa.float64()))})
+
+    base = cut(points.groupBy("chunk").applyInArrow(gather, "chunk long, n long, values array<double>"), "chunks")
+    whole = base.agg(F.count(F.lit(1)).alias("c"), F.max("chunk").alias("last"), F.count_if(F.col("n") < chunk_len).alias("short")).first()
+    if whole.c and (whole.short > 1 or whole.last != whole.c - 1):
+        raise ValueError("positions of a series must be 1, 2, ... without gaps or repeats")
+    parts = base.select(F.explode(F.array(
+        F.struct("chunk", F.lit(0).alias("part"), "values"),
+        F.struct((F.col("chunk") - 1).alias("chunk"), F.lit(1).alias("part"), F.slice("values", 1, m - 1).alias("values")),
+        F.struct((F.col("chunk") + 1).alias("chunk"), F.lit(-1).alias("part"), F.col("values")))).alias("p")).select("p.*")
+    part = lambda k: F.coalesce(F.max(F.when(F.col("part") == k, F.col("values"))), F.array().cast("array<double>"))
+    joined = parts.groupBy("chunk").agg(part(-1).alias("before"), part(0).alias("o"), part(1).alias("after")).where(F.size("o") > 0)
+    return joined.select(
+        "chunk", (F.col("chunk") * chunk_len + 1).alias("first"), "before", F.concat("o", "after").alias("own"))
+
+
+def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, sep: int, lags: int = 24, reach: int | None = None, within: DataFrame | None = None) -> DataFrame:
+    """(pos, bound, nn_pos): per tested position of each chunk the nearest neighbour at so many likely lags, or at all lags up to reach."""
 
     def run(batches):
         for batch in batches:
-            for c, first, values in zip(*(batch.column(k).to_pylist() for k in range(3))):
-                w = Windows(np.array(values, dtype=float), m)
-                own = c * chunk_len + 1
-                lo, hi = max(own, split) - first, min(w.n, own + chunk_len - first)
+            for k in range(batch.num_rows):
+                before = array(batch.column(1), k)
+                w = Windows(np.concatenate([before, array(batch.column(2), k)]), m)
+                at0 = batch.column(0)[k].as_py() - len(before)
+                lo, hi = max(len(before), split - at0), min(w.n, len(before) + chunk_len)
                 if hi <= lo:
                     continue
-                tried = likely_lags(w.x[0], sep, min(reach, hi), lags) if lags else np.arange(sep, min(reach, hi) + 1)
+                tried = np.arange(sep, min(reach, hi) + 1) if reach else likely_lags(w.x[0], sep, hi, lags)
                 best, near = lag_profile(w, tried, first=lo, last=hi)
-                best, near = best[:hi], near[:hi]
-                best = sharpen(w, best, near)
                 at = np.arange(lo, hi)[w.usable[lo:hi]]
+                best = sharpen(w, best[:hi], near[:hi])
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(at + first), pa.array(best[at], mask=~np.isfinite(best[at])), pa.array(near[at] + first, mask=near[at] < 0)], names=["pos", "bound", "nn_pos"])
+                    [pa.array(at + at0), pa.array(best[at], mask=~np.isfinite(best[at])), pa.array(near[at] + at0, mask=near[at] < 0)], names=["pos", "bound", "nn_pos"])
 
-    return chunks.select("chunk", "first", "values").mapInArrow(run, "pos long, bound double, nn_pos long")
+    return chunks.select("first", "before", "own").mapInArrow(run, "pos long, bound double, nn_pos long")
 
 
-def _search(chunks: DataFrame, queries: dict[int, np.ndarray], reach: tuple[dict[int, int], dict[int, int]], m: int, chunk_len: int) -> dict[int, tuple[float, int]]:
-    """Nearest neighbour of each query among windows lo..hi of its range (positions, both ends)."""
-    los, his = reach
-    first, last = min(los.values()), max(his.values())
-    sent = [(q, v, los[q], his[q]) for q, v in queries.items() if his[q] >= los[q]]
-    if not sent:
-        return {}
-    todo = chunks.where((F.col("chunk") >= (first - 1) // chunk_len) & (F.col("chunk") <= (last - 1) // chunk_len))
+def scan_chunks(chunks: DataFrame, plan: Plan, known: list[tuple[int, float, int]], *, profile: bool = False) -> DataFrame:
+    """Windows that their chunk and the one before it cannot rule out (LEFT), or with profile the rows of all positions."""
+    m, split, size, sep = plan.m, plan.split, plan.chunk_len, plan.sep
+    steps = [(p, d) for p, d, _ in known]
 
     def run(batches):
         for batch in batches:
-            for c, at, values in zip(*(batch.column(k).to_pylist() for k in range(3))):
-                w, own = None, c * chunk_len + 1
-                rows = []
-                for q, v, lo, hi in sent:
-                    a, b = max(lo, own), min(hi, own + chunk_len - 1)
-                    if b < a:
-                        continue
-                    w = w or Windows(np.array(values, dtype=float), m)
-                    d, j = w.nearest([(v, False)], a - at, min(b - at + 1, w.n))
-                    if j >= 0:
-                        rows.append((q, d, j + at))
-                if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows]) for k in range(3)], names=["pos", "d", "nn"])
-
-    got = todo.select("chunk", "first", "values").mapInArrow(run, "pos long, d double, nn long").groupBy("pos").agg(F.min(F.struct("d", "nn")).alias("b")).collect()
-    return {r.pos: (r.b.d, r.b.nn) for r in got}
-
-
-def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = 1 << 16, separation: int | None = None, piece_factor: int = 4,
-                    lag: int | None = None, max_queries: int = 512, lags: int = 0, series_id: str = "all") -> DataFrame:
-    """Running records (series_id, pos, score, nn_pos) of one series with positions 1..n.
-
-    With ``lags`` the first bounds come from that many likely lags per chunk instead of all near
-    ones: far cheaper, and as sound, since any neighbour's distance is a bound.
-    """
-    spark, sep = df.sparkSession, m if separation is None else separation
-    reach = min(pow2_at_least(m) * piece_factor, lag or 1 << 62)
-    points = df.select(F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
-    path = fresh_path(spark, "chunks")
-    chunk_series(points, chunk_len, m, history=max(reach, 0)).write.parquet(path)
-    chunks = spark.read.parquet(path)
-    live = cut(local_upper_bounds(chunks, m, split, chunk_len, reach, sep, lags).withColumn("bound", F.coalesce("bound", F.lit(float("inf")))), "bounds")
-    records: list[tuple[int, float, int]] = []
-    while True:
-        best = _best_before(records)
-        live = live.where(F.col("bound") >= best) if records else live
-        top = live.orderBy(F.col("bound").desc(), "pos").limit(max_queries).collect()
-        early = live.orderBy("pos").limit(8).collect() if not records else []
-        batch = {r.pos: (r.bound, r.nn_pos) for r in [*top, *early]}
-        if not batch:
-            break
-        exact = _refine(chunks, batch, records, m, sep, chunk_len, 0 if lags else reach, lag)
-        records = _records([*records, *[(p, d, j) for p, (d, j) in exact.items()]])
-        done = spark.createDataFrame([(p,) for p in batch], "pos long")
-        live = cut(live.join(F.broadcast(done), "pos", "left_anti").where(F.col("bound") >= _best_before(records)), "bounds")
-    return spark.createDataFrame([(series_id, p, d, j) for p, d, j in records], RECORDS)
+            for k in range(batch.num_rows):
+                first, before = batch.column(0)[k].as_py(), array(batch.column(1), k)
+                values = np.concatenate([before, array(batch.column(2), k)])
+                at0 = first - len(before)
+                start, whole = max(first, split), at0 == 1 or (plan.lag is not None and plan.lag <= len(before))
+                best = max((d for p, d in steps if p < start), default=0.0)
+                inner = tuple((p - at0, d) for p, d in steps if p >= start)
+                options = ScanOptions(m=m, split=start - at0 + 1, separation=sep, lag=plan.lag, grows=False, known=((-1, best), *inner), **plan.options)
+                got, scan = scan_values(values, options)
+                pos, own = got["pos"] + at0, got["pos"] + at0 < first + size
+                if profile:
+                    none = got["status"] == NONE
+                    calls = np.zeros(len(pos), np.int64)
+                    points = calls.copy()
+                    if len(pos):
+                        calls[0], points[0] = scan.kernel_calls, scan.points
+                    columns = [
+                        pos, pa.array(got["score"], mask=none | np.isnan(got["score"])), pa.array(got["status"], pa.string()),
+                        pa.array(got["bound"], mask=none | ~np.isfinite(got["bound"])), pa.array(got["near"] + at0, mask=got["near"] < 0), got["bsf"], got["rounds"], calls, points]
+                    table = pa.table({name: pa.array(c) if isinstance(c, np.ndarray) else c for name, c in zip(
+                        ("pos", "approx_score", "status", "upper_bound", "nn_pos", "bsf_after", "rounds", "kernel_calls", "points_searched"), columns)})
+                    yield from table.filter(pa.array(own)).to_batches()
+                    continue
+                usable = scan.windows.usable[got["pos"]]
+                left = np.flatnonzero(own & ((got["status"] == EXACT) | ((got["status"] == NONE) & usable & (not whole))))
+                bound = np.where(got["status"][left] == EXACT, got["score"][left], np.inf)
+                vec = scan.windows.vectors(got["pos"][left])[0]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(pos[left]), pa.array(bound), pa.array(got["near"][left] + at0, mask=got["near"][left] < 0), pa.array(np.full(len(left), at0, np.int64)), _vectors(vec)],
+                    names=["pos", "bound", "nn_pos", "back", "vec"])
+
+    # A few chunks a task, however the files were cut.
+    rows = chunks.select("first", "before", "own").repartition(max(1, min(plan.last_chunk + 1, 4 * chunks.sparkSession.sparkContext.defaultParallelism)))
+    return rows.mapInArrow(run, PROFILE if profile else LEFT)
+
+
+def _vectors(rows: np.ndarray) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(np.arange(len(rows) + 1, dtype=np.int32) * rows.shape[1], pa.int32()), pa.array(rows.ravel()))
+
+
+def refine_ring(chunks: DataFrame, live: DataFrame, plan: Plan, reach: int) -> DataFrame:
+    """live with every window searched reach points further back: one join of windows with chunks, one minimum a window."""
+    m, size, lag = plan.m, plan.chunk_len, plan.lag
+    floor = F.greatest(F.col("pos") - lag, F.lit(1)) if lag else F.lit(1).cast("long")
+    lo = F.greatest(F.col("back") - reach, floor)
+    hi = F.least(F.col("back") - 1, F.col("pos") - plan.sep)
+    aimed = live.withColumn("lo", lo).withColumn("hi", hi)
+    chunk_of = lambda c: F.floor((F.col(c) - 1) / size).cast("long")
+    spread = aimed.where("hi >= lo").withColumn("target", F.explode(F.sequence(chunk_of("lo"), chunk_of("hi"))))
+    most = spread.groupBy("target").count().agg(F.max("count")).first()[0] or 0
+    if not most:
+        return aimed.select("pos", "bound", "nn_pos", F.col("lo").alias("back"), "vec")
+    salts = -(-most // RING_QUERIES)
+    salt = F.pmod(F.xxhash64("pos"), F.lit(salts)).cast("int")
+    asked = spread.select("target", salt.alias("salt"), "pos", "lo", "hi", "vec")
+    wanted = chunks.select(F.col("chunk").alias("target"), "first", "own").join(F.broadcast(asked.select("target").distinct()), "target", "left_semi")
+    wanted = wanted.select("target", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "first", "own")
+
+    def search(queries: pa.Table, found: pa.Table) -> pa.Table:
+        if not queries.num_rows or not found.num_rows:
+            return pa.table({"pos": pa.array([], pa.int64()), "d": pa.array([], pa.float64()), "nn": pa.array([], pa.int64())})
+        first, own = found.column("first")[0].as_py(), found.column("own").combine_chunks()
+        w = Windows(array(own, 0), m)
+        q = queries.combine_chunks()
+        pos, lows, highs = (q.column(c).to_numpy() for c in ("pos", "lo", "hi"))
+        vec = q.column("vec").combine_chunks()
+        vec = np.stack([array(vec, k) for k in range(len(pos))])[None]
+        last = min(w.n, size)
+        d, j = w.batch_nearest(vec, 0, last, np.minimum(highs - first + 1, last), np.maximum(lows - first, 0))
+        met = np.flatnonzero(j >= 0)
+        exact = w.sharpen_pairs(vec[:, met], j[met]) if len(met) else d[met]
+        return pa.table({"pos": pos[met], "d": exact, "nn": j[met] + first})
+
+    pairs = asked.groupBy("target", "salt").cogroup(wanted.groupBy("target", "salt")).applyInArrow(search, "pos long, d double, nn long")
+    nearest = pairs.groupBy(F.col("pos").alias("p")).agg(F.min(F.struct("d", "nn")).alias("b"))
+    closer = F.coalesce(F.col("b.d") < F.col("bound"), F.lit(False))
+    return aimed.join(nearest, F.col("pos") == F.col("p"), "left").select(
+        "pos", F.when(closer, F.col("b.d")).otherwise(F.col("bound")).alias("bound"), F.when(closer, F.col("b.nn")).otherwise(F.col("nn_pos")).alias("nn_pos"),
+        F.col("lo").alias("back"), "vec")
+
+
+def prefix_best(exact: DataFrame, known: list[tuple[int, float, int]], chunk_len: int) -> list[tuple[int, float, int]]:
+    """Running records among known and newly exact windows: a maximum a chunk, and inside chunks only what exceeds all chunks before."""
+    chunk = F.floor((F.col("pos") - 1) / chunk_len)
+    tops = exact.groupBy(chunk.alias("c")).agg(F.max("bound").alias("b")).collect()  # one row a chunk that has any
+    best, floors = 0.0, {}
+    for r in sorted(tops, key=lambda r: r.c):
+        floors[r.c], best = best, max(best, r.b)
+    rising = [c for c, low in floors.items() if next(r.b for r in tops if r.c == c) > low]
+    if not rising:
+        return known
+    low = exact.sparkSession.createDataFrame([(c, floors[c]) for c in rising], "c long, low double")
+    found = exact.withColumn("c", chunk).join(F.broadcast(low), "c").where("bound > low").select("pos", "bound", "nn_pos").collect() if len(rising) else []
+    return _records([*known, *[(r.pos, r.bound, r.nn_pos) for r in found]])
 
 
 def _records(found: list[tuple[int, float, int]]) -> list[tuple[int, float, int]]:
     out: list[tuple[int, float, int]] = []
     for p, d, j in sorted(found):
-        if not out or d > out[-1][1]:
+        if not out or (p > out[-1][0] and d > out[-1][1]):
             out.append((p, d, j))
     return out
 
 
-def _best_before(records: list[tuple[int, float, int]]):
-    """Best exact score at an earlier position, as an expression over pos."""
-    if not records:
-        return F.lit(0.0)
-    known = F.array(*[F.struct(F.lit(p).cast("long").alias("p"), F.lit(d).alias("d")) for p, d, _ in records])
-    return F.coalesce(F.array_max(F.transform(F.filter(known, lambda r: r["p"] < F.col("pos")), lambda r: r["d"])), F.lit(0.0))
-
-
-def _refine(chunks, batch, records, m, sep, chunk_len, reach, lag) -> dict[int, tuple[float, int]]:
-    """Exact scores of those windows of the batch that could be records; rings of doubling reach."""
-    vectors = _vectors(chunks, sorted(batch), m, chunk_len)
-    best = {p: (d, j if j is not None else -1) for p, (d, j) in batch.items() if p in vectors}
-    floor = {p: max(1, p - lag) if lag else 1 for p in best}
-    back = {p: max(floor[p], p - reach if reach else p - sep + 1) for p in best}
-    step, live, exact = max(reach, chunk_len), set(best), {}
-    while live:
-        for p in [p for p in live if back[p] <= floor[p]]:
-            live.discard(p)
-            if best[p][1] >= 0:
-                exact[p] = best[p]
-        known = _records([*records, *[(p, d, j) for p, (d, j) in exact.items()]])
-        for p in list(live):
-            above = max((d for q, d, _ in known if q < p), default=0.0)
-            if best[p][0] < above:
-                live.discard(p)
-        if not live:
-            break
-        lo = {p: max(floor[p], back[p] - step) for p in live}
-        got = _search(chunks, {p: vectors[p] for p in live}, (lo, {p: min(back[p] - 1, p - sep) for p in live}), m, chunk_len)
-        for p in live:
-            if p in got and got[p][0] < best[p][0]:
-                best[p] = got[p]
-            back[p] = lo[p]
-        step *= 2
-    return exact
-
-
-def _vectors(chunks: DataFrame, at: list[int], m: int, chunk_len: int) -> dict[int, np.ndarray]:
-    """Normalised windows at the given positions."""
-    want = sorted({(p - 1) // chunk_len for p in at})
-    sent = at
+def still_possible(live: DataFrame, known: list[tuple[int, float, int]], guarantee: str) -> DataFrame:
+    """Windows whose bound is not under the best exact score before them (prefix), or anywhere (global)."""
+    if not known:
+        return live
+    if guarantee == "global":
+        return live.where(F.col("bound") >= max(d for _, d, _ in known))
+    at, best = np.array([p for p, _, _ in known]), np.array([0.0] + [d for _, d, _ in known])
+
+    def run(batches):
+        for batch in batches:
+            pos, bound = batch.column(0).to_numpy(), batch.column(1).to_numpy(zero_copy_only=False)
+            yield batch.filter(pa.array(bound >= best[np.searchsorted(at, pos)]))
+
+    return live.mapInArrow(run, LEFT)
+
+
+def seed_best(chunks: DataFrame, plan: Plan) -> tuple[list[tuple[int, float, int]], int]:
+    """Exact scores to start with, and the first chunk still to be scanned."""
+    c0 = (plan.split - 1) // plan.chunk_len
+    if (c0 + 1) * plan.chunk_len <= HEAD_POINTS or c0 == 0:
+        options = ScanOptions(m=plan.m, split=plan.split, separation=plan.sep, lag=plan.lag, **plan.options)
+
+        def head(batches):
+            rows = sorted(((batch.column(0)[k].as_py(), array(batch.column(1), k).copy()) for batch in batches for k in range(batch.num_rows)), key=lambda r: r[0])
+            if rows:
+                values = np.concatenate([r[: plan.chunk_len] for _, r in rows[:-1]] + [rows[-1][1]])
+                got, _ = scan_values(values, options)
+                at = np.flatnonzero((got["status"] == EXACT) & (got["pos"] < (c0 + 1) * plan.chunk_len))
+                yield pa.RecordBatch.from_arrays([pa.array(got["pos"][at] + 1), pa.array(got["score"][at]), pa.array(got["near"][at] + 1)], names=["pos", "bound", "nn_pos"])
+
+        exact = chunks.where(F.col("chunk") <= c0).select("chunk", "own").coalesce(1).mapInArrow(head, "pos long, bound double, nn_pos long")
+        return _records([(r.pos, r.bound, r.nn_pos) for r in exact.collect() if r.bound is not None]), c0 + 1
+    first = chunks.where(F.col("chunk") == c0)
+    bounds = cut(local_upper_bounds(first, plan.m, plan.split, plan.chunk_len, plan.sep), "bounds")
+    picked = bounds.orderBy("pos").limit(16).unionAll(bounds.orderBy(F.col("bound").desc_nulls_first(), "pos").limit(64)).distinct()
+    at = {r.pos for r in picked.collect()}
+    seeds = scan_seeds(first, plan, sorted(at))
+    return refine_until_done(chunks, seeds, plan, [], everything=True), c0
+
+
+def scan_seeds(chunks: DataFrame, plan: Plan, at: list[int]) -> DataFrame:
+    """The windows at some positions, not searched anywhere yet."""
 
     def run(batches):
         for batch in batches:
-            for c, first, values in zip(*(batch.column(k).to_pylist() for k in range(3))):
-                own = [p for p in sent if (p - 1) // chunk_len == c]
-                if own:
-                    w = Windows(np.array(values, dtype=float), m)
-                    own = [p for p in own if p - first < w.n and w.usable[p - first]]
-                    yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), pa.array([w.query(p - first)[0][0] for p in own], pa.list_(pa.float64()))], names=["pos", "v"])
-
-    rows = chunks.where(F.col("chunk").isin(want)).select("chunk", "first", "values").mapInArrow(run, "pos long, v array<double>").collect()
-    return {r.pos: np.array(r.v) for r in rows}
+            for k in range(batch.num_rows):
+                first = batch.column(0)[k].as_py()
+                w = Windows(array(batch.column(1), k), plan.m)
+                own = np.array([p for p in at if 0 <= p - first < min(w.n, plan.chunk_len) and w.usable[p - first]], dtype=np.int64)
+                n = len(own)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(own), pa.array(np.full(n, np.inf)), pa.array([None] * n, pa.int64()), pa.array(own - plan.sep + 1), _vectors(w.vectors(own - first)[0])],
+                    names=["pos", "bound", "nn_pos", "back", "vec"])
+
+    return chunks.select("first", "own").mapInArrow(run, LEFT)
+
+
+def refine_until_done(chunks: DataFrame, live: DataFrame, plan: Plan, known: list[tuple[int, float, int]], *, everything: bool = False) -> list[tuple[int, float, int]]:
+    """Rings until every window left is exact; with everything none is dropped before."""
+    floor = F.greatest(F.col("pos") - plan.lag, F.lit(1)) if plan.lag else F.lit(1)
+    live, reach = cut(live, "live"), plan.chunk_len
+    while True:
+        done = live.where((F.col("back") <= floor) & F.col("nn_pos").isNotNull())
+        known = prefix_best(done, known, plan.chunk_len)
+        rest = live.where(F.col("back") > floor)
+        rest = rest if everything else still_possible(rest, known, plan.guarantee)
+        rest = cut(rest, "left")
+        n = rest.count()
+        if not n:
+            return known
+        plan.rings += 1
+        plan.live.append(n)
+        live = cut(refine_ring(chunks, rest, plan, reach), "ring")
+        reach *= 2
+
+
+def _prepared(df: DataFrame, plan: Plan) -> DataFrame:
+    spark: SparkSession = df.sparkSession
+    path = fresh_path(spark, "series")
+    chunk_series(df.select("pos", "value"), plan.chunk_len, plan.m).repartitionByRange("chunk").sortWithinPartitions("chunk").write.parquet(path)
+    chunks = spark.read.parquet(path)
+    last = chunks.agg(F.max("chunk").alias("c"), F.max_by(F.size("own"), "chunk").alias("k")).first()
+    plan.n = 0 if last.c is None else last.c * plan.chunk_len + last.k
+    return chunks
+
+
+def _plan(m: int, split: int | None, chunk_len: int, separation: int | None, lag: int | None, guarantee: str, lags: int, options: dict) -> Plan:
+    if guarantee not in ("prefix", "global"):
+        raise ValueError("guarantee is prefix or global")
+    return Plan(m, split or 1, chunk_len, m if separation is None else separation, lag, guarantee, {"block_lags": lags, **options})
+
+
+def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = CHUNK, separation: int | None = None, lag: int | None = None,
+                    lags: int = 24, guarantee: str = "prefix", series_id: str = "all", told: dict | None = None, **options) -> DataFrame:
+    """Running records (series_id, pos, score, nn_pos) of one series with positions 1..n.
+
+    guarantee "prefix": the discord of every prefix; "global": only the discord of the whole series,
+    for which exact scores anywhere rule windows out. told receives the number of rings and of the
+    windows left in each.
+    """
+    plan = _plan(m, split, chunk_len, separation, lag, guarantee, lags, options)
+    chunks = _prepared(df, plan)
+    known, start = seed_best(chunks, plan) if plan.n >= m else ([], 0)
+    seeds = plan.rings
+    if plan.n >= m:
+        known = refine_until_done(chunks, scan_chunks(chunks.where(F.col("chunk") >= start), plan, known), plan, known)
+    if told is not None:
+        told.update(n=plan.n, chunks=plan.last_chunk + 1, rings=plan.rings, seed_rings=seeds, left=plan.live)
+    if guarantee == "global" and known:
+        known = [max(known, key=lambda r: (r[1], -r[0]))]
+    return df.sparkSession.createDataFrame([(series_id, p, d, j) for p, d, j in known], RECORDS)
+
+
+def chunked_profile(df: DataFrame, m: int, split: int | None = None, *, chunk_len: int = CHUNK, separation: int | None = None, lag: int | None = None,
+                    lags: int = 24, series_id: str = "all", **options) -> DataFrame:
+    """A row for every tested position, as the sequential scan gives them.
+
+    Records are exact. Other positions carry a bound: what the chunk's own scan, with the records as
+    thresholds, has found; status ``exact`` is left to records, as other windows may have been
+    searched in a part of their history only.
+    """
+    plan = _plan(m, split, chunk_len, separation, lag, "prefix", lags, options)
+    chunks = _prepared(df, plan)
+    if plan.n < m:
+        return df.sparkSession.createDataFrame([], "series_id string, " + PROFILE)
+    known, start = seed_best(chunks, plan)
+    known = refine_until_done(chunks, scan_chunks(chunks.where(F.col("chunk") >= start), plan, known), plan, known)
+    rows = scan_chunks(chunks.where(F.col("chunk") >= (plan.split - 1) // chunk_len), plan, known, profile=True)
+    spark = df.sparkSession
+    found = spark.createDataFrame([(p, d, j) for p, d, j in known], "_p long, _d double, _j long")
+    is_record = F.col("_p").isNotNull()
+    named = rows.join(F.broadcast(found), F.col("pos") == F.col("_p"), "left")
+    return named.select(
+        F.lit(series_id).alias("series_id"), "pos", F.when(is_record, F.col("_d")).otherwise(F.col("approx_score")).alias("approx_score"),
+        F.when(is_record, F.lit(EXACT)).when(F.col("status") == EXACT, F.lit("abandoned")).otherwise(F.col("status")).alias("status"),
+        F.when(is_record, F.col("_d")).otherwise(F.col("upper_bound")).alias("upper_bound"), F.when(is_record, F.col("_j")).otherwise(F.col("nn_pos")).alias("nn_pos"),
+        F.when(is_record, F.greatest("bsf_after", "_d")).otherwise(F.col("bsf_after")).alias("bsf_after"), "rounds", "kernel_calls", "points_searched")

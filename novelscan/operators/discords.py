@@ -1,7 +1,7 @@
 """Left discords of long-form series: DataFrame(series_id, pos, value...) in, profiles out.
 
 Positions are dense from 1 within a series. Each series is one state machine, so many series run in
-parallel by key; one very long series goes through ``operators.chunked`` instead.
+parallel by key; a very long one is spread over the cluster by ``operators.chunked``.
 """
 
 from __future__ import annotations
@@ -13,14 +13,17 @@ from pyspark.sql import functions as F
 
 from ..functions.diagonals import profile as diagonal_profile
 from ..functions.znorm import Windows
+from . import chunked
 from .scan import ScanOptions, scan_values
 
 PROFILE = (
     "series_id string, pos long, approx_score double, status string, upper_bound double, nn_pos long, bsf_after double, rounds int, "
     "kernel_calls long, points_searched long")
 EXACT_PROFILE = "series_id string, pos long, score double, nn_pos long"
-#: Largest series that the grouped plan takes in one task; longer ones are for the chunked plan.
+#: Largest series that the grouped plan takes in one task.
 MAX_GROUP_POINTS = 1 << 24
+#: Series longer than this are scanned by chunks where the options allow it.
+LONG_POINTS = 1 << 22
 
 
 def dense_values(table: pa.Table, columns: list[str]) -> np.ndarray:
@@ -43,9 +46,14 @@ def _nulls(a: np.ndarray, bad: np.ndarray) -> pa.Array:
 
 
 def left_discords(df: DataFrame, m: int, split: int | DataFrame | None = None, *, value_cols: list[str] | None = None,
-                  reference: DataFrame | None = None, concat: bool = False, **options) -> DataFrame:
+                  reference: DataFrame | None = None, concat: bool = False, long_points: int | None = LONG_POINTS, **options) -> DataFrame:
     """The scan over every series; one row per tested position.
 
+    Lengths are counted first. Series of more than long_points points, of one dimension and without
+    a reference, go through the chunked plan one after the other, each spread over the cluster; all
+    others run by key, one task a series. The records are the same; what stands between them is
+    bounds in both. long_points=None leaves out the count and takes every series by key.
+
     split is a position, one row per series (series_id, split_pos), or None for the whole series.
     reference (pattern_id, pos, value) makes the neighbours come from a batch of legal patterns;
     windows stay inside a pattern unless concat is set. It is sent to every task, and its size is
@@ -58,7 +66,20 @@ def left_discords(df: DataFrame, m: int, split: int | DataFrame | None = None, *
     else:
         df = df.withColumn("split_pos", F.lit(split).cast("long"))
     ref = None if reference is None else reference_values(reference, concat)
-    ScanOptions(m=m, **options)  # checks the options before any task starts
+    checked = ScanOptions(m=m, **options)  # before any task starts
+    plain = reference is None and len(columns) == 1 and checked.k == 1 and checked.side == "left" and checked.flat_policy == "skip" and checked.ablation == "full"
+    if plain and long_points is not None:
+        sizes = df.groupBy("series_id").agg(F.count(F.lit(1)).alias("n"), F.max("split_pos").alias("s")).where(F.col("n") > long_points).collect()
+        if sizes:
+            inner = {k: v for k, v in options.items() if k not in ("separation", "lag", "block_lags")}
+            rest = df.where(~F.col("series_id").isin([r.series_id for r in sizes]))
+            out = left_discords(rest, m, split, value_cols=columns, long_points=None, **options)
+            for r in sizes:
+                one = df.where(F.col("series_id") == r.series_id).select("pos", F.col(columns[0]).alias("value"))
+                out = out.unionByName(chunked.chunked_profile(
+                    one, m, r.s, chunk_len=max(m, min(chunked.CHUNK, r.n // 4)), separation=options.get("separation"), lag=options.get("lag"),
+                    lags=options.get("block_lags") or 24, series_id=r.series_id, **inner))
+            return out
 
     def run(table: pa.Table) -> pa.Table:
         name, at = table.column("series_id")[0].as_py(), table.column("split_pos")[0].as_py()

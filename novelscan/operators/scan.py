@@ -45,6 +45,8 @@ class ScanOptions:
     block_lags: int = 0  # so many likely lags are tried for whole blocks of positions first
     block: int = 8192
     prune: str = "triangle"  # with a reference: "triangle", "as_published" or "none"
+    known: tuple[tuple[int, float], ...] = ()  # exact scores found elsewhere: (position from 0, score), in order
+    grows: bool = True  # whether scores found here raise the best score; not where the history is only a part
 
     def __post_init__(self):
         if self.m < 3:
@@ -97,6 +99,7 @@ class LeftDiscordScan:
         self.next = max(0, (options.split or 1) - 1)
         self.bsf = Threshold(options.k, options.m, options.overlap)
         self.record, self.last = 0.0, np.nan
+        self._known = list(options.known)
         self.kernel_calls = self.points = 0
         self._bits = np.zeros(0, bool)
         self._bound = np.zeros(0)
@@ -126,6 +129,8 @@ class LeftDiscordScan:
         i, settled, tried = lo, None, lo
         while i < stop:
             k = i - lo
+            while self._known and self._known[0][0] < i:
+                self.bsf.value = max(self.bsf.value, self._known.pop(0)[1])
             if self.o.block_lags and i >= tried:
                 size_now = min(self.o.block, max(64, 2 * (i - lo))) if self.bsf.value > 0 else 16
                 tried = min(stop, i + size_now)
@@ -155,7 +160,7 @@ class LeftDiscordScan:
                 q = self.windows.query(i)
                 score, near, status, rounds = self._backward(i, q) if self.reference is None else self._against_reference(q)
                 if near >= 0:
-                    if status == EXACT and score > self.bsf.value:
+                    if status == EXACT and score > self.bsf.value and self.o.grows:
                         self.bsf.add(score, i)
                         self.record = max(self.record, score)
                     out["score"][k], out["status"][k], out["bound"][k], out["near"][k], out["rounds"][k] = score, status, score, near, rounds
@@ -185,8 +190,31 @@ class LeftDiscordScan:
             self.points += hi - lo
             if (best < limit).mean() > 0.995:
                 break
+        self._try_pieces(lo, hi, best, near, limit)
         return best, near, best < limit - 1e-6, lo
 
+    def _try_pieces(self, lo: int, hi: int, best: np.ndarray, near: np.ndarray, limit: float, few: int = 4, most: int = 1 << 15) -> None:
+        """Searches pieces of doubling reach for many positions at once, as long as many are left."""
+        o, w = self.o, self.windows
+        if w.any_flat and o.flat_policy == "convention":
+            return
+        step = max(512, o.piece)
+        for a in range(lo, hi, step):
+            b = min(hi, a + step)
+            left = np.flatnonzero((best[a - lo : b - lo] >= limit - 1e-6) & w.usable[a:b] & ~self._bits[a:b]) + a
+            reach, top = o.piece, b - o.sep
+            while len(left) >= few and top > 0 and reach <= most:
+                bottom = max(0, a - reach)
+                if top > bottom:
+                    floor = None if o.lag is None else left - o.lag
+                    got, at = w.batch_nearest(w.vectors(left), bottom, top, left - o.sep + 1, floor)
+                    self.kernel_calls += len(left)
+                    self.points += len(left) * (top - bottom)
+                    better = got < best[left - lo]
+                    best[left[better] - lo], near[left[better] - lo] = got[better], at[better]
+                    left = left[got >= limit - 1e-6]
+                top, reach = bottom, reach * 2
+
     # -- the two directions --------------------------------------------------------------------
 
     def _nearest(self, w: Windows, q, lo: int, hi: int) -> tuple[float, int]:
