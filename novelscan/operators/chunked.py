@@ -53,6 +53,7 @@ class Plan:
     lag: int | None
     guarantee: str
     options: dict
+    max_queries: int = RING_QUERIES
     n: int = 0
     rings: int = 0
     live: list[int] = field(default_factory=list)
@@ -180,7 +181,7 @@ def refine_ring(chunks: DataFrame, live: DataFrame, plan: Plan, reach: int) -> D
     most = spread.groupBy("target").count().agg(F.max("count")).first()[0] or 0
     if not most:
         return aimed.select("pos", "bound", "nn_pos", F.col("lo").alias("back"), "vec")
-    salts = -(-most // RING_QUERIES)
+    salts = -(-most // plan.max_queries)
     salt = F.pmod(F.xxhash64("pos"), F.lit(salts)).cast("int")
     asked = spread.select("target", salt.alias("salt"), "pos", "lo", "hi", "vec")
     wanted = chunks.select(F.col("chunk").alias("target"), "first", "own").join(F.broadcast(asked.select("target").distinct()), "target", "left_semi")
@@ -325,14 +326,15 @@ def _plan(m: int, split: int | None, chunk_len: int, separation: int | None, lag
 
 
 def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = CHUNK, separation: int | None = None, lag: int | None = None,
-                    lags: int = 24, guarantee: str = "prefix", series_id: str = "all", told: dict | None = None, **options) -> DataFrame:
+                    lags: int = 24, guarantee: str = "prefix", max_queries: int = RING_QUERIES, series_id: str = "all", told: dict | None = None, **options) -> DataFrame:
     """Running records (series_id, pos, score, nn_pos) of one series with positions 1..n.
 
     guarantee "prefix": the discord of every prefix; "global": only the discord of the whole series,
-    for which exact scores anywhere rule windows out. told receives the number of rings and of the
+    for which exact scores anywhere rule windows out. max_queries windows go to one task of a ring. told receives the number of rings and of the
     windows left in each.
     """
     plan = _plan(m, split, chunk_len, separation, lag, guarantee, lags, options)
+    plan.max_queries = max_queries
     chunks = _prepared(df, plan)
     known, start = seed_best(chunks, plan) if plan.n >= m else ([], 0)
     seeds = plan.rings

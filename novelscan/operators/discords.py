@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions.diagonals import profile as diagonal_profile
 from ..functions.znorm import Windows
+from ..storage import cut
 from . import chunked
 from .scan import ScanOptions, scan_values
 
@@ -200,16 +201,17 @@ def top_discord(profile: DataFrame, column: str = "approx_score") -> DataFrame:
 def top_discords(profile: DataFrame, k: int, m: int, *, overlap: str = "exclude", column: str = "approx_score") -> DataFrame:
     """k largest scores per series, as they are or greedily without overlaps.
 
-    Without overlaps each pick is one aggregate and one anti-join, so nothing of a series is
-    gathered; k rounds.
+    Without overlaps the profile is written once; each pick is one aggregate and one anti-join on
+    what is written, so the scan runs once and nothing of a series is gathered; k rounds.
     """
     exact = (profile.where("status = 'exact'") if "status" in profile.columns else profile).where(F.col(column).isNotNull()).select("series_id", "pos", F.col(column).alias("score"), "nn_pos")
     if overlap == "raw":
         w = Window.partitionBy("series_id").orderBy(F.round("score", 9).desc(), "pos")
         return exact.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("series_id", "rank", "pos", "score", "nn_pos")
-    picks, rest = None, exact
+    rest = cut(exact, "scores")
+    picks = None
     for r in range(1, k + 1):
-        best = top_discord(rest, "score").withColumn("rank", F.lit(r))
+        best = cut(top_discord(rest, "score").withColumn("rank", F.lit(r)), "pick")
         picks = best if picks is None else picks.unionByName(best)
         taken = best.select(F.col("series_id").alias("_s"), F.col("pos").alias("_p"))
         rest = rest.join(F.broadcast(taken), (F.col("series_id") == F.col("_s")) & (F.abs(F.col("pos") - F.col("_p")) < m), "left_anti")

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.znorm import Windows, estimate_window
+from ..storage import cut
 from .discords import dense_values, one_series
 
 RUN_LOG = (
@@ -39,14 +40,23 @@ def location_accuracy(predicted: DataFrame, labels: DataFrame, **options) -> Dat
 def learn_threshold(scores: DataFrame) -> DataFrame:
     """(threshold, accuracy): of midpoints between neighbouring scores the one that classifies best, the least of equals.
 
-    scores has score and positive. Counts run over distinct scores, aggregated first.
+    scores has score and positive. Counts run over distinct scores, aggregated first, in ranges of
+    scores: sums of whole ranges come from one row a range, and windows stay inside a range.
     """
     by = scores.groupBy("score").agg(F.sum(F.col("positive").cast("long")).alias("p"), F.sum((~F.col("positive")).cast("long")).alias("n"))
-    up = Window.orderBy("score")
-    run = by.select(
-        ((F.col("score") + F.lead("score").over(up)) / 2).alias("threshold"), F.sum("n").over(up).alias("below_n"), F.sum("p").over(up.rowsBetween(1, Window.unboundedFollowing)).alias("above_p"))
-    total = scores.count()
-    return run.where("threshold IS NOT NULL").select("threshold", ((F.col("below_n") + F.coalesce("above_p", F.lit(0))) / total).alias("accuracy")).groupBy().agg(
+    ranged = cut(by.repartitionByRange("score").withColumn("part", F.spark_partition_id()), "scores")
+    parts = ranged.groupBy("part").agg(F.sum("p").alias("p"), F.sum("n").alias("n"), F.min("score").alias("least")).orderBy("part").collect()  # one row a range
+    total, rows, n = sum(r.p + r.n for r in parts), [], 0
+    above = sum(r.p for r in parts)
+    for k, r in enumerate(parts):
+        rows.append((r.part, n, above, parts[k + 1].least if k + 1 < len(parts) else None))
+        n, above = n + r.n, above - r.p
+    offsets = scores.sparkSession.createDataFrame(rows, "_part int, before_n long, from_p long, following double")
+    up = Window.partitionBy("part").orderBy("score")
+    run = ranged.join(F.broadcast(offsets), F.col("part") == F.col("_part")).select(
+        ((F.col("score") + F.coalesce(F.lead("score").over(up), F.col("following"))) / 2).alias("threshold"),
+        (F.col("before_n") + F.sum("n").over(up) + F.col("from_p") - F.sum("p").over(up)).alias("right"))
+    return run.where("threshold IS NOT NULL").select("threshold", (F.col("right") / F.lit(max(total, 1))).alias("accuracy")).groupBy().agg(
         F.max(F.struct("accuracy", -F.col("threshold"))).alias("b")).select((-F.col("b.col2")).alias("threshold"), F.col("b.accuracy").alias("accuracy"))
 
 

@@ -99,6 +99,8 @@ class LeftDiscordScan:
         self.next = max(0, (options.split or 1) - 1)
         self.bsf = Threshold(options.k, options.m, options.overlap)
         self.record, self.last = 0.0, np.nan
+        self.origin = 0  # points before values[0]; they are history that ``older`` can fetch
+        self.older = None
         self._known = list(options.known)
         self.kernel_calls = self.points = 0
         self._bits = np.zeros(0, bool)
@@ -185,7 +187,7 @@ class LeftDiscordScan:
         for lag in likely_lags(past, o.sep, min(lo, 4 * o.piece, o.lag or lo), o.block_lags).tolist():
             d = lag_distances(w, lag, lo, hi)
             better = d < best
-            best[better], near[better] = d[better], (np.arange(lo, hi) - lag)[better]
+            best[better], near[better] = d[better], (np.arange(lo, hi) - lag + self.origin)[better]
             self.kernel_calls += 1
             self.points += hi - lo
             if (best < limit).mean() > 0.995:
@@ -211,20 +213,33 @@ class LeftDiscordScan:
                     self.kernel_calls += len(left)
                     self.points += len(left) * (top - bottom)
                     better = got < best[left - lo]
-                    best[left[better] - lo], near[left[better] - lo] = got[better], at[better]
+                    best[left[better] - lo], near[left[better] - lo] = got[better], at[better] + self.origin
                     left = left[got >= limit - 1e-6]
                 top, reach = bottom, reach * 2
 
     # -- the two directions --------------------------------------------------------------------
 
     def _nearest(self, w: Windows, q, lo: int, hi: int) -> tuple[float, int]:
+        """Least distance among windows lo..hi-1 and where it is, counted from the series' start."""
         self.kernel_calls += 1
         self.points += hi - lo
-        return w.nearest(q, lo, hi)
+        if w is self.reference:
+            return w.nearest(q, lo, hi)
+        found = (np.inf, -1)
+        if lo < 0:  # windows that begin before what is kept here
+            last = min(hi, 0)
+            part = np.concatenate([self.older(lo + self.origin, min(last + self.o.m - 1, 0) + self.origin), self.values[0, : max(0, last + self.o.m - 1)]])
+            d, j = Windows(part, self.o.m, self.o.flat_policy).nearest(q, 0, last - lo)
+            found, lo = (d, j + lo + self.origin if j >= 0 else -1), 0
+        if hi > lo:
+            d, j = w.nearest(q, lo, hi)
+            if j >= 0 and not found[0] <= d:
+                found = d, j + self.origin
+        return found
 
     def _backward(self, i: int, q) -> tuple[float, int, str, int]:
         o, w = self.o, self.windows
-        floor, top = max(0, i - o.lag) if o.lag is not None else 0, i - o.sep + 1
+        floor, top = max(-self.origin, i - o.lag) if o.lag is not None else -self.origin, i - o.sep + 1
         if top <= floor:
             best, near, rounds = np.inf, -1, 0
             if o.side == "left":
@@ -238,7 +253,7 @@ class LeftDiscordScan:
                         return best, near, ABANDONED, 1
             reach, hi = o.piece, top
             if o.ablation in ("no_doubling", "no_abandon"):
-                reach = i + 1
+                reach = i + self.origin + 1
             while hi > floor:
                 lo = max(floor, i - reach)
                 if lo < hi:
@@ -301,7 +316,7 @@ class LeftDiscordScan:
             better = close & (d < self._bound[lo:hi])
             self._bound[lo:hi][better] = d[better]
             if self.reference is None:
-                self._near[lo:hi][better] = i
+                self._near[lo:hi][better] = i + self.origin
 
 
 def scan_values(values: np.ndarray, options: ScanOptions, reference: Windows | None = None) -> tuple[dict[str, np.ndarray], LeftDiscordScan]:

@@ -51,11 +51,10 @@ def interval_join_labels(s, d):
 
 @query(f"{_P2}, t AS (SELECT 100 * k AS since, CAST(3.5 + 0.1 * k AS DOUBLE) AS threshold FROM (SELECT unnest(range(1, 8)) AS k)) SELECT p.pos, round(t.threshold, 4) AS threshold FROM prof p ASOF JOIN t ON p.pos >= t.since")
 def asof_threshold(s, d):
-    """The last threshold set at or before each position: a union and a running last value."""
-    steps = s.range(1, 8).select((F.col("id") * 100).alias("pos"), (3.5 + 0.1 * F.col("id")).alias("threshold"), F.lit(0).alias("kind"))
-    both = _profile2(s, d).select("pos", F.lit(None).cast("double").alias("threshold"), F.lit(1).alias("kind")).unionByName(steps)
-    w = Window.orderBy("pos", "kind").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("t", F.last("threshold", True).over(w)).where("kind = 1 AND t IS NOT NULL").select("pos", F.round("t", 4).alias("threshold"))
+    """The last threshold set at or before each position."""
+    steps = s.range(1, 8).select((F.col("id") * 100).alias("pos"), (3.5 + 0.1 * F.col("id")).alias("threshold"))
+    found = S.as_of(_profile2(s, d).select("pos"), steps, "threshold", block=256)
+    return found.where("threshold IS NOT NULL").select("pos", F.round("threshold", 4).alias("threshold"))
 
 
 @query(f"WITH s AS ({_S2}) SELECT a.pos, count(*) AS n FROM s a JOIN s b ON b.pos <= a.pos - 24 AND b.pos >= a.pos - 48 GROUP BY 1")
@@ -170,9 +169,9 @@ def calendar_fill(s, d):
     return grid.join(days, "day", "left").select(F.date_format("day", "yyyy-MM-dd").alias("day"), F.coalesce("n", F.lit(0)).alias("n"))
 
 
-@query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events WHERE event_id BETWEEN 100 AND 900")
+@query("SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
 def json_field_series(s, d):
-    return T_(s, d, "events").where(F.col("event_id").between(100, 900)).select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"))
+    return T_(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"))
 
 
 @query("SELECT doc_id, CAST(length(text) AS BIGINT) AS n, CAST(len(string_split(text, ' ')) AS BIGINT) AS parts FROM documents")
@@ -192,9 +191,9 @@ def map_parameters(s, d):
     return s.range(1).select(F.explode(m).alias("name", "value"))
 
 
-@query("SELECT event_id, CAST(hour(ts) AS INT) AS h, CAST(dayofyear(ts) AS INT) AS doy, CAST(epoch_us(ts) AS BIGINT) AS us FROM events WHERE event_id % 50 = 0")
+@query("SELECT event_id, CAST(hour(ts) AS INT) AS h, CAST(dayofyear(ts) AS INT) AS doy, CAST(epoch_us(ts) AS BIGINT) AS us FROM events")
 def date_functions(s, d):
-    return T_(s, d, "events").where("event_id % 50 = 0").select("event_id", F.hour("ts").alias("h"), F.dayofyear("ts").alias("doy"), F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    return T_(s, d, "events").select("event_id", F.hour("ts").alias("h"), F.dayofyear("ts").alias("doy"), F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
 
 
 @query("SELECT event_id, round(sqrt(value), 6) AS r, round(ln(value + 1), 6) AS l, round(sin(value), 6) AS s, round(power(value, 1.5), 4) AS p, greatest(value, 10.0) AS g FROM events")

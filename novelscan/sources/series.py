@@ -80,13 +80,43 @@ def event_series(spark: SparkSession, sf_dir: str, name: str = "S1", repeat: int
     return points.select(F.lit(name).alias("series_id"), F.col("p").cast("long").alias("pos"), F.expr(FORMULAS[name]).cast("double").alias("value"))
 
 
-def running_sum(df: DataFrame, block: int = 1 << 16) -> DataFrame:
-    """Sum up to each position, by blocks and then inside them: no window over the whole series."""
+def running_sum(df: DataFrame, block: int = 1 << 16, wide: int = 1 << 12) -> DataFrame:
+    """Sum up to each position, by blocks, groups of blocks, and then inside a block: no window over the whole series, no join by range."""
     keyed = df.withColumn("_b", F.floor((F.col("pos") - 1) / block))
-    sums = keyed.groupBy("_b").agg(F.sum("value").alias("_s"))
-    before = sums.alias("x").join(sums.alias("y"), F.col("y._b") < F.col("x._b"), "left").groupBy(F.col("x._b").alias("_b")).agg(F.coalesce(F.sum("y._s"), F.lit(0.0)).alias("_before"))
+    sums = keyed.groupBy("_b").agg(F.sum("value").alias("_s")).withColumn("_g", F.floor(F.col("_b") / wide))
+    groups = sums.groupBy("_g").agg(F.sum("_s").alias("_s"))
+    earlier = Window.orderBy("_g").rowsBetween(Window.unboundedPreceding, -1)  # one row for block * wide points
+    groups = groups.select(F.col("_g").alias("_h"), F.coalesce(F.sum("_s").over(earlier), F.lit(0.0)).alias("_far"))
+    near = F.coalesce(F.sum("_s").over(Window.partitionBy("_g").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    before = sums.withColumn("_near", near).join(groups, F.col("_g") == F.col("_h")).select(F.col("_b").alias("_c"), (F.col("_far") + F.col("_near")).alias("_before"))
     inside = Window.partitionBy("_b").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    return keyed.withColumn("_in", F.sum("value").over(inside)).join(F.broadcast(before), "_b").select("pos", (F.col("_before") + F.col("_in")).alias("value"))
+    return keyed.withColumn("_in", F.sum("value").over(inside)).join(before, F.col("_b") == F.col("_c")).select("pos", (F.col("_before") + F.col("_in")).alias("value"))
+
+
+def carried(df: DataFrame, column: str, block: int = 1 << 16) -> DataFrame:
+    """Adds the nearest value of the column at or before, and at or after, each position, with its position: (last, last_pos, next, next_pos).
+
+    Blocks of positions give their first and last value; a window over blocks carries them on, and a
+    window inside each block does the rest. pos is one series' position, not necessarily dense.
+    """
+    known = F.when(F.col(column).isNotNull(), F.struct(F.col("pos").alias("p"), F.col(column).alias("v")))
+    rows = df.withColumn("_k", known).withColumn("_b", F.floor(F.col("pos") / block))
+    ends = rows.groupBy("_b").agg(F.min("_k").alias("_first"), F.max("_k").alias("_last"))
+    up, down = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1), Window.orderBy("_b").rowsBetween(1, Window.unboundedFollowing)  # one row a block
+    ends = ends.select(F.col("_b").alias("_c"), F.max("_last").over(up).alias("_before"), F.min("_first").over(down).alias("_after"))
+    inside = Window.partitionBy("_b").orderBy("pos")
+    last = F.coalesce(F.max("_k").over(inside.rangeBetween(Window.unboundedPreceding, 0)), F.col("_before"))
+    following = F.coalesce(F.min("_k").over(inside.rangeBetween(0, Window.unboundedFollowing)), F.col("_after"))
+    joined = rows.join(ends, F.col("_b") == F.col("_c"))
+    return joined.select(*df.columns, last.alias("_l"), following.alias("_n")).select(
+        *df.columns, F.col("_l.v").alias("last"), F.col("_l.p").alias("last_pos"), F.col("_n.v").alias("next"), F.col("_n.p").alias("next_pos"))
+
+
+def as_of(points: DataFrame, steps: DataFrame, column: str, block: int = 1 << 16) -> DataFrame:
+    """points (pos, ...) with the column's value of the last step (pos, column) at or before each; null where there is none."""
+    both = points.withColumn(column, F.lit(None).cast(steps.schema[column].dataType)).withColumn("_own", F.lit(True)).unionByName(
+        steps.select("pos", column, F.lit(False).alias("_own")), allowMissingColumns=True)
+    return carried(both, column, block).where("_own").select(*points.columns, F.col("last").alias(column))
 
 
 def pair_series(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -141,7 +171,7 @@ def nation_panel(spark: SparkSession, sf_dir: str) -> DataFrame:
 def vector_series(spark: SparkSession, sf_dir: str, label: int = 0, other: int = 1, at: int = 20) -> DataFrame:
     """S14: vectors of one label end to end, with one of another label inserted as number ``at``."""
     v = read(spark, sf_dir, "embeddings")
-    own = v.where(F.col("label") == label).select(F.row_number().over(Window.orderBy("vec_id")).alias("k"), "embedding")
+    own = dense_positions(v.where(F.col("label") == label).select("vec_id", "embedding"), ["vec_id"]).select(F.col("pos").alias("k"), "embedding")
     odd = v.where(F.col("label") == other).orderBy("vec_id").limit(1).select(F.lit(at).alias("k"), "embedding")
     both = own.select(F.when(F.col("k") >= at, F.col("k") + 1).otherwise(F.col("k")).alias("k"), "embedding").unionByName(odd)
     return from_arrays(both.select(F.lit("S14").alias("series_id"), "k", F.col("embedding").alias("values")))
@@ -178,19 +208,16 @@ def regularize(df: DataFrame, ts_col: str, value_col: str, step: str, fill: str
     buckets = df.groupBy(F.window(F.col(ts_col).cast("timestamp"), step)["start"].alias("t")).agg(F.sum(value_col).alias("value"))
     grid = buckets.agg(F.min("t").alias("a"), F.max("t").alias("b")).select(F.explode(F.sequence("a", "b", F.expr(f"interval {step}"))).alias("t"))
     full = dense_positions(grid.join(buckets, "t", "left"), ["t"])
-    w = Window.orderBy("pos")
-    before, after = w.rowsBetween(Window.unboundedPreceding, 0), w.rowsBetween(0, Window.unboundedFollowing)
     if fill == "zero":
         return full.select(F.lit("all").alias("series_id"), "pos", F.coalesce("value", F.lit(0.0)).alias("value"))
-    last, first = F.last("value", True).over(before), F.first("value", True).over(after)
-    if fill == "previous":
-        return full.select(F.lit("all").alias("series_id"), "pos", last.alias("value"))
-    if fill == "linear":
-        at, to = F.last(F.when(F.col("value").isNotNull(), F.col("pos")), True).over(before), F.first(F.when(F.col("value").isNotNull(), F.col("pos")), True).over(after)
-        value = F.when(F.col("value").isNotNull(), F.col("value")).otherwise(last + (first - last) * (F.col("pos") - at) / (to - at))
-        return full.select(F.lit("all").alias("series_id"), "pos", value.alias("value"))
+    if fill in ("previous", "linear"):
+        near = carried(full.select("pos", "value"), "value")
+        line = F.col("last") + (F.col("next") - F.col("last")) * (F.col("pos") - F.col("last_pos")) / (F.col("next_pos") - F.col("last_pos"))
+        filled = F.col("last") if fill == "previous" else F.coalesce("value", line)
+        return near.select(F.lit("all").alias("series_id"), "pos", filled.alias("value"))
     if fill != "break":
         raise ValueError("fill is zero, previous, linear or break")
-    run = full.withColumn("_r", F.sum(F.col("value").isNull().cast("int")).over(before)).where("value IS NOT NULL")
+    gaps = running_sum(full.select("pos", F.col("value").isNull().cast("double").alias("value"))).select(F.col("pos").alias("_p"), F.col("value").cast("long").alias("_r"))
+    run = full.where("value IS NOT NULL").join(gaps, F.col("pos") == F.col("_p"))
     own = Window.partitionBy("_r").orderBy("pos")
     return run.select(F.col("_r").cast("string").alias("series_id"), F.row_number().over(own).cast("long").alias("pos"), "value")

@@ -1,29 +1,39 @@
 """The scan on streams: irrevocable scores, late by the look-ahead at most.
 
-State is kept per series: a buffer of points that came early, and the scan object. Points are taken
-in position order; early ones wait, repeats and points already passed are dropped. A position is
-reported once its window and look-ahead have arrived, so the reported rows are those of the batch
-scan with the same look-ahead. With ``lag`` the history kept is bounded; without, it grows with the
-series.
+Points are taken in position order; early ones wait, repeats and points already passed are dropped.
+A position is reported once its window and look-ahead have arrived, so the reported rows are those
+of the batch scan with the same look-ahead; with ``lookahead=0`` that is as soon as its window is
+whole.
+
+State is kept per series in parts: a small head (best score, counters, points that came early), the
+recent points with their pending marks, and the older history in pages. A micro-batch reads the
+head and the recent part; a page is written once, and read only by a search that goes back that far,
+newest first. So a batch costs what it searches, not what has been kept. With ``lag`` pages beyond it
+are removed and the state is bounded; without it the history is the series itself, in the state
+store on disk.
 """
 
 from __future__ import annotations
 
 import pickle
-import warnings
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 from ..functions.znorm import Windows
 from ..operators.scan import LeftDiscordScan, ScanOptions
 from ..storage import fresh_path
 
 ROWS = "series_id string, pos long, approx_score double, status string, upper_bound double, nn_pos long, reported_at long"
+PAGE = 4096
+STORE = "spark.sql.streaming.stateStore.providerClass"
+ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
 class OrderedBuffer:
@@ -44,51 +54,128 @@ class OrderedBuffer:
 
 
 class OnlineScan:
-    """A scan with bounded history where the options bound it. Positions stay those of the whole series."""
+    """A scan that keeps recent points and leaves older ones to a store of pages. Positions stay those of the whole series.
 
-    def __init__(self, options: ScanOptions):
-        self.scan, self.buffer, self.dropped = LeftDiscordScan(options), OrderedBuffer(), 0
+    pages has get(number) -> array, put(number, array) and drop(number).
+    """
+
+    def __init__(self, options: ScanOptions, pages):
+        self.scan, self.buffer, self.pages = LeftDiscordScan(options), OrderedBuffer(), pages
+        self.scan.older = self.older
+        self.first_page = 0
+        # What a first search needs, so that most searches read no page.
+        self.recent = max(2 * options.piece + min(options.ahead, 1 << 20) + options.m, PAGE)
+
+    def older(self, lo: int, hi: int) -> np.ndarray:
+        """Points lo..hi-1 of the pages."""
+        parts = [self.pages.get(k) for k in range(lo // PAGE, -(-hi // PAGE))]
+        base = lo // PAGE * PAGE
+        return np.concatenate(parts)[lo - base : hi - base] if parts else np.zeros(0)
 
     def push(self, pos, value, last: bool = False) -> dict[str, np.ndarray]:
         got = self.scan.feed(self.buffer.take(pos, value).reshape(1, -1), last=last)
-        got["pos"] = got["pos"] + self.dropped
-        got["near"] = np.where(got["near"] >= 0, got["near"] + self.dropped, -1)
-        self._forget()
+        got["pos"] = got["pos"] + self.scan.origin
+        self._turn_over()
         return got
 
-    def _forget(self) -> None:
-        s, lag = self.scan, self.scan.o.lag
-        if lag is None:
-            return
-        gone = s.next - lag - 1
-        if gone > 4 * lag:  # seldom, so that the copies stay cheap
-            s.values, s._bits, s._bound, s._near = s.values[:, gone:], s._bits[gone:], s._bound[gone:], np.where(s._near[gone:] >= gone, s._near[gone:] - gone, -1)
-            s.next -= gone
-            s.windows = None
-            self.dropped += gone
+    def _turn_over(self) -> None:
+        """Moves whole pages out of the recent part, and drops pages that no search can reach."""
+        s = self.scan
+        while s.next > self.recent + PAGE:
+            self.pages.put(s.origin // PAGE, s.values[0, :PAGE])
+            s.values, s._bits, s._bound, s._near = s.values[:, PAGE:], s._bits[PAGE:], s._bound[PAGE:], s._near[PAGE:]
+            s.next -= PAGE
+            s.origin += PAGE
+        if s.o.lag is not None:
+            while (self.first_page + 1) * PAGE <= s.origin + s.next - s.o.lag - 1 and (self.first_page + 1) * PAGE <= s.origin:
+                self.pages.drop(self.first_page)
+                self.first_page += 1
 
+    def head(self) -> bytes:
+        s = self.scan
+        return pickle.dumps((s.next, s.origin, s.bsf, s.record, s.last, s.kernel_calls, s.points, self.buffer.next, self.buffer.waiting, self.first_page))
 
-def stream_left_discords(points: DataFrame, m: int, split: int, **options) -> DataFrame:
-    """points: streaming (series_id, pos, value, ...). One append-mode row per settled position."""
-    opt = ScanOptions(m=m, split=split, **options)
-    if opt.lag is None:
-        warnings.warn("without lag the kept history grows with the stream", stacklevel=2)
+    def body(self) -> bytes:
+        s = self.scan
+        return pickle.dumps((s.values, s._bits, s._bound, s._near))
 
-    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        online = pickle.loads(state.get[0]) if state.exists else OnlineScan(opt)
-        parts = [b[["pos", "value"]] for b in batches]
-        rows = pd.concat(parts) if parts else pd.DataFrame({"pos": [], "value": []})
-        got = online.push(rows["pos"].to_numpy(), rows["value"].to_numpy())
-        online.scan.windows = None
-        state.update((pickle.dumps(online),))
+    def restore(self, head: bytes, body: bytes) -> None:
+        s = self.scan
+        s.next, s.origin, s.bsf, s.record, s.last, s.kernel_calls, s.points, self.buffer.next, self.buffer.waiting, self.first_page = pickle.loads(head)
+        s.values, s._bits, s._bound, s._near = pickle.loads(body)
+
+
+class _Pages:
+    """Pages of one series in a map state, with those read in this micro-batch at hand."""
+
+    def __init__(self, state):
+        self.state, self.read = state, {}
+
+    def get(self, k: int) -> np.ndarray:
+        if k not in self.read:
+            self.read[k] = np.frombuffer(self.state.getValue((k,))[0])
+        return self.read[k]
+
+    def put(self, k: int, values: np.ndarray) -> None:
+        self.state.updateValue((k,), (np.ascontiguousarray(values).tobytes(),))
+
+    def drop(self, k: int) -> None:
+        if self.state.containsKey((k,)):
+            self.state.removeKey((k,))
+        self.read.pop(k, None)
+
+
+class LeftDiscordProcessor(StatefulProcessor):
+    def __init__(self, options: ScanOptions):
+        self.options = options
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.head = handle.getValueState("head", "blob binary")
+        self.body = handle.getValueState("recent", "blob binary")
+        self.pages = handle.getMapState("pages", "page long", "points binary")
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        online = OnlineScan(self.options, _Pages(self.pages))
+        if self.head.exists():
+            online.restore(self.head.get()[0], self.body.get()[0])
+        parts = [b[["pos", "value"]] for b in rows]
+        table = pd.concat(parts) if parts else pd.DataFrame({"pos": [], "value": []})
+        got = online.push(table["pos"].to_numpy(), table["value"].to_numpy())
+        self.head.update((online.head(),))
+        self.body.update((online.body(),))
         n = len(got["pos"])
         if n:
             yield pd.DataFrame({
                 "series_id": [key[0]] * n, "pos": got["pos"] + 1, "approx_score": got["score"], "status": got["status"], "upper_bound": np.where(np.isfinite(got["bound"]), got["bound"], np.nan),
                 "nn_pos": pd.array(np.where(got["near"] >= 0, got["near"] + 1, 0), dtype="Int64"), "reported_at": [online.buffer.next - 1] * n})
 
-    return points.select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value")).groupBy("series_id").applyInPandasWithState(
-        step, ROWS, "blob binary", "append", GroupStateTimeout.NoTimeout)
+    def close(self) -> None:
+        pass
+
+
+@contextmanager
+def paged_state(spark: SparkSession):
+    """State in parts needs the state store on disk; the session's own setting comes back afterwards."""
+    before = spark.conf.get(STORE, None)
+    spark.conf.set(STORE, ROCKS)
+    try:
+        yield
+    finally:
+        spark.conf.set(STORE, before) if before is not None else spark.conf.unset(STORE)
+
+
+def stream_left_discords(points: DataFrame, m: int, split: int, **options) -> DataFrame:
+    """points: streaming (series_id, pos, value, ...). One append-mode row per settled position.
+
+    The query is to be started inside ``paged_state``, as ``run_to_end`` does.
+    """
+    opt = ScanOptions(m=m, split=split, **options)
+    if opt.lookahead == "all":
+        raise ValueError("a stream has no end to look ahead to")
+    if opt.side != "left" or opt.block_lags:
+        raise ValueError("a stream is scanned to the left, position by position")
+    return points.select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value")).groupBy("series_id").transformWithStateInPandas(
+        LeftDiscordProcessor(opt), ROWS, "Append", "None")
 
 
 def watch_pattern(points: DataFrame, pattern: list[float], radius: float) -> DataFrame:
@@ -133,15 +220,29 @@ def replay(series: DataFrame, parts: int, *, shuffled: bool = False, repeats: bo
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def run_to_end(stream: DataFrame, name: str) -> DataFrame:
-    """Runs a finite stream until its input is used up; the appended rows as a table."""
+def run_to_end(stream: DataFrame, name: str, told: list | None = None) -> DataFrame:
+    """Runs a finite stream until its input is used up; the appended rows as a table.
+
+    told receives a row a micro-batch: (batch, rows in, milliseconds, keys or pages in the state, state bytes).
+    """
     spark = stream.sparkSession
     out, state = fresh_path(spark, name), fresh_path(spark, f"{name}-state")
-    query = stream.writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start()
-    query.awaitTermination()
+    with paged_state(spark):
+        query = stream.writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start()
+        query.awaitTermination()
+    if told is not None:
+        for p in query.recentProgress:
+            kept = p.stateOperators
+            told.append((p.batchId, p.numInputRows, p.durationMs.get("triggerExecution", 0), sum(s.numRowsTotal for s in kept), sum(state_bytes(s) for s in kept)))
     return spark.read.schema(stream.schema).parquet(out)
 
 
+def state_bytes(operator) -> int:
+    """Bytes that an operator's state takes, in memory or in the store's files, by the store's own account."""
+    files = operator.customMetrics.get("rocksdbSstFileSize", 0) if operator.customMetrics else 0
+    return max(operator.memoryUsedBytes, files)
+
+
 def event_stream(spark: SparkSession, path: str, schema) -> DataFrame:
     """Events with a usable event time: the table's type without zone is cast, watermarked, and repeats within the watermark dropped."""
     raw = spark.readStream.schema(schema).parquet(path)

@@ -74,7 +74,7 @@ def test_plans(spark):
     assert "BroadcastHashJoin" in panel and "ReadSchema: struct<l_suppkey:bigint,l_quantity:double,l_shipdate" in panel
     brute = text(discords.profile_sql(series.nation_panel(spark, SF), 24))
     assert "CartesianProduct" not in brute and "BroadcastNestedLoopJoin" not in brute
-    assert "PushedFilters: [IsNotNull(event_id), GreaterThanOrEqual(event_id,100)" in text(catalogue.QUERIES["json_field_series"](spark, SF))
+    assert "GreaterThanOrEqual(o_totalprice,1000.0)" in text(catalogue.QUERIES["predicates_pushed"](spark, SF)).split("PushedFilters: [")[1]
 
 
 def test_measures(spark):
