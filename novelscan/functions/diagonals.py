@@ -13,6 +13,7 @@ import numpy as np
 from .znorm import Windows
 
 BLOCK = 4096
+SCATTER = 2654435761
 
 
 def lag_profile(w: Windows, lags: np.ndarray, *, left: bool = True, right: bool = False, first: int = 0, last: int | None = None, floor: int = 0) -> tuple[np.ndarray, np.ndarray]:
@@ -54,7 +55,7 @@ def lag_distances(w: Windows, lag: int, lo: int, hi: int) -> np.ndarray:
         if w.any_flat:
             f, g = w.flat[d, lo:hi], w.flat[d, lo - lag : hi - lag]
             dots = np.where(f & g, 0.0, np.where(f | g, float(m), dots))
-        dist += np.sqrt(dots, out=dots)
+        dist = w.both(dist, np.sqrt(dots, out=dots))
     return dist if w._all_usable else np.where(w.usable[lo:hi] & w.usable[lo - lag : hi - lag], dist, np.inf)
 
 
@@ -71,18 +72,22 @@ def sharpen(w: Windows, best: np.ndarray, near: np.ndarray, block: int = 2048) -
             b = (view[d][j] - w.mean[d, j][:, None]) * w.scale[d, j][:, None]
             dist = np.sqrt(w.m) * np.sqrt(((a - b) ** 2).sum(axis=1))
             f, g = w.flat[d, i], w.flat[d, j]
-            total = total + np.where(f & g, 0.0, np.where(f | g, np.sqrt(w.m), dist))
+            total = w.both(total, np.where(f & g, 0.0, np.where(f | g, np.sqrt(w.m), dist)))
         out[i] = total
     return out
 
 
 def profile(values: np.ndarray, m: int, *, side: str = "left", separation: int | None = None, split: int | None = None,
-            lag: int | None = None, flat_policy: str = "skip", fraction: float = 1.0, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
-    """Exact left, right or full profile, or an upper bound from a random fraction of the diagonals."""
-    w = Windows(values, m, flat_policy)
+            lag: int | None = None, flat_policy: str = "skip", combine: str = "sum", fraction: float = 1.0, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Exact left, right or full profile, or an upper bound from a fraction of the diagonals.
+
+    Diagonals come in an order scattered by a multiplicative hash of the lag and the seed, which any
+    engine can repeat.
+    """
+    w = Windows(values, m, flat_policy, combine)
     sep = m if separation is None else separation
     lags = np.arange(max(sep, 1), min(w.n, (lag or w.n) + 1))
     if fraction < 1.0:
-        lags = np.random.default_rng(seed).permutation(lags)[: int(np.ceil(fraction * len(lags)))]
+        lags = lags[np.argsort((lags * SCATTER + seed) % (1 << 32), kind="stable")][: int(np.ceil(fraction * len(lags)))]
     best, near = lag_profile(w, lags, left=side != "right", right=side != "left", first=max(0, (split or 1) - 1) if side == "left" else 0)
     return sharpen(w, best, near), near

@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+from array import array
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.udtf import AnalyzeArgument, AnalyzeResult
 
 from ..operators.scan import ScanOptions, scan_values
-from .znorm import estimate_window, znorm_distance
+from .znorm import estimate_window
 
 
 class LeftDiscordTable:
@@ -24,27 +28,37 @@ class LeftDiscordTable:
         return AnalyzeResult(T.StructType([T.StructField(n, t) for n, t in fields]))
 
     def __init__(self):
-        self.values: list[float] = []
+        self.values = array("d")  # eight bytes a point
         self.key = self.m = self.split = None
 
     def eval(self, row, m, split):
         self.key, self.m, self.split = row["series_id"], m, split
-        self.values.append(row["value"])
+        self.values.append(float("nan") if row["value"] is None else row["value"])
 
     def terminate(self):
         if self.key is None:
             return
-        got, _ = scan_values(np.array([self.values], dtype=float), ScanOptions(m=self.m, split=self.split))
+        got, _ = scan_values(np.frombuffer(self.values)[None], ScanOptions(m=self.m, split=self.split))
         for p, s, status, near in zip(got["pos"].tolist(), got["score"].tolist(), got["status"].tolist(), got["near"].tolist()):
             yield self.key, p + 1, s, status, near + 1 if near >= 0 else None
 
 
 def znorm_distance_udf():
-    """Column function of two arrays."""
-    def f(a: pd.Series, b: pd.Series) -> pd.Series:
-        return pd.Series([znorm_distance(x, y) for x, y in zip(a, b)])
-
-    return F.pandas_udf(f, "double")
+    """Column function of two arrays, whole Arrow batches at once; rows of one length together."""
+    def f(a: pa.Array, b: pa.Array) -> pa.Array:
+        size_a, size_b = (pc.fill_null(pc.list_value_length(x), -1).to_numpy(zero_copy_only=False) for x in (a, b))
+        out = np.full(len(a), np.nan)
+        for m in np.unique(size_a[(size_a == size_b) & (size_a > 0)]).tolist():
+            at = np.flatnonzero((size_a == m) & (size_b == m))
+            x, y = (np.asarray(c.take(pa.array(at)).flatten().to_numpy(zero_copy_only=False), dtype=float).reshape(-1, m) for c in (a, b))
+            with np.errstate(invalid="ignore", divide="ignore"):
+                x, y = ((v - v.mean(1, keepdims=True)) / v.std(1, keepdims=True) for v in (x, y))
+                d = np.sqrt(((x - y) ** 2).sum(1))
+            out[at] = np.where(np.isfinite(d), d, np.nan)
+        return pa.array(out)
+
+    f.__annotations__ = {"a": pa.Array, "b": pa.Array, "return": pa.Array}
+    return F.arrow_udf(f, "double")
 
 
 def estimate_window_udf():

@@ -11,6 +11,7 @@ from __future__ import annotations
 import numpy as np
 
 FLAT_POLICIES = ("skip", "convention", "raise")
+COMBINE = {"sum": np.add, "max": np.maximum}
 _DIRECT = 512  # window length up to which direct products beat transforms, whatever the stretch (measured)
 _BLOCK = 1 << 17
 
@@ -45,14 +46,31 @@ def flat_windows(x: np.ndarray, m: int, sd: np.ndarray) -> np.ndarray:
     return exact | (sd <= 1e-10 * max(1.0, float(np.abs(x).max(initial=0.0))))
 
 
+def transform_products(x: np.ndarray, query: np.ndarray, size: int) -> np.ndarray:
+    """Products of a query with every window of x, by transforms of so many points; a power of two is fastest."""
+    m, n = len(query), len(x) - len(query) + 1
+    out, step = np.empty(n), size - m + 1
+    spectrum = np.fft.rfft(query[::-1], size)
+    for at in range(0, n, step):
+        got = np.fft.irfft(np.fft.rfft(x[at : at + size], size) * spectrum, size)[m - 1 : m - 1 + step]
+        out[at : at + step] = got[: min(step, n - at)]
+    return out
+
+
 class Windows:
-    """All windows of one or more aligned series: rows of ``values`` are dimensions; distances are summed over them."""
+    """All windows of one or more aligned series: rows of ``values`` are dimensions.
 
-    def __init__(self, values: np.ndarray, m: int, flat_policy: str = "skip"):
+    Distances are summed over dimensions; with ``combine="max"`` (ours) the largest counts.
+    """
+
+    def __init__(self, values: np.ndarray, m: int, flat_policy: str = "skip", combine: str = "sum"):
         if m < 3:
             raise ValueError("a window has three points at least")
         if flat_policy not in FLAT_POLICIES:
             raise ValueError(f"flat_policy is one of {FLAT_POLICIES}")
+        if combine not in COMBINE:
+            raise ValueError(f"combine is one of {tuple(COMBINE)}")
+        self.both = COMBINE[combine]
         raw = np.atleast_2d(np.asarray(values, dtype=np.float64))
         self.m, self.policy, self.dims = m, flat_policy, raw.shape[0]
         self.n = max(0, raw.shape[1] - m + 1)
@@ -78,14 +96,8 @@ class Windows:
         part, m = self.x[d, lo : hi + self.m - 1], self.m
         if m <= _DIRECT or hi - lo < m:
             return np.correlate(part, query, "valid")
-        out, size = np.empty(hi - lo), min(_BLOCK, pow2_at_least(len(part)))
-        size = max(size, pow2_at_least(2 * m))
-        spectrum = np.fft.rfft(query[::-1], size)
-        step = size - m + 1
-        for at in range(0, hi - lo, step):
-            got = np.fft.irfft(np.fft.rfft(part[at : at + size], size) * spectrum, size)[m - 1 : m - 1 + step]
-            out[at : at + step] = got[: min(step, hi - lo - at)]
-        return out
+        size = max(min(_BLOCK, pow2_at_least(len(part))), pow2_at_least(2 * m))
+        return transform_products(part, query, size)
 
     def query(self, i: int) -> list[tuple[np.ndarray, bool]]:
         """Window i per dimension, centred and at unit length; and whether it is flat."""
@@ -104,14 +116,15 @@ class Windows:
                 f = self.flat[d, lo:hi]
                 sq = np.where(f, 0.0 if flat else float(self.m), float(self.m) if flat else sq)
             np.sqrt(sq, out=sq)
-            total = sq if total is None else total + sq
+            total = sq if total is None else self.both(total, sq)
         return total if self._all_usable else np.where(self.usable[lo:hi], total, np.inf)
 
     def exactly(self, query: list[tuple[np.ndarray, bool]], j: int) -> float:
         """One distance without cancellation."""
         total = 0.0
         for (q, flat), (w, other) in zip(query, self.query(j)):
-            total += 0.0 if flat and other else np.sqrt(self.m) if flat or other else np.sqrt(self.m) * float(np.linalg.norm(q - w))
+            one = 0.0 if flat and other else np.sqrt(self.m) if flat or other else np.sqrt(self.m) * float(np.linalg.norm(q - w))
+            total = float(self.both(total, one))
         return total
 
     def nearest(self, query: list[tuple[np.ndarray, bool]], lo: int, hi: int) -> tuple[float, int]:
@@ -159,7 +172,7 @@ class Windows:
                     np.subtract(1.0, r, out=r)
                     np.maximum(r, 0.0, out=r)
                     np.sqrt(r, out=r)
-                    total = r if total is None else total + r
+                    total = r if total is None else self.both(total, r)
                 else:
                     total = -r
                 if self.any_flat and self.policy == "convention":
@@ -184,7 +197,7 @@ class Windows:
         dist = np.sqrt(self.m) * np.sqrt(((queries - own) ** 2).sum(axis=2))
         if self.any_flat:
             dist = np.where(self.flat[:, at], np.sqrt(float(self.m)), dist)
-        return dist.sum(axis=0)
+        return self.both.reduce(dist, axis=0)
 
 
 def znorm_distance(a: np.ndarray, b: np.ndarray) -> float:

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.znorm import Windows
-from .discords import dense_values, one_series
+from .discords import dense_values, one_series, own_window, with_window
 
 SCORES = "series_id string, pos long, score double, method string, stand_in boolean"
 
@@ -196,12 +196,13 @@ METHODS = {
     "symbol_order": (symbol_order_score, False)}
 
 
-def baseline_scores(df: DataFrame, method: str, m: int, split: int) -> DataFrame:
-    """Scores of tested positions of every series, one task a series."""
+def baseline_scores(df: DataFrame, method: str, m: int | DataFrame, split: int) -> DataFrame:
+    """Scores of tested positions of every series, one task a series. m may be one row per series (series_id, window)."""
     f, stand_in = METHODS[method]
-    df = one_series(df).select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
+    df = with_window(one_series(df).select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value")), m)
 
     def run(table: pa.Table) -> pa.Table:
+        m = own_window(table)
         values = dense_values(table, ["value"])
         s = f(values, m, split) if values.shape[1] >= max(m, split) + m else np.zeros(0)
         at = np.flatnonzero(np.isfinite(s))

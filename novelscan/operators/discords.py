@@ -46,7 +46,18 @@ def _nulls(a: np.ndarray, bad: np.ndarray) -> pa.Array:
     return pa.array(a, mask=bad)
 
 
-def left_discords(df: DataFrame, m: int, split: int | DataFrame | None = None, *, value_cols: list[str] | None = None,
+def with_window(df: DataFrame, m: int | DataFrame) -> DataFrame:
+    """df with the window length as column _m: one for all, or each series' own (series_id, window)."""
+    if isinstance(m, DataFrame):
+        return df.join(F.broadcast(m.select("series_id", F.col("window").cast("int").alias("_m"))), "series_id")
+    return df.withColumn("_m", F.lit(m).cast("int"))
+
+
+def own_window(table: pa.Table) -> int:
+    return table.column("_m")[0].as_py()
+
+
+def left_discords(df: DataFrame, m: int | DataFrame, split: int | DataFrame | None = None, *, value_cols: list[str] | None = None,
                   reference: DataFrame | None = None, concat: bool = False, long_points: int | None = LONG_POINTS, **options) -> DataFrame:
     """The scan over every series; one row per tested position.
 
@@ -55,6 +66,7 @@ def left_discords(df: DataFrame, m: int, split: int | DataFrame | None = None, *
     others run by key, one task a series. The records are the same; what stands between them is
     bounds in both. long_points=None leaves out the count and takes every series by key.
 
+    m is a window length, or one row per series (series_id, window); series without a row drop out.
     split is a position, one row per series (series_id, split_pos), or None for the whole series.
     reference (pattern_id, pos, value) makes the neighbours come from a batch of legal patterns;
     windows stay inside a pattern unless concat is set. It is sent to every task, and its size is
@@ -66,24 +78,25 @@ def left_discords(df: DataFrame, m: int, split: int | DataFrame | None = None, *
         df = df.join(F.broadcast(split.select("series_id", F.col("split_pos").cast("long").alias("split_pos"))), "series_id", "left")
     else:
         df = df.withColumn("split_pos", F.lit(split).cast("long"))
+    df = with_window(df, m)
     ref = None if reference is None else reference_values(reference, concat)
-    checked = ScanOptions(m=m, **options)  # before any task starts
+    checked = ScanOptions(m=3 if isinstance(m, DataFrame) else m, **options)  # before any task starts
     plain = reference is None and len(columns) == 1 and checked.k == 1 and checked.side == "left" and checked.flat_policy == "skip" and checked.ablation == "full"
     if plain and long_points is not None:
-        sizes = df.groupBy("series_id").agg(F.count(F.lit(1)).alias("n"), F.max("split_pos").alias("s")).where(F.col("n") > long_points).collect()
+        sizes = df.groupBy("series_id").agg(F.count(F.lit(1)).alias("n"), F.max("split_pos").alias("s"), F.max("_m").alias("m")).where(F.col("n") > long_points).collect()
         if sizes:
             inner = {k: v for k, v in options.items() if k not in ("separation", "lag", "block_lags")}
             rest = df.where(~F.col("series_id").isin([r.series_id for r in sizes]))
-            out = left_discords(rest, m, split, value_cols=columns, long_points=None, **options)
+            out = left_discords(rest.drop("split_pos", "_m"), m, split, value_cols=columns, long_points=None, **options)
             for r in sizes:
                 one = df.where(F.col("series_id") == r.series_id).select("pos", F.col(columns[0]).alias("value"))
                 out = out.unionByName(chunked.chunked_profile(
-                    one, m, r.s, chunk_len=max(m, min(chunked.CHUNK, r.n // 4)), separation=options.get("separation"), lag=options.get("lag"),
+                    one, r.m, r.s, chunk_len=max(r.m, min(chunked.CHUNK, r.n // 4)), separation=options.get("separation"), lag=options.get("lag"),
                     lags=options.get("block_lags") or 24, series_id=r.series_id, **inner))
             return out
 
     def run(table: pa.Table) -> pa.Table:
-        name, at = table.column("series_id")[0].as_py(), table.column("split_pos")[0].as_py()
+        name, at, m = table.column("series_id")[0].as_py(), table.column("split_pos")[0].as_py(), own_window(table)
         windows = None if ref is None else Windows(ref, m, options.get("flat_policy", "skip"))
         got, scan = scan_values(dense_values(table, columns), ScanOptions(m=m, split=at, **options), windows)
         n, none = len(got["pos"]), got["status"] == "none"
@@ -110,13 +123,13 @@ def reference_values(reference: DataFrame, concat: bool, most: int = 1 << 22) ->
     return np.concatenate(parts) if parts else np.zeros(0)
 
 
-def exact_profile(df: DataFrame, m: int, *, side: str = "left", split: int | None = None, value_cols: list[str] | None = None, **options) -> DataFrame:
+def exact_profile(df: DataFrame, m: int | DataFrame, *, side: str = "left", split: int | None = None, value_cols: list[str] | None = None, **options) -> DataFrame:
     """Brute-force baseline: every window against all admissible ones, by diagonals, one task a series."""
     columns = value_cols or ["value"]
-    df = one_series(df).select("series_id", F.col("pos").cast("long").alias("pos"), *[F.col(c).cast("double").alias(c) for c in columns])
+    df = with_window(one_series(df).select("series_id", F.col("pos").cast("long").alias("pos"), *[F.col(c).cast("double").alias(c) for c in columns]), m)
 
     def run(table: pa.Table) -> pa.Table:
-        best, near = diagonal_profile(dense_values(table, columns), m, side=side, split=split, **options)
+        best, near = diagonal_profile(dense_values(table, columns), own_window(table), side=side, split=split, **options)
         at = np.flatnonzero(near >= 0) if len(near) else near
         at = at[at >= (split or 1) - 1]
         return pa.table({"series_id": pa.array([table.column("series_id")[0].as_py()] * len(at), pa.string()), "pos": at + 1, "score": best[at], "nn_pos": near[at] + 1})

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.znorm import Windows, estimate_window
@@ -15,7 +17,8 @@ from ..storage import cut
 from .discords import dense_values, one_series
 
 RUN_LOG = (
-    "method string, stand_in boolean, workload string, n long, seconds double, hz double, kernel_calls long, points_searched long, pruned long, outcome string, linger_seconds double")
+    "method string, stand_in boolean, workload string, n long, seconds double, hz double, kernel_calls long, points_searched long, pruned long, "
+    "outcome string, linger_seconds double, train_seconds double, test_seconds double")
 
 # ---- accuracy ---------------------------------------------------------------------------------
 
@@ -99,21 +102,75 @@ def status_counts(profile: DataFrame) -> DataFrame:
         F.sum("kernel_calls").alias("kernel_calls"), F.sum("points_searched").alias("points_searched"))
 
 
-def timed(method: str, workload: str, n: int, run: Callable[[], DataFrame], *, stand_in: bool = False, linger: float = 0.0, limit: float | None = None) -> tuple:
-    """One row of a run log; running out of memory or time is an outcome, not an error."""
-    at, rows, outcome = time.perf_counter(), [], "ok"
+def within(spark: SparkSession, limit: float | None, run: Callable[[], list]) -> tuple[list, str]:
+    """What run returns, and the outcome: ok, over time (its Spark jobs are cancelled then), or out of memory."""
+    sc, group = spark.sparkContext, f"limited-{uuid.uuid4().hex}"
+    late = threading.Event()
+
+    def stop():
+        late.set()
+        sc.cancelJobGroup(group)
+
+    timer = threading.Timer(limit, stop) if limit is not None else None
+    sc.setJobGroup(group, "a run with a time limit", interruptOnCancel=True)
     try:
-        df = run()
-        has = set(df.columns)
-        cost = [F.sum("kernel_calls"), F.sum("points_searched"), F.count_if(F.col("status") == "pruned")] if "kernel_calls" in has else [F.lit(None)] * 3
-        rows = list(df.agg(F.count(F.lit(1)), *cost).first())
+        if timer:
+            timer.start()
+        return run(), "over time" if late.is_set() else "ok"
     except MemoryError:
-        outcome = "out of memory"
+        return [], "out of memory"
+    except Exception as e:
+        if late.is_set():
+            return [], "over time"
+        if "OutOfMemory" in str(e) or "MemoryError" in str(e):
+            return [], "out of memory"
+        raise
+    finally:
+        if timer:
+            timer.cancel()
+        for name in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel"):
+            sc.setLocalProperty(name, None)
+
+
+def timed(method: str, workload: str, n: int, run: Callable[[], DataFrame], *, stand_in: bool = False, linger: float = 0.0, limit: float | None = None,
+          train: Callable[[], DataFrame] | None = None) -> tuple:
+    """One row of a run log; running out of memory or time is an outcome, not an error, and a run over its limit is stopped.
+
+    train is a run of the training alone; it gives train_seconds, and what is left is test_seconds.
+    """
+    df = run()
+    spark = df.sparkSession
+    trained = 0.0
+    if train is not None:
+        at = time.perf_counter()
+        within(spark, limit, lambda: train().write.format("noop").mode("overwrite").save())
+        trained = time.perf_counter() - at
+    has = set(df.columns)
+    cost = [F.sum("kernel_calls"), F.sum("points_searched"), F.count_if(F.col("status") == "pruned")] if "kernel_calls" in has else [F.lit(None)] * 3
+    at = time.perf_counter()
+    rows, outcome = within(spark, limit, lambda: list(df.agg(F.count(F.lit(1)), *cost).first()))
     seconds = time.perf_counter() - at
-    if limit is not None and seconds > limit:
-        outcome = "over time"
     calls, points, pruned = (rows[1:] + [None] * 3)[:3] if rows else (None,) * 3
-    return method, stand_in, workload, n, seconds, n / seconds, calls, points, pruned, outcome, linger
+    return method, stand_in, workload, n, seconds, n / seconds, calls, points, pruned, outcome, linger, min(trained, seconds), max(seconds - trained, 0.0)
+
+
+def real_time_factor(log: DataFrame, sampling_hz: float) -> DataFrame:
+    """How many times faster than the sampling a method runs, per run."""
+    return log.select("method", "workload", "n", "hz", F.lit(sampling_hz).alias("sampling_hz"), (F.col("hz") / F.lit(sampling_hz)).alias("real_time_factor"))
+
+
+def speed_up(log: DataFrame, method: str) -> DataFrame:
+    """Seconds of every other method over those of the named one, per workload and length."""
+    own = log.where(F.col("method") == method).select(F.col("workload").alias("_w"), F.col("n").alias("_n"), F.col("seconds").alias("_s"))
+    other = log.where(F.col("method") != method)
+    return other.join(own, (F.col("workload") == F.col("_w")) & (F.col("n") == F.col("_n"))).select(
+        "workload", "n", "method", "stand_in", (F.col("seconds") / F.col("_s")).alias("speed_up"))
+
+
+def cost_ratio(log: DataFrame, above: str, below: str) -> DataFrame:
+    """Seconds of one method over another's at each length."""
+    return log.groupBy("workload", "n").agg(
+        (F.max(F.when(F.col("method") == above, F.col("seconds"))) / F.max(F.when(F.col("method") == below, F.col("seconds")))).alias("ratio"))
 
 
 def scaling_fit(log: DataFrame) -> DataFrame:

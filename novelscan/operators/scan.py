@@ -40,6 +40,7 @@ class ScanOptions:
     separation: int | None = None
     piece_factor: int = 4
     flat_policy: str = "skip"
+    combine: str = "sum"  # of dimensions, or "max"
     ablation: str = "full"
     first_offsets: tuple[int, ...] = ()
     block_lags: int = 0  # so many likely lags are tried for whole blocks of positions first
@@ -113,7 +114,7 @@ class LeftDiscordScan:
         """Adds points (one row per dimension) and returns the positions that they settle."""
         values = np.atleast_2d(np.asarray(values, dtype=np.float64))
         self.values = values if not self.values.size else np.concatenate([self.values, values], axis=1)
-        w = self.windows = Windows(self.values, self.o.m, self.o.flat_policy)
+        w = self.windows = Windows(self.values, self.o.m, self.o.flat_policy, self.o.combine)
         if w.n > len(self._bits):
             more = w.n - len(self._bits)
             self._bits = np.concatenate([self._bits, np.zeros(more, bool)])

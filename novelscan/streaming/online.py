@@ -26,12 +26,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
-from ..functions.znorm import Windows
+from ..functions.znorm import Windows, pow2_at_least
 from ..operators.scan import LeftDiscordScan, ScanOptions
 from ..storage import fresh_path
 
 ROWS = "series_id string, pos long, approx_score double, status string, upper_bound double, nn_pos long, reported_at long"
-PAGE = 4096
+MAX_PAGE = 4096
 STORE = "spark.sql.streaming.stateStore.providerClass"
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
@@ -56,20 +56,21 @@ class OrderedBuffer:
 class OnlineScan:
     """A scan that keeps recent points and leaves older ones to a store of pages. Positions stay those of the whole series.
 
-    pages has get(number) -> array, put(number, array) and drop(number).
+    pages has get(number) -> array, put(number, array) and drop(number); by default they stay in memory.
     """
 
-    def __init__(self, options: ScanOptions, pages):
-        self.scan, self.buffer, self.pages = LeftDiscordScan(options), OrderedBuffer(), pages
+    def __init__(self, options: ScanOptions, pages=None):
+        self.scan, self.buffer, self.pages = LeftDiscordScan(options), OrderedBuffer(), _Memory() if pages is None else pages
         self.scan.older = self.older
         self.first_page = 0
         # What a first search needs, so that most searches read no page.
-        self.recent = max(2 * options.piece + min(options.ahead, 1 << 20) + options.m, PAGE)
+        self.recent = 2 * options.piece + min(options.ahead, 1 << 20) + options.m
+        self.page = min(pow2_at_least(self.recent), MAX_PAGE)
 
     def older(self, lo: int, hi: int) -> np.ndarray:
         """Points lo..hi-1 of the pages."""
-        parts = [self.pages.get(k) for k in range(lo // PAGE, -(-hi // PAGE))]
-        base = lo // PAGE * PAGE
+        parts = [self.pages.get(k) for k in range(lo // self.page, -(-hi // self.page))]
+        base = lo // self.page * self.page
         return np.concatenate(parts)[lo - base : hi - base] if parts else np.zeros(0)
 
     def push(self, pos, value, last: bool = False) -> dict[str, np.ndarray]:
@@ -80,14 +81,14 @@ class OnlineScan:
 
     def _turn_over(self) -> None:
         """Moves whole pages out of the recent part, and drops pages that no search can reach."""
-        s = self.scan
-        while s.next > self.recent + PAGE:
-            self.pages.put(s.origin // PAGE, s.values[0, :PAGE])
-            s.values, s._bits, s._bound, s._near = s.values[:, PAGE:], s._bits[PAGE:], s._bound[PAGE:], s._near[PAGE:]
-            s.next -= PAGE
-            s.origin += PAGE
+        s, size = self.scan, self.page
+        while min(s.next, s.values.shape[1]) > self.recent + size:
+            self.pages.put(s.origin // size, s.values[0, :size])
+            s.values, s._bits, s._bound, s._near = s.values[:, size:], s._bits[size:], s._bound[size:], s._near[size:]
+            s.next -= size
+            s.origin += size
         if s.o.lag is not None:
-            while (self.first_page + 1) * PAGE <= s.origin + s.next - s.o.lag - 1 and (self.first_page + 1) * PAGE <= s.origin:
+            while (self.first_page + 1) * size <= min(s.origin, s.origin + s.next - s.o.lag - 1):
                 self.pages.drop(self.first_page)
                 self.first_page += 1
 
@@ -105,6 +106,14 @@ class OnlineScan:
         s.values, s._bits, s._bound, s._near = pickle.loads(body)
 
 
+class _Memory(dict):
+    def put(self, k: int, values: np.ndarray) -> None:
+        self[k] = values.copy()
+
+    def drop(self, k: int) -> None:
+        self.pop(k, None)
+
+
 class _Pages:
     """Pages of one series in a map state, with those read in this micro-batch at hand."""
 
