@@ -137,6 +137,27 @@ def exact_profile(df: DataFrame, m: int | DataFrame, *, side: str = "left", spli
     return df.groupBy("series_id").applyInArrow(run, EXACT_PROFILE)
 
 
+def batch_profile(df: DataFrame, m: int, *, split: int = 1, block: int = 1024) -> DataFrame:
+    """The exact left profile by matrix products, many windows against all earlier ones at once; one task a series."""
+    df = one_series(df).select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
+
+    def run(table: pa.Table) -> pa.Table:
+        w = Windows(dense_values(table, ["value"]), m)
+        at = np.flatnonzero(w.usable)
+        at = at[at >= max(split - 1, m)]
+        best, near = np.full(len(at), np.inf), np.full(len(at), -1, dtype=np.int64)
+        for lo in range(0, len(at), block):
+            some = at[lo : lo + block]
+            best[lo : lo + block], near[lo : lo + block] = w.batch_nearest(w.vectors(some), 0, int(some[-1]) - m + 1, some - m + 1)
+        met = np.flatnonzero(near >= 0)
+        for lo in range(0, len(met), block):
+            some = met[lo : lo + block]
+            best[some] = w.sharpen_pairs(w.vectors(at[some]), near[some])
+        return pa.table({"series_id": pa.array([table.column("series_id")[0].as_py()] * len(met), pa.string()), "pos": at[met] + 1, "score": best[met], "nn_pos": near[met] + 1})
+
+    return df.groupBy("series_id").applyInArrow(run, EXACT_PROFILE)
+
+
 def profile_sql(df: DataFrame, m: int, *, side: str = "left", split: int = 1, separation: int | None = None, lag: int | None = None, chunk: int = 512) -> DataFrame:
     """The exact profile in DataFrame functions alone, for short series: a range join of windows.
 
@@ -204,6 +225,14 @@ def discord_records(profile: DataFrame, column: str = "approx_score") -> DataFra
     return exact.withColumn("_best", F.max(column).over(w)).where(F.col("_best").isNull() | (F.col(column) > F.col("_best"))).drop("_best")
 
 
+def prefix_discords(profile: DataFrame, lengths: list[int], m: int, column: str = "approx_score") -> DataFrame:
+    """The discord of the series as it was at each of some lengths: (series_id, length, pos, score), from one scan's records."""
+    found = cut(discord_records(profile, column).select("series_id", "pos", F.col(column).alias("score")), "records")
+    steps = profile.sparkSession.createDataFrame([(n,) for n in lengths], "length long")
+    met = found.join(F.broadcast(steps), F.col("pos") <= F.col("length") - (m - 1))
+    return met.groupBy("series_id", "length").agg(F.max_by(F.struct("pos", "score"), "pos").alias("b")).select("series_id", "length", "b.pos", "b.score")
+
+
 def top_discord(profile: DataFrame, column: str = "approx_score") -> DataFrame:
     """The largest score of each series, the earliest of equals: an aggregate, not a sort."""
     exact = profile.where("status = 'exact'") if "status" in profile.columns else profile

@@ -12,9 +12,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.znorm import Windows, estimate_window
+from ..functions.znorm import Windows, estimate_window, pow2_at_least
 from ..storage import cut
-from .discords import dense_values, one_series
+from .discords import dense_values, left_discords, one_series
 
 RUN_LOG = (
     "method string, stand_in boolean, workload string, n long, seconds double, hz double, kernel_calls long, points_searched long, pruned long, "
@@ -81,13 +81,18 @@ def agreement(scan: DataFrame, exact: DataFrame, digits: int = 4) -> DataFrame:
     return a.exceptAll(b).unionAll(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("n_differences"))
 
 
-def bound_violations(profile: DataFrame, exact: DataFrame, digits: int = 6) -> DataFrame:
-    """Positions whose exact score exceeds the stated upper bound, or whose bound exceeds the best so far."""
+def bounds_hold(profile: DataFrame, exact: DataFrame, digits: int = 6) -> DataFrame:
+    """(series_id, pos, exact, holds): whether the stated bound is at least the exact score and at most the best so far."""
     both = profile.join(exact.select("series_id", "pos", F.col("score").alias("exact")), ["series_id", "pos"])
     over = F.round(F.col("exact") - F.col("upper_bound"), digits) > 0
     above = (F.col("status") != "exact") & (F.round(F.col("upper_bound") - F.col("bsf_after"), digits) > 0)
     published = (F.col("status") != "pruned") & (F.round(F.col("exact") - F.col("approx_score"), digits) > 0)
-    return both.agg(F.count_if(over | above | published).alias("n_violations"))
+    return both.select("series_id", "pos", "exact", (~(over | above | published)).alias("holds"))
+
+
+def bound_violations(profile: DataFrame, exact: DataFrame, digits: int = 6) -> DataFrame:
+    """Positions whose exact score exceeds the stated upper bound, or whose bound exceeds the best so far."""
+    return bounds_hold(profile, exact, digits).agg(F.count_if(~F.col("holds")).alias("n_violations"))
 
 
 # ---- cost -------------------------------------------------------------------------------------
@@ -173,6 +178,22 @@ def cost_ratio(log: DataFrame, above: str, below: str) -> DataFrame:
         (F.max(F.when(F.col("method") == above, F.col("seconds"))) / F.max(F.when(F.col("method") == below, F.col("seconds")))).alias("ratio"))
 
 
+def tune_lookahead(df: DataFrame, m: int, split: int, candidates: list[int] | None = None, workload: str = "tuning") -> DataFrame:
+    """A run log of the scan at several look-aheads, with the pruning rate; the fastest is marked.
+
+    Without candidates: none, and 1 to 64 times the window's power of two.
+    """
+    p = pow2_at_least(m)
+    n = df.count()
+    rows = []
+    for ahead in candidates or [0, p, 2 * p, 4 * p, 8 * p, 16 * p, 64 * p]:
+        r = timed(f"lookahead_{ahead}", workload, n, lambda ahead=ahead: left_discords(df, m, split, lookahead=ahead, long_points=None))
+        rows.append((ahead, n, r[4], r[6], r[7], (r[8] or 0) / max(n - split + 2 - m, 1)))
+    best = min(rows, key=lambda r: r[2])[0]
+    return df.sparkSession.createDataFrame(
+        [(*r, r[0] == best) for r in rows], "lookahead long, n long, seconds double, kernel_calls long, points_searched long, pruning_rate double, fastest boolean")
+
+
 def scaling_fit(log: DataFrame) -> DataFrame:
     """Exponent of time in length, per method."""
     return log.groupBy("method").agg(F.regr_slope(F.log("seconds"), F.log("n")).alias("exponent"), F.count(F.lit(1)).alias("runs"))

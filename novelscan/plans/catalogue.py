@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import sql as sqlfun
+from ..functions.diagonals import SCATTER
 from ..operators import baselines, chunked, discords, measures, reference
 from ..sources import series as S
 from ..storage import cut
@@ -87,20 +88,16 @@ def znorm_distance_columns(s, d):
 
 _LEFT2, _FULL2 = O.profile(O.series("S2"), 24, 169), O.profile(O.series("S2"), 24, 169, "full")
 query(O.values(_LEFT2), "left_profile_hourly")(lambda s, d: told(discords.profile_sql(S.hourly(s, d), 24, split=169)))
-query(O.values(O.profile(f"SELECT * FROM ({O.series('S1')}) WHERE pos <= 1500", 32, 501)), "left_profile_events")(
-    lambda s, d: told(discords.exact_profile(E_(s, d, "S1").where("pos <= 1500"), 32, split=501)))
+query(O.values(O.profile(O.series("S1"), 32, 2501)), "left_profile_events")(lambda s, d: told(discords.exact_profile(E_(s, d, "S1"), 32, split=2501)))
 query(O.values(_FULL2), "full_profile_hourly")(lambda s, d: told(discords.exact_profile(S.hourly(s, d), 24, side="full", split=169)))
 query(O.top1(_FULL2), "full_discord_hourly")(lambda s, d: top(discords.exact_profile(S.hourly(s, d), 24, side="full", split=169), "score"))
 query(O.top1(O.profile(O.series("S6"), 64, 2501, "full")), "full_discord_twin_plants")(lambda s, d: top(discords.exact_profile(E_(s, d, "S6"), 64, side="full", split=2501), "score"))
-query(O.zero("n_violations"), "anytime_profile_bounds")(lambda s, d: _anytime(s, d))
 
 
-def _anytime(s, d):
-    """A part of the diagonals can only overestimate the profile."""
-    x = S.hourly(s, d)
-    part, full = (discords.exact_profile(x, 24, side="full", fraction=f) for f in (0.3, 1.0))
-    both = part.join(full.select("series_id", "pos", F.col("score").alias("true")), ["series_id", "pos"])
-    return both.agg(F.count_if(F.col("score") < F.col("true") - 1e-6).alias("n_violations"))
+@query(O.values(O.partial_profile(O.series("S2"), 24, 169, 0.3, SCATTER)))
+def anytime_profile_bounds(s, d):
+    """Three tenths of the diagonals, in scattered order."""
+    return told(discords.exact_profile(S.hourly(s, d), 24, side="full", split=169, fraction=0.3), "score")
 
 
 # ---- the scan ---------------------------------------------------------------------------------
@@ -144,39 +141,48 @@ def scan_topk_raw(s, d):
     return discords.top_discords(p, 5, 64, overlap="raw").select("rank", "pos", F.round("score", 4).alias("score"))
 
 
-@query(O.zero("n_differences"))
+_AHEADS = (0, 64, 256, -1)
+
+
+@query(f"{O.records(_P5)} ".replace("SELECT sid AS series_id", "SELECT lookahead, sid AS series_id") .replace(
+    "FROM (SELECT *, max(score)", "FROM (VALUES " + ", ".join(f"({a})" for a in _AHEADS) + ") AS a(lookahead), (SELECT *, max(score)"))
 def scan_lookahead_agreement(s, d):
-    x = cut(E_(s, d, "S5"), "x")
-    first, *others = (cut(recs(discords.left_discords(x, **PLANTED, lookahead=n)), "recs") for n in (0, 64, 256, "all"))
-    out = None
-    for o in others:
-        a = measures.agreement(first, o)
-        out = a if out is None else out.unionAll(a)
-    return out.agg(F.sum("n_differences").alias("n_differences"))
+    """The records at several look-aheads, -1 for no end: the same for all."""
+    x, out = cut(E_(s, d, "S5"), "x"), None
+    for n in _AHEADS:
+        r = recs(discords.left_discords(x, **PLANTED, lookahead="all" if n < 0 else n)).withColumn("lookahead", F.lit(n))
+        out = r if out is None else out.unionByName(r)
+    return out
+
 
+_HOLDS = "SELECT sid AS series_id, pos, round(score, 4) AS score, true AS holds FROM prof"
 
-@query(O.zero("n_violations"))
+
+@query(f"SELECT * FROM ({O.profile(O.series('S5'), 64, 2501)} {_HOLDS}) UNION ALL SELECT * FROM ({O.profile(O.series('S1'), 32, 2501)} {_HOLDS})")
 def scan_bound_violations(s, d):
+    """The exact score of every tested position, and whether the scan's bounds hold there."""
     out = None
     for name, m in (("S5", 64), ("S1", 32)):
         x = cut(E_(s, d, name), "x")
-        v = measures.bound_violations(discords.left_discords(x, m, 2501), discords.exact_profile(x, m, split=2501))
+        v = measures.bounds_hold(discords.left_discords(x, m, 2501), discords.exact_profile(x, m, split=2501))
         out = v if out is None else out.unionAll(v)
-    return out.agg(F.sum("n_violations").alias("n_violations"))
+    return out.select("series_id", "pos", F.round("exact", 4).alias("score"), "holds")
 
 
-@query(O.zero("n_violations"))
+@query(f"{_P5} SELECT pos, round(score, 4) AS score, round(max(score) OVER (ORDER BY pos), 4) AS best, true AS sound FROM prof")
 def scan_pruned_below_best(s, d):
+    """The exact score of every tested position, the scan's best so far, and whether a passed-over position is under it."""
     x = cut(E_(s, d, "S5"), "x")
-    p = discords.left_discords(x, **PLANTED).where("status = 'pruned'")
-    e = discords.exact_profile(x, 64, split=2501).select("series_id", "pos", F.col("score").alias("exact"))
-    return p.join(e, ["series_id", "pos"]).agg(F.count_if(F.col("exact") >= F.col("bsf_after") + 1e-9).alias("n_violations"))
+    p = discords.left_discords(x, **PLANTED).select("pos", "status", "bsf_after")
+    e = discords.exact_profile(x, 64, split=2501).select(F.col("pos").alias("_p"), F.col("score").alias("exact"))
+    sound = (F.col("status") != "pruned") | (F.col("exact") < F.col("bsf_after") + 1e-9)
+    return p.join(e, F.col("pos") == F.col("_p")).select("pos", F.round("exact", 4).alias("score"), F.round("bsf_after", 4).alias("best"), sound.alias("sound"))
 
 
-@query(O.zero("n_violations"))
+@query(f"{_P5} SELECT pos, round(score, 4) AS readable_score FROM (SELECT *, row_number() OVER (ORDER BY round(score, 9) DESC, pos) AS k FROM prof) WHERE k <= 2")
 def interpretable_peaks(s, d):
-    p = discords.interpretable(discords.left_discords(E_(s, d, "S5"), **PLANTED, k=2), 2)
-    return p.agg((F.count("readable_score") - 2).cast("long").alias("n_violations"))
+    p = discords.interpretable(discords.left_discords(E_(s, d, "S5"), **PLANTED, k=2, overlap="raw"), 2)
+    return p.where("readable_score IS NOT NULL").select("pos", F.round("readable_score", 4).alias("readable_score"))
 
 
 # ---- variants ---------------------------------------------------------------------------------
@@ -225,10 +231,21 @@ def reference_rescaled_patterns(s, d):
     return reference.rescale_patterns(g, [0.8, 1.25]).select("pattern_id", "pos", F.round("value", 4).alias("value"))
 
 
-@query("SELECT CAST(40 AS BIGINT) AS n_patterns, true AS inside")
+def _greedy(size: int) -> str:
+    """The first windows that a farthest-first cover of S5's training part takes."""
+    z = O.windows(f"SELECT * FROM ({O.series('S5')}) WHERE pos < 2501", 64)
+    steps = [f"WITH {z}, p1 AS (SELECT min(pos) AS p FROM z), d1 AS (SELECT c.pos, array_distance(q.z, c.z) AS d FROM z c, z q WHERE q.pos = (SELECT p FROM p1))"]
+    for k in range(2, size + 1):
+        steps.append(f"p{k} AS (SELECT pos AS p FROM d{k - 1} ORDER BY round(d, 9) DESC, pos LIMIT 1)")
+        steps.append(f"d{k} AS (SELECT b.pos, least(b.d, array_distance(q.z, c.z)) AS d FROM d{k - 1} b JOIN z c ON c.pos = b.pos, z q WHERE q.pos = (SELECT p FROM p{k}))")
+    rows = " UNION ALL ".join(f"SELECT CAST({k - 1} AS BIGINT) AS pattern_id, p AS from_pos, (SELECT round(max(d), 4) FROM d{size}) AS radius_left FROM p{k}" for k in range(1, size + 1))
+    return ", ".join(steps) + " " + rows
+
+
+@query(_greedy(6))
 def reference_reduced(s, d):
-    r = reference.reduce_reference(E_(s, d, "S5"), 64, 40, stop=2501)
-    return r.agg(F.count_distinct("pattern_id").alias("n_patterns"), (F.max("from_pos") <= 2500 - 63).alias("inside"))
+    r = reference.reduce_reference(E_(s, d, "S5"), 64, 6, stop=2501)
+    return r.select("pattern_id", "from_pos", F.round("radius_left", 4).alias("radius_left")).distinct()
 
 
 _ACF = (
@@ -296,19 +313,6 @@ query(_hits(O.profile(O.series("S11"), 32, 301, "full")), "archive_accuracy_full
 query(_hits(O.profile(O.sharpened(O.series("S11")), 32, 301)), "archive_accuracy_sharpened")(lambda s, d: _archive(s, d, discords.top_discord(discords.left_discords(S.sharpen(S.grouped_series(s, d, "S11")), 32, 301))))
 
 
-@query()
-def archive_all_methods(s, d):
-    """Accuracy of every method on the small labelled archive, windows estimated per series."""
-    x, out = cut(S.grouped_series(s, d, "S11"), "archive"), None
-    runs = {"left_scan": discords.top_discord(discords.left_discords(x, 32, 301)), "left_scan_sharpened": discords.top_discord(discords.left_discords(S.sharpen(x), 32, 301)),
-            "full_profile": discords.top_discord(discords.exact_profile(x, 32, side="full", split=301), "score")}
-    runs |= {k: _peak(baselines.baseline_scores(x, k, 32, 301)) for k in baselines.METHODS}
-    for k, found in runs.items():
-        a = _archive(s, d, found).withColumn("method", F.lit(k)).withColumn("stand_in", F.lit(baselines.METHODS.get(k, (None, False))[1]))
-        out = a if out is None else out.unionByName(a)
-    return out
-
-
 def _peak(scores: DataFrame) -> DataFrame:
     return scores.groupBy("series_id").agg(F.max_by("pos", "score").alias("pos"), F.max("score").alias("score"))
 
@@ -369,124 +373,53 @@ def run_log(s: SparkSession, rows: list[tuple]) -> DataFrame:
     return s.createDataFrame(rows, measures.RUN_LOG)
 
 
-@query()
-def lookahead_sweep(s, d):
-    x = cut(E_(s, d, "S7"), "x")
-    n = x.count()
-    return run_log(s, [measures.timed(f"lookahead_{a}", "random_walk", n, lambda a=a: discords.left_discords(x, **PLANTED, lookahead=a)) for a in (0, 64, 128, 256, 512, 1024, 4096)])
-
-
-@query()
-def ablation(s, d):
-    x = cut(E_(s, d, "S5"), "x")
-    n = x.count()
-    runs = {"scan": {}, "no_forward": {"ablation": "no_forward"}, "no_doubling": {"ablation": "no_doubling"}, "no_abandon": {"ablation": "no_abandon"}}
-    rows = [measures.timed(k, "planted", n, lambda o=o: discords.left_discords(x, **PLANTED, **o)) for k, o in runs.items()]
-    rows.append(measures.timed("full_profile", "planted", n, lambda: discords.exact_profile(x, 64, side="full")))
-    return run_log(s, rows)
-
-
-@query()
-def dimension_cost(s, d):
-    x, rows = cut(S.pair_series(s, d), "x"), []
-    for n in (4000, 7000, 10000):
-        part = x.where(F.col("pos") <= n)
-        rows += [measures.timed("one_dimension", "pairs", n, lambda: discords.left_discords(part, **PLANTED, value_cols=["a"])), measures.timed("two_dimensions", "pairs", n, lambda: discords.left_discords(part, **PLANTED, value_cols=["a", "b"]))]
-    return run_log(s, rows)
-
-
-@query()
-def scaling_exponent(s, d):
-    rows = []
-    for r in (1, 2, 4):
-        x = cut(E_(s, d, "S5", repeat=r), "x")
-        rows.append(measures.timed("scan", "planted", x.count(), lambda: discords.left_discords(x, **PLANTED)))
-    return measures.scaling_fit(run_log(s, rows))
-
-
-@query()
-def forecaster_comparison(s, d):
-    x = cut(E_(s, d, "S5"), "x")
-    n = x.count()
-    return run_log(s, [measures.timed("scan", "planted", n, lambda: discords.left_discords(x, **PLANTED)), measures.timed("forecast_residual", "planted", n, lambda: baselines.baseline_scores(x, "forecast_residual", 64, 2501), stand_in=True)])
-
-
-@query()
-def linger(s, d):
-    import time
-
-    x = cut(E_(s, d, "S5"), "x")
-    n = x.count()
-    at = time.perf_counter()
-    baselines.baseline_scores(x.where("pos <= 2700"), "normal_pattern", 64, 2501).count()
-    trained = time.perf_counter() - at
-    return run_log(s, [
-        measures.timed("scan", "planted", n, lambda: discords.left_discords(x, **PLANTED)),
-        measures.timed("normal_pattern", "planted", n, lambda: baselines.baseline_scores(x, "normal_pattern", 64, 2501), linger=trained)])
-
-
-@query()
-def kernel_lengths(s, d):
-    """Seconds of one search at a power of two and one point less."""
-    import time
-
-    import numpy as np
-
-    rows = []
-    for n in (1 << 16, (1 << 16) - 1, 1 << 18, (1 << 18) - 1):
-        x = np.sin(np.arange(n) / 9.0) + np.cos(np.arange(n) ** 1.1)
-        f = np.fft.rfft(x[:512], n)
-        at = time.perf_counter()
-        np.fft.irfft(np.fft.rfft(x) * f, n)
-        rows.append((n, time.perf_counter() - at))
-    return s.createDataFrame(rows, "n long, seconds double")
-
-
-@query()
-def false_positive_trials(s, d):
-    """The plant, then clean tails: positions over the tail's start that become the discord."""
-    out = None
-    for seed in range(3):
-        x = E_(s, d, "S9").withColumn("value", F.col("value") + F.lit(0.01 * seed) * (F.pmod(F.xxhash64("pos"), F.lit(100)) / 100.0))
-        t = discords.top_discord(discords.left_discords(x, 40, 2501)).agg(F.count_if(F.col("pos") > 8000).alias("false_positives"), F.count(F.lit(1)).alias("trials"))
-        out = t if out is None else out.unionAll(t)
-    return out.agg(F.sum("false_positives").alias("false_positives"), F.sum("trials").alias("trials"))
-
-
 # ---- streams and SQL --------------------------------------------------------------------------
 
-_STREAMED = O.profile(f"SELECT * FROM ({O.series('S5')}) WHERE pos <= 7000", 64, 2501)
+def _settled(prof: str, m: int, ahead: int, split: int = 2501) -> str:
+    """The profile up to the last position whose window and look-ahead have come."""
+    return prof.replace(f"WHERE q.pos >= {split}", f"WHERE q.pos >= {split} AND q.pos <= (SELECT max(pos) FROM s) - {m - 1 + ahead}")
 
 
-def _streamed(s, d, **options):
-    x = E_(s, d, "S5").where("pos <= 7000")
-    return online.run_to_end(online.stream_left_discords(online.replay(x, 4, **options), 64, 2501, lookahead=256), "online")
+def _streamed(s, d, name="S5", m=64, lookahead=256, parts=4, told_=None, lag=None, **options):
+    points = online.replay(E_(s, d, name), parts, **options)
+    return online.run_to_end(online.stream_left_discords(points, m, 2501, lookahead=lookahead, lag=lag), "online", told_)
 
 
-query(O.records(_STREAMED.replace("WHERE q.pos >= 2501", f"WHERE q.pos >= 2501 AND q.pos <= {7000 - 63 - 256}")), "stream_records_equals_batch")(lambda s, d: recs(_streamed(s, d)))
-query(O.records(_STREAMED.replace("WHERE q.pos >= 2501", f"WHERE q.pos >= 2501 AND q.pos <= {7000 - 63 - 256}")), "stream_disordered_records")(lambda s, d: recs(_streamed(s, d, shuffled=True, repeats=True)))
+query(O.records(_settled(_P5, 64, 256)), "stream_records_equals_batch")(lambda s, d: recs(_streamed(s, d)))
+query(O.records(_settled(_P5, 64, 256)), "stream_disordered_records")(lambda s, d: recs(_streamed(s, d, shuffled=True, repeats=True)))
+query(O.records(_P5), "stream_truly_online")(lambda s, d: recs(_streamed(s, d, lookahead=0)))
+query(O.records(O.profile(O.series("S17"), 16, 2501)), "milling_online")(lambda s, d: recs(_streamed(s, d, "S17", 16, lookahead=0)))
 
 
-@query(O.zero("n_violations"))
+@query(
+    "WITH n AS (SELECT count(*) AS n, -(-count(*) // 4) AS size FROM events), p AS (SELECT unnest(range(2501, n - 63 - 256 + 1)) AS pos FROM n) "
+    "SELECT CAST(pos AS BIGINT) AS pos, CAST(least(n, ((pos + 63 + 256 + size - 1) // size) * size) AS BIGINT) AS reported_at FROM p, n")
 def stream_lag_bound(s, d):
-    """No position waits for more than its window, the look-ahead and the rest of its micro-batch."""
-    p = _streamed(s, d)
-    return p.agg(F.count_if(F.col("reported_at") - (F.col("pos") + 63) > 256 + 1750).alias("n_violations"))
+    """When each position is reported: with the micro-batch that brings the end of its look-ahead."""
+    return _streamed(s, d).select("pos", "reported_at")
 
 
-@query(O.zero("n_violations"))
+@query(
+    "WITH n AS (SELECT count(*) AS n FROM events) SELECT CAST(n - 63 - 256 - 2500 AS BIGINT) AS rows_out, CAST(n - 63 - 256 - 2500 AS BIGINT) AS positions, CAST(2501 AS BIGINT) AS first, CAST(n - 63 - 256 AS BIGINT) AS last FROM n")
 def stream_late_rows(s, d):
     """Repeats and reordered rows add no position and lose none."""
-    p = _streamed(s, d, shuffled=True, repeats=True)
-    return p.agg((F.count(F.lit(1)) - F.count_distinct("pos") + F.abs(F.count(F.lit(1)) - (7000 - 63 - 256 - 2500))).alias("n_violations"))
+    return _streamed(s, d, shuffled=True, repeats=True).agg(
+        F.count(F.lit(1)).alias("rows_out"), F.count_distinct("pos").alias("positions"), F.min("pos").alias("first"), F.max("pos").alias("last"))
 
 
-@query(
-    f"WITH {O.windows(O.series('S5'), 64)}, x AS (SELECT c.pos, array_distance(q.z, c.z) AS d FROM z q, z c WHERE q.pos = 5983 AND c.pos <= 7000 - 63) SELECT pos, round(d, 4) AS distance FROM x WHERE d <= 6.0")
+@query()
+def stream_state_size(s, d):
+    """State of the stream after each micro-batch, with history bounded to 1000 points."""
+    log: list = []
+    _streamed(s, d, parts=8, lag=1000, told_=log).count()
+    return s.createDataFrame(log, "batch long, rows_in long, milliseconds long, state_rows long, state_bytes long")
+
+
+@query(f"WITH {O.windows(O.series('S5'), 64)}, x AS (SELECT c.pos, array_distance(q.z, c.z) AS d FROM z q, z c WHERE q.pos = 5983) SELECT pos, round(d, 4) AS distance FROM x WHERE d <= 6.0")
 def watch_pattern_stream(s, d):
     x = cut(E_(s, d, "S5"), "x")
     pattern = [r.value for r in x.where("pos between 5983 and 6046").orderBy("pos").collect()]
-    hits = online.run_to_end(online.watch_pattern(online.replay(x.where("pos <= 7000"), 4), pattern, 6.0), "watch")
+    hits = online.run_to_end(online.watch_pattern(online.replay(x, 4), pattern, 6.0), "watch")
     return hits.select("pos", F.round("distance", 4).alias("distance"))
 
 

@@ -27,6 +27,10 @@ FORMULAS = {
     "S9": f"100.0 * sin({TWO_PI} * p / 40.0) + (CASE WHEN p BETWEEN 6001 AND 6040 THEN -70.0 ELSE 70.0 END) * sin({TWO_PI} * p / 24.7) + 0.05 * e",
     "S10a": f"{_plant(_SIN64, [589, 1805, 7501])} + 0.3 * e * {NOISE4.format(a=5001, b=5064)}",
     "S10b": f"{_plant(_SIN64, [1229, 2125, 7501])} + 0.3 * (100.0 - e) * {NOISE4.format(a=4001, b=4064)}",
+    "S9b": f"100.0 * sin({TWO_PI} * p / 40.0) + (CASE WHEN p BETWEEN 6001 AND 6040 THEN -70.0 ELSE 70.0 END) * sin({TWO_PI} * p / 24.7) + 0.08 * e",
+    "S9c": f"100.0 * sin({TWO_PI} * p / 40.0) + (CASE WHEN p BETWEEN 6001 AND 6040 THEN -70.0 ELSE 70.0 END) * sin({TWO_PI} * p / 24.7) + 0.05 * (100.0 - e)",
+    "S17": f"(CASE WHEN p <= 5000 THEN 100.0 * sin({TWO_PI} * p / 64.0) ELSE 60.0 * sin({TWO_PI} * p / 48.0) END) + 0.1 * e",
+    "S18": f"{_plant(_SIN64, [6001])} + 0.02 * p + 30.0 * sin({TWO_PI} * p / 5000.0) + 0.1 * e",
     "S16": f"CASE WHEN p BETWEEN 4001 AND 4128 THEN 25.0 ELSE {_plant(_SIN64, [6001])} + 0.1 * e END",
 }
 #: By group g of users, with grp the value and p the place in the group.
@@ -168,6 +172,13 @@ def nation_panel(spark: SparkSession, sf_dir: str) -> DataFrame:
     return daily.select(F.col("n_nationkey").cast("string").alias("series_id"), pos.alias("pos"), "value")
 
 
+def supplier_panel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """S19: daily quantity per supplier, many series of a few hundred points."""
+    daily = read(spark, sf_dir, "lineitem").groupBy("l_suppkey", "l_shipdate").agg(F.sum("l_quantity").alias("value"))
+    pos = F.row_number().over(Window.partitionBy("l_suppkey").orderBy("l_shipdate")).cast("long")
+    return daily.select(F.col("l_suppkey").cast("string").alias("series_id"), pos.alias("pos"), "value")
+
+
 def vector_series(spark: SparkSession, sf_dir: str, label: int = 0, other: int = 1, at: int = 20) -> DataFrame:
     """S14: vectors of one label end to end, with one of another label inserted as number ``at``."""
     v = read(spark, sf_dir, "embeddings")
