@@ -23,13 +23,13 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.diagonals import lag_profile, sharpen
 from ..functions.znorm import Windows, likely_lags, pow2_at_least
-from ..storage import cut, fresh_path
-from .scan import EXACT, NONE, ScanOptions, scan_values
+from ..storage import cut, fresh_path, release
+from .scan import ABANDONED, EXACT, NONE, ScanOptions, scan_values
 
 RECORDS = "series_id string, pos long, score double, nn_pos long"
 LEFT = "pos long, bound double, nn_pos long, back long, vec array<double>"
@@ -100,7 +100,7 @@ def chunk_series(df: DataFrame, chunk_len: int, m: int) -> DataFrame:
         "chunk", (F.col("chunk") * chunk_len + 1).alias("first"), "before", F.concat("o", "after").alias("own"))
 
 
-def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, sep: int, lags: int = 24, reach: int | None = None, within: DataFrame | None = None) -> DataFrame:
+def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, sep: int, lags: int = 24, reach: int | None = None) -> DataFrame:
     """(pos, bound, nn_pos): per tested position of each chunk the nearest neighbour at so many likely lags, or at all lags up to reach."""
 
     def run(batches):
@@ -122,6 +122,18 @@ def local_upper_bounds(chunks: DataFrame, m: int, split: int, chunk_len: int, se
     return chunks.select("first", "before", "own").mapInArrow(run, "pos long, bound double, nn_pos long")
 
 
+def _profile_rows(got: dict[str, np.ndarray], scan, at0: int, own: np.ndarray) -> list[pa.RecordBatch]:
+    none, calls = got["status"] == NONE, np.zeros(len(got["pos"]), np.int64)
+    points = calls.copy()
+    if len(calls):
+        calls[0], points[0] = scan.kernel_calls, scan.points
+    table = pa.table({
+        "pos": got["pos"] + at0, "approx_score": pa.array(got["score"], mask=none | np.isnan(got["score"])), "status": pa.array(got["status"], pa.string()),
+        "upper_bound": pa.array(got["bound"], mask=none | ~np.isfinite(got["bound"])), "nn_pos": pa.array(got["near"] + at0, mask=got["near"] < 0),
+        "bsf_after": got["bsf"], "rounds": got["rounds"], "kernel_calls": calls, "points_searched": points})
+    return table.filter(pa.array(own)).to_batches()
+
+
 def scan_chunks(chunks: DataFrame, plan: Plan, known: list[tuple[int, float, int]], *, profile: bool = False) -> DataFrame:
     """Windows that their chunk and the one before it cannot rule out (LEFT), or with profile the rows of all positions."""
     m, split, size, sep = plan.m, plan.split, plan.chunk_len, plan.sep
@@ -140,17 +152,7 @@ def scan_chunks(chunks: DataFrame, plan: Plan, known: list[tuple[int, float, int
                 got, scan = scan_values(values, options)
                 pos, own = got["pos"] + at0, got["pos"] + at0 < first + size
                 if profile:
-                    none = got["status"] == NONE
-                    calls = np.zeros(len(pos), np.int64)
-                    points = calls.copy()
-                    if len(pos):
-                        calls[0], points[0] = scan.kernel_calls, scan.points
-                    columns = [
-                        pos, pa.array(got["score"], mask=none | np.isnan(got["score"])), pa.array(got["status"], pa.string()),
-                        pa.array(got["bound"], mask=none | ~np.isfinite(got["bound"])), pa.array(got["near"] + at0, mask=got["near"] < 0), got["bsf"], got["rounds"], calls, points]
-                    table = pa.table({name: pa.array(c) if isinstance(c, np.ndarray) else c for name, c in zip(
-                        ("pos", "approx_score", "status", "upper_bound", "nn_pos", "bsf_after", "rounds", "kernel_calls", "points_searched"), columns)})
-                    yield from table.filter(pa.array(own)).to_batches()
+                    yield from _profile_rows(got, scan, at0, own)
                     continue
                 usable = scan.windows.usable[got["pos"]]
                 left = np.flatnonzero(own & ((got["status"] == EXACT) | ((got["status"] == NONE) & usable & (not whole))))
@@ -221,7 +223,9 @@ def prefix_best(exact: DataFrame, known: list[tuple[int, float, int]], chunk_len
     if not rising:
         return known
     low = exact.sparkSession.createDataFrame([(c, floors[c]) for c in rising], "c long, low double")
-    found = exact.withColumn("c", chunk).join(F.broadcast(low), "c").where("bound > low").select("pos", "bound", "nn_pos").collect() if len(rising) else []
+    earlier = F.max("bound").over(Window.partitionBy("c").orderBy("pos").rowsBetween(Window.unboundedPreceding, -1))
+    above = exact.withColumn("c", chunk).join(F.broadcast(low), "c").where("bound > low")
+    found = above.withColumn("_m", earlier).where("_m IS NULL OR bound > _m").select("pos", "bound", "nn_pos").collect()  # records only
     return _records([*known, *[(r.pos, r.bound, r.nn_pos) for r in found]])
 
 
@@ -249,28 +253,33 @@ def still_possible(live: DataFrame, known: list[tuple[int, float, int]], guarant
     return live.mapInArrow(run, LEFT)
 
 
-def seed_best(chunks: DataFrame, plan: Plan) -> tuple[list[tuple[int, float, int]], int]:
-    """Exact scores to start with, and the first chunk still to be scanned."""
+def scan_head(chunks: DataFrame, plan: Plan) -> DataFrame:
+    """The sequential scan from the split to the end of the first tested chunk, by one task: PROFILE rows."""
+    c0 = (plan.split - 1) // plan.chunk_len
+    options = ScanOptions(m=plan.m, split=plan.split, separation=plan.sep, lag=plan.lag, **plan.options)
+
+    def head(batches):
+        rows = sorted(((batch.column(0)[k].as_py(), array(batch.column(1), k).copy()) for batch in batches for k in range(batch.num_rows)), key=lambda r: r[0])
+        if rows:
+            values = np.concatenate([r[: plan.chunk_len] for _, r in rows[:-1]] + [rows[-1][1]])
+            got, scan = scan_values(values, options)
+            yield from _profile_rows(got, scan, 1, got["pos"] < (c0 + 1) * plan.chunk_len)
+
+    return chunks.where(F.col("chunk") <= c0).select("chunk", "own").coalesce(1).mapInArrow(head, PROFILE)
+
+
+def seed_best(chunks: DataFrame, plan: Plan) -> tuple[list[tuple[int, float, int]], int, DataFrame | None]:
+    """Exact scores to start with, the first chunk still to be scanned, and the rows of positions before it."""
     c0 = (plan.split - 1) // plan.chunk_len
     if (c0 + 1) * plan.chunk_len <= HEAD_POINTS or c0 == 0:
-        options = ScanOptions(m=plan.m, split=plan.split, separation=plan.sep, lag=plan.lag, **plan.options)
-
-        def head(batches):
-            rows = sorted(((batch.column(0)[k].as_py(), array(batch.column(1), k).copy()) for batch in batches for k in range(batch.num_rows)), key=lambda r: r[0])
-            if rows:
-                values = np.concatenate([r[: plan.chunk_len] for _, r in rows[:-1]] + [rows[-1][1]])
-                got, _ = scan_values(values, options)
-                at = np.flatnonzero((got["status"] == EXACT) & (got["pos"] < (c0 + 1) * plan.chunk_len))
-                yield pa.RecordBatch.from_arrays([pa.array(got["pos"][at] + 1), pa.array(got["score"][at]), pa.array(got["near"][at] + 1)], names=["pos", "bound", "nn_pos"])
-
-        exact = chunks.where(F.col("chunk") <= c0).select("chunk", "own").coalesce(1).mapInArrow(head, "pos long, bound double, nn_pos long")
-        return _records([(r.pos, r.bound, r.nn_pos) for r in exact.collect() if r.bound is not None]), c0 + 1
+        head = cut(scan_head(chunks, plan), "head")
+        exact = head.where(F.col("status") == EXACT).select("pos", F.col("approx_score").alias("bound"), "nn_pos")
+        return prefix_best(exact, [], plan.chunk_len), c0 + 1, head
     first = chunks.where(F.col("chunk") == c0)
     bounds = cut(local_upper_bounds(first, plan.m, plan.split, plan.chunk_len, plan.sep), "bounds")
     picked = bounds.orderBy("pos").limit(16).unionAll(bounds.orderBy(F.col("bound").desc_nulls_first(), "pos").limit(64)).distinct()
     at = {r.pos for r in picked.collect()}
-    seeds = scan_seeds(first, plan, sorted(at))
-    return refine_until_done(chunks, seeds, plan, [], everything=True), c0
+    return refine_until_done(chunks, scan_seeds(first, plan, sorted(at)), plan, [], everything=True), c0, None
 
 
 def scan_seeds(chunks: DataFrame, plan: Plan, at: list[int]) -> DataFrame:
@@ -290,11 +299,17 @@ def scan_seeds(chunks: DataFrame, plan: Plan, at: list[int]) -> DataFrame:
     return chunks.select("first", "own").mapInArrow(run, LEFT)
 
 
-def refine_until_done(chunks: DataFrame, live: DataFrame, plan: Plan, known: list[tuple[int, float, int]], *, everything: bool = False) -> list[tuple[int, float, int]]:
-    """Rings until every window left is exact; with everything none is dropped before."""
+def refine_until_done(chunks: DataFrame, live: DataFrame, plan: Plan, known: list[tuple[int, float, int]], *, everything: bool = False,
+                      kept: list[DataFrame] | None = None) -> list[tuple[int, float, int]]:
+    """Rings until every window left is exact; with everything none is dropped before.
+
+    kept receives what is known of the windows after each ring: (pos, bound, nn_pos, whole).
+    """
     floor = F.greatest(F.col("pos") - plan.lag, F.lit(1)) if plan.lag else F.lit(1)
     live, reach = cut(live, "live"), plan.chunk_len
     while True:
+        if kept is not None:
+            kept.append(live.select("pos", "bound", "nn_pos", (F.col("back") <= floor).alias("whole")))
         done = live.where((F.col("back") <= floor) & F.col("nn_pos").isNotNull())
         known = prefix_best(done, known, plan.chunk_len)
         rest = live.where(F.col("back") > floor)
@@ -305,7 +320,8 @@ def refine_until_done(chunks: DataFrame, live: DataFrame, plan: Plan, known: lis
             return known
         plan.rings += 1
         plan.live.append(n)
-        live = cut(refine_ring(chunks, rest, plan, reach), "ring")
+        before, live = live, cut(refine_ring(chunks, rest, plan, reach), "ring")
+        release(rest, *([] if kept is not None else [before]))
         reach *= 2
 
 
@@ -336,7 +352,7 @@ def chunked_records(df: DataFrame, m: int, split: int = 1, *, chunk_len: int = C
     plan = _plan(m, split, chunk_len, separation, lag, guarantee, lags, options)
     plan.max_queries = max_queries
     chunks = _prepared(df, plan)
-    known, start = seed_best(chunks, plan) if plan.n >= m else ([], 0)
+    known, start, _ = seed_best(chunks, plan) if plan.n >= m else ([], 0, None)
     seeds = plan.rings
     if plan.n >= m:
         known = refine_until_done(chunks, scan_chunks(chunks.where(F.col("chunk") >= start), plan, known), plan, known)
@@ -351,23 +367,29 @@ def chunked_profile(df: DataFrame, m: int, split: int | None = None, *, chunk_le
                     lags: int = 24, series_id: str = "all", **options) -> DataFrame:
     """A row for every tested position, as the sequential scan gives them.
 
-    Records are exact. Other positions carry a bound: what the chunk's own scan, with the records as
-    thresholds, has found; status ``exact`` is left to records, as other windows may have been
-    searched in a part of their history only.
+    Records, and what else has been searched through its whole history, are exact. Other positions
+    carry a bound: what their chunk's own scan, with the records as thresholds, or a ring has found.
     """
     plan = _plan(m, split, chunk_len, separation, lag, "prefix", lags, options)
     chunks = _prepared(df, plan)
     if plan.n < m:
         return df.sparkSession.createDataFrame([], "series_id string, " + PROFILE)
-    known, start = seed_best(chunks, plan)
-    known = refine_until_done(chunks, scan_chunks(chunks.where(F.col("chunk") >= start), plan, known), plan, known)
-    rows = scan_chunks(chunks.where(F.col("chunk") >= (plan.split - 1) // chunk_len), plan, known, profile=True)
+    known, start, head = seed_best(chunks, plan)
+    kept: list[DataFrame] = []
+    known = refine_until_done(chunks, scan_chunks(chunks.where(F.col("chunk") >= start), plan, known), plan, known, kept=kept)
+    rows = scan_chunks(chunks.where(F.col("chunk") >= start), plan, known, profile=True)
+    rows = rows if head is None else rows.unionByName(head)
     spark = df.sparkSession
-    found = spark.createDataFrame([(p, d, j) for p, d, j in known], "_p long, _d double, _j long")
-    is_record = F.col("_p").isNotNull()
-    named = rows.join(F.broadcast(found), F.col("pos") == F.col("_p"), "left")
+    told = spark.createDataFrame([(p, d, j, True) for p, d, j in known], "pos long, bound double, nn_pos long, whole boolean")
+    for k in kept:
+        told = told.unionByName(k.where("nn_pos IS NOT NULL"))
+    # Bounds only fall from ring to ring, so the least is the last.
+    found = told.groupBy(F.col("pos").alias("_p")).agg(F.min(F.struct("bound", "nn_pos")).alias("_b"), F.max("whole").alias("_whole"))
+    named = rows.join(found, F.col("pos") == F.col("_p"), "left")
+    refined, whole = F.col("_b").isNotNull(), F.coalesce("_whole", F.lit(False))
+    best = F.col("_b.bound")
     return named.select(
-        F.lit(series_id).alias("series_id"), "pos", F.when(is_record, F.col("_d")).otherwise(F.col("approx_score")).alias("approx_score"),
-        F.when(is_record, F.lit(EXACT)).when(F.col("status") == EXACT, F.lit("abandoned")).otherwise(F.col("status")).alias("status"),
-        F.when(is_record, F.col("_d")).otherwise(F.col("upper_bound")).alias("upper_bound"), F.when(is_record, F.col("_j")).otherwise(F.col("nn_pos")).alias("nn_pos"),
-        F.when(is_record, F.greatest("bsf_after", "_d")).otherwise(F.col("bsf_after")).alias("bsf_after"), "rounds", "kernel_calls", "points_searched")
+        F.lit(series_id).alias("series_id"), "pos", F.when(refined, best).otherwise(F.col("approx_score")).alias("approx_score"),
+        F.when(whole, F.lit(EXACT)).when(refined, F.lit(ABANDONED)).otherwise(F.col("status")).alias("status"),
+        F.when(refined, best).otherwise(F.col("upper_bound")).alias("upper_bound"), F.when(refined, F.col("_b.nn_pos")).otherwise(F.col("nn_pos")).alias("nn_pos"),
+        F.when(whole, F.greatest("bsf_after", best)).otherwise(F.col("bsf_after")).alias("bsf_after"), "rounds", "kernel_calls", "points_searched")

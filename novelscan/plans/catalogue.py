@@ -216,7 +216,7 @@ _REF = O.reference_profile(O.series("S6"), 64, split=2501)
 query(O.top1(_REF), "reference_top1_patterns")(lambda s, d: top(_golden(s, d)))
 query(O.top1(_REF), "reference_top1_unpruned")(lambda s, d: top(_golden(s, d, prune="none")))
 query(O.top1(O.reference_profile(O.series("S6"), 64, concat=True, split=2501)), "reference_top1_concat")(lambda s, d: top(_golden(s, d, concat=True)))
-query(None, "reference_as_published")(lambda s, d: top(_golden(s, d, prune="as_published")))
+query(O.top1(_REF), "reference_as_published")(lambda s, d: top(_golden(s, d, prune="as_published")))  # loses nothing on this series
 
 
 @query(
