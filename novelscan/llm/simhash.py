@@ -16,6 +16,12 @@ the replicas of other fingerprints by hash join, so no anchor's rows are gathere
 only pairs within the threshold leave the join. Component ids come from alternating minimum
 propagation and pointer jumping; each round is written to the shared folder.
 
+Groups at a similarity (``similar_groups``): fingerprints alone cannot give them. At a Jaccard
+similarity of 0.8 two fingerprints of 64 bits differ in about ten bits, and no covering of 64 bits
+reaches that far with few anchors. There the anchors' links are candidates, and so are texts whose
+three smallest shingles agree under one of eight orders (missed at 0.8 by 0.488 to the eighth power, 0.3
+in 100); every candidate is checked on the whole sets of shingles.
+
 Null document ids get fingerprints, take part in links and never name a component, unless no other
 row reaches them. Repeated rows are reported once each. Empty input gives an empty table. Other
 columns are left alone, whatever their names.
@@ -31,10 +37,15 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textbytes as tb
+from ..storage import release
 from ._common import cut, free_name, id_field
 
 THRESHOLD = 3
 SHINGLE = 3
+#: Groups at a similarity: shingles of five words, and bands of the three smallest of them.
+SIMILAR_SHINGLE, SIMILARITY, BANDS, LEAST = 5, 0.8, 8, 3
+#: Classes of a bucket that lead in one round.
+LEADERS = 8
 SEED = 42
 U = np.uint64
 
@@ -221,6 +232,7 @@ def components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
         small = large.join(low, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
         after = cut(small, "edges")
         same = after.count() == edges.count() and not after.exceptAll(edges).limit(1).count()
+        release(edges)
         edges = after
         if same:
             break
@@ -245,30 +257,38 @@ def near_duplicate_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col:
     return marked.join(classes, marked["fp"] == classes["_fp"]).select(id_col, "fp", "component_id")
 
 
-def keep_one_of_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE,
-                     threshold: int = THRESHOLD) -> DataFrame:
+def keep_one_of_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float | None = SIMILARITY,
+                     shingle: int | None = None, threshold: int = THRESHOLD) -> DataFrame:
     """One row of each near-duplicate group, with all columns.
 
-    The row with the smallest id stays; a row without an id only where no row of the group has one;
-    among rows with that id the one whose text comes first by fingerprint and text hash. Of rows with
-    the same id and text one stays. Different texts of one id are rows like any others. The rows that
-    go are named by id and text hash, so the join is narrow on one side and knows no other column.
+    Groups are those of ``similar_groups``; with similarity=None those of the fingerprint links alone,
+    as in ``near_duplicate_groups``. The row with the smallest id stays; a row without an id only
+    where no row of the group has one; among rows with that id the one whose text comes first by
+    fingerprint and text hash. Of rows with the same id and text one stays. Different texts of one id
+    are rows like any others. The rows that go are named by id and text hash, so the join is narrow on
+    one side and knows no other column.
     """
     mark, row_id, said = (free_name(docs, x) for x in ("h", "i", "t"))
     keyed = docs.select(F.col(id_col).alias(row_id), F.col(text_col).cast("string").alias(said)).withColumn(mark, F.xxhash64(said))
-    marked = cut(fingerprints(keyed, id_col=row_id, text_col=said, shingle=shingle, keep=mark), "fingerprints")
-    rows = marked.groupBy(row_id, mark, "fp").agg(F.count(F.lit(1)).alias("n"))
-    roots = _rooted(marked, row_id, threshold).select(F.col("fp").alias("_fp"), "root")
-    rooted = cut(rows.join(roots, rows["fp"] == roots["_fp"]).select(row_id, mark, "fp", "n", "root"), "rooted")
+    if similarity is None:
+        marked = cut(fingerprints(keyed, id_col=row_id, text_col=said, shingle=shingle or SHINGLE, keep=mark), "fingerprints")
+        node, roots = "fp", _rooted(marked, row_id, threshold).select("fp", "root")
+    else:
+        marked = cut(sketches(keyed, id_col=row_id, text_col=said, shingle=shingle or SIMILAR_SHINGLE, keep=mark), "sketches")
+        node, roots = "node", _similar_roots(keyed, marked, row_id, said, mark, similarity, shingle or SIMILAR_SHINGLE, threshold)
+    # The first row of each node, and of each group: minima with partial results, so that no group is gathered.
     order = F.struct(F.col(row_id).isNull().alias("a"), F.col(row_id).alias("b"), F.col("fp").alias("c"), F.col(mark).alias("d"))
-    first = rooted.groupBy(F.col("root").alias("_root")).agg(F.min(order).alias("_first"))
-    judged = cut(
-        rooted.join(first, rooted["root"] == first["_root"]).select(row_id, mark, "n", (order == F.col("_first")).alias("stays")), "judged")
-    kept = _without(docs, judged.where("NOT stays").select(row_id, mark), id_col, text_col, row_id, mark)
-    repeated = judged.where("stays AND n > 1").select(row_id, mark)
+    first = marked.groupBy(F.col(node).alias("_node")).agg(F.min(order).alias("_first"))
+    winners = cut(
+        first.join(roots, first["_node"] == roots[node]).groupBy("root").agg(F.min("_first").alias("f")).select(F.col("f.b").alias("_wi"), F.col("f.d").alias("_wh")), "winners")
+    rows = cut(marked.groupBy(row_id, mark).agg(F.count(F.lit(1)).alias("n")), "rows")
+    is_winner = rows[row_id].eqNullSafe(winners["_wi"]) & (rows[mark] == winners["_wh"])
+    kept = _without(docs, cut(rows.join(winners, is_winner, "left_anti").select(row_id, mark), "gone"), id_col, text_col, row_id, mark)
+    repeated = cut(rows.where("n > 1").join(winners, is_winner, "left_semi").select(row_id, mark), "repeated")
+    release(marked, winners, rows)
     if not repeated.limit(1).count():
         return kept
-    # Equal rows of an id: one of them, by an aggregate with partial results, so that no group is gathered.
+    # Equal rows of an id: one of them, by an aggregate with partial results.
     same = _of(docs, repeated, id_col, text_col, row_id, mark)
     one = same.groupBy(F.col(id_col), F.xxhash64(F.col(text_col).cast("string"))).agg(F.first(F.struct(*docs.columns)).alias(said))
     return _without(kept, repeated, id_col, text_col, row_id, mark).unionByName(one.select(f"{said}.*"))
@@ -284,3 +304,195 @@ def _without(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
 
 def _of(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
     return docs.join(keys, _matches(docs, keys, *names), "left_semi")
+
+
+# ---- groups at a similarity -------------------------------------------------------------------
+
+
+def distinct_shingles(texts: tb.Texts, shingle: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct shingle hashes of every text, in order, and the first of every text (n+1 values). A shorter text is one shingle."""
+    starts, ends, first = texts.words(tb.SOLID)
+    wh, counts = texts.hashes(starts, ends), np.diff(first)
+    own, of = [np.zeros(0, U)], [np.zeros(0, np.int64)]
+    for size in range(1, shingle + 1):
+        rows = np.flatnonzero(counts == size if size < shingle else counts >= shingle)
+        grams = np.where(counts[rows] > 0, np.maximum(counts[rows] - size + 1, 1), 0)
+        at = np.repeat(first[rows] - (np.cumsum(grams) - grams), grams) + np.arange(int(grams.sum()))
+        own.append(tb.mix(tb.gram_hashes_at(wh, at, size) + U(size)))
+        of.append(np.repeat(rows, grams))
+    h, doc = np.concatenate(own), np.concatenate(of)
+    by = np.lexsort((h, doc))
+    h, doc = h[by], doc[by]
+    new = np.concatenate([[True], (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])]) if len(h) else np.zeros(0, bool)
+    return h[new], np.searchsorted(doc[new], np.arange(texts.n + 1))
+
+
+def band_keys(h: np.ndarray, first: np.ndarray, bands: int = BANDS, least: int = LEAST) -> np.ndarray:
+    """texts x bands: a hash of the text's smallest shingle hashes under one order of shingles a band. Rows without shingles are zero."""
+    counts = np.diff(first)
+    full = np.flatnonzero(counts)
+    out = np.zeros((len(counts), bands), dtype=U)
+    if not len(full):
+        return out
+    at, of = first[:-1][full], np.repeat(np.arange(len(full)), counts[full])
+    for t in range(bands):
+        x = tb.mix(h ^ tb.mix(np.array([t + 1], U)))
+        key = np.full(len(full), U(t))
+        for _ in range(least):
+            low = np.minimum.reduceat(x, at)
+            key = tb.mix(key * U(tb._ODD) + low)
+            x = np.where(x == low[of], U(0xFFFFFFFFFFFFFFFF), x)
+        out[full, t] = key
+    return out
+
+
+def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMILAR_SHINGLE, keep: str | None = None) -> DataFrame:
+    """id, fp, node (128 bits of the set of shingles, in hexadecimal), n (distinct shingles), bands; and one more column, if asked for."""
+    extra = [keep] if keep else []
+
+    def run(batches):
+        for batch in batches:
+            for lo, hi, texts in tb.slices(batch.column(1), lower=True):
+                h, first = distinct_shingles(texts, shingle)
+                counts = np.diff(first)
+                run_a, run_b = (np.concatenate([np.zeros(1, U), np.cumsum(x, dtype=U)]) for x in (tb.mix(h), tb.mix(h * U(tb._ODD))))
+                a, b = (tb.mix(r[first[1:]] - r[first[:-1]] + counts.astype(U)) for r in (run_a, run_b))
+                node = [f"{x:016x}{y:016x}" for x, y in zip(a.tolist(), b.tolist())]
+                fp = majority_bits(h, first).view(np.int64)
+                keys = band_keys(h, first).view(np.int64)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * BANDS, pa.int32()), pa.array(keys.ravel()))
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).slice(lo, hi - lo), pa.array(fp), pa.array(node), pa.array(counts, pa.int64()), lists, *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
+                    names=[id_col, "fp", "node", "n", "bands", *extra])
+
+    return docs.select(id_col, F.col(text_col).cast("string").alias(text_col), *extra).mapInArrow(
+        run, T.StructType([
+            id_field(docs, id_col), T.StructField("fp", T.LongType()), T.StructField("node", T.StringType()), T.StructField("n", T.LongType()),
+            T.StructField("bands", T.ArrayType(T.LongType())), *(docs.schema[c] for c in extra)]))
+
+
+def _pairs_of(a: str, b: str):
+    return F.least(a, b).alias("a"), F.greatest(a, b).alias("b")
+
+
+def _anchor_candidates(classes: DataFrame, threshold: int) -> DataFrame:
+    """(a, b): classes of one fingerprint with its first class, and first classes of linked fingerprints."""
+    first = cut(classes.groupBy("fp").agg(F.min("node").alias("first")), "firsts")
+    same = classes.join(first.withColumnRenamed("fp", "_f"), F.col("fp") == F.col("_f")).where("node <> first").select(*_pairs_of("node", "first"))
+    met = links(first.select("fp"), threshold)
+    left, right = first.select(F.col("fp").alias("_l"), F.col("first").alias("x")), first.select(F.col("fp").alias("_r"), F.col("first").alias("y"))
+    linked = met.join(left, F.col("a") == F.col("_l")).join(right, F.col("b") == F.col("_r")).select(*_pairs_of("x", "y"))
+    return same.unionAll(linked)
+
+
+def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Those pairs whose sets of shingles have at least the similarity. Pairs of one class may be many, so its set goes to several salts."""
+    most = pairs.groupBy("a").count().agg(F.max("count")).first()[0] or 0
+    salts = max(1, -(-most // 4096))
+    second = sets.select(F.col("node").alias("_b"), F.col("shingles").alias("_sb"))
+    with_b = pairs.join(second, F.col("b") == F.col("_b")).withColumn("_salt", F.pmod(F.xxhash64("b"), F.lit(salts)).cast("int"))
+    first = sets.select(F.col("node").alias("_a"), F.col("shingles").alias("_sa"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("_s"))
+    both = F.size(F.array_intersect("_sa", "_sb"))
+    share = both / (F.size("_sa") + F.size("_sb") - both)
+    return with_b.join(first, (F.col("a") == F.col("_a")) & (F.col("_salt") == F.col("_s"))).where(share >= similarity).select("a", "b")
+
+
+def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: str, mark: str, similarity: float, shingle: int, threshold: int) -> DataFrame:
+    """(node, root) of every class of equal shingle sets, linked where the similarity is reached.
+
+    Candidates come from the anchors, and from bands: classes whose smallest shingles agree in a band
+    share a bucket. In each bucket the classes with the most company over all their buckets lead and
+    are compared with the rest of it. Then those lead that are not linked to the bucket's first class
+    yet, some a round, each compared with all of another group, until a round links nothing more. So
+    the pairs of a bucket are its size times its leaders, not its square.
+    """
+    classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
+    placed = classes.select("node", "n", F.posexplode("bands").alias("band", "key"))
+    company = placed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("size")).where("size > 1").withColumnRenamed("band", "_t").withColumnRenamed("key", "_k")
+    shared = placed.join(company, (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))).select("node", "n", "band", "key", "size")
+    weight = shared.groupBy(F.col("node").alias("_n")).agg(F.sum("size").alias("weight"))
+    buckets = cut(shared.join(weight, F.col("node") == F.col("_n")).select("node", "n", "band", "key", "weight"), "buckets")
+    candidates = _anchor_candidates(classes, threshold).distinct()
+    near = F.least("na", "nb") >= similarity * F.greatest("na", "nb")
+    size = lambda c: classes.select(F.col("node").alias(f"_n{c}"), F.col("n").alias(f"n{c}"))
+    candidates = candidates.join(size("a"), F.col("a") == F.col("_na")).join(size("b"), F.col("b") == F.col("_nb")).where(near).select("a", "b")
+    whose = cut(candidates.select(F.col("a").alias("node")).unionAll(candidates.select("b")).unionAll(buckets.select("node")).distinct(), "asked")
+    one = marked.groupBy(F.col("node").alias("_c")).agg(F.min(F.struct(F.col(id_col).isNull().alias("a"), F.col(id_col).alias("i"), F.col(mark).alias("h"))).alias("f"))
+    asked = one.join(whose, F.col("_c") == F.col("node"), "left_semi").select("_c", F.col("f.i").alias("wanted_id"), F.col("f.h").alias("wanted_hash"))
+    texts = docs.join(asked, docs[id_col].eqNullSafe(F.col("wanted_id")) & (docs[mark] == F.col("wanted_hash"))).select("_c", text_col)
+    sets = cut(_shingle_sets(texts, text_col, shingle).dropDuplicates(["node"]), "sets")
+
+    tested = cut(candidates, "tested")
+    edges = cut(_similar(tested, sets, similarity), "similar")
+    nodes = cut(whose, "nodes")
+    labels = cut(components(nodes, edges), "labels")
+    led = buckets.limit(0).select("node", "band", "key")
+    round_ = 0
+    while True:
+        placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).drop("_n"), "placed")
+        main = placed.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k")).agg(F.max_by("label", F.struct("weight", "node")).alias("main"))
+        same_bucket = (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))
+        open_ = placed.join(led.withColumn("led", F.lit(True)), ["node", "band", "key"], "left").where("led IS NULL").drop("led")
+        if round_:
+            open_ = open_.join(main, same_bucket).where("label <> main").drop("_t", "_k", "main")
+        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(LEADERS))
+        lead = cut(
+            open_.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k"), slot.alias("slot")).agg(F.max(F.struct("weight", "node", "label", "n")).alias("l"))
+            .select("_t", "_k", F.col("l.node").alias("leader"), F.col("l.label").alias("l_label"), F.col("l.n").alias("nl")), "lead")
+        met = placed.join(lead, same_bucket).where((F.col("label") != F.col("l_label")) & (F.least("n", "nl") >= similarity * F.greatest("n", "nl")))
+        pairs = met.select(*_pairs_of("node", "leader")).distinct()
+        fresh = cut(pairs.join(tested.withColumnRenamed("a", "_a").withColumnRenamed("b", "_b"), (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
+        new = cut(_similar(fresh, sets, similarity), "similar")
+        some = new.limit(1).count() > 0
+        if some:
+            old, labels = labels, _joined_labels(labels, new)
+            release(old)
+        waiting = lead.limit(1).count() > 0
+        if not waiting or (round_ and not some):
+            break
+        before, tested = tested, cut(tested.unionAll(fresh), "tested")
+        led_before, led = led, cut(led.unionAll(lead.select(F.col("leader").alias("node"), F.col("_t").alias("band"), F.col("_k").alias("key"))), "led")
+        release(before, led_before, fresh, placed, lead)
+        round_ += 1
+    every = marked.select(F.col("node").alias("_every")).distinct()
+    return every.join(labels, F.col("_every") == F.col("node"), "left").select(F.col("_every").alias("node"), F.coalesce("root", "_every").alias("root"))
+
+
+def _joined_labels(labels: DataFrame, new: DataFrame) -> DataFrame:
+    """labels after some more links: components over the labels that the links join."""
+    of = lambda c: labels.select(F.col("node").alias(f"_{c}"), F.col("root").alias(f"{c}_root"))
+    met = new.join(of("a"), F.col("a") == F.col("_a")).join(of("b"), F.col("b") == F.col("_b")).select(F.col("a_root").alias("a"), F.col("b_root").alias("b")).where("a <> b").distinct()
+    met = cut(met, "joined")
+    ends = met.select(F.col("a").alias("node")).unionAll(met.select("b")).distinct()
+    moved = components(ends, met).select(F.col("node").alias("_old"), F.col("root").alias("_new"))
+    out = labels.join(moved, F.col("root") == F.col("_old"), "left").select("node", F.coalesce("_new", "root").alias("root"))
+    return cut(out, "labels")
+
+
+def _shingle_sets(texts: DataFrame, text_col: str, shingle: int) -> DataFrame:
+    def run(batches):
+        for batch in batches:
+            for lo, hi, part in tb.slices(batch.column(1), lower=True):
+                h, first = distinct_shingles(part, shingle)
+                lists = pa.ListArray.from_arrays(pa.array(first.astype(np.int32), pa.int32()), pa.array(h.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), lists], names=["node", "shingles"])
+
+    return texts.mapInArrow(run, "node string, shingles array<long>")
+
+
+def similar_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_SHINGLE,
+                   threshold: int = THRESHOLD) -> DataFrame:
+    """One row per document row: id, node (its class of equal shingle sets) and component_id, the smallest id that links reach.
+
+    Two texts are linked where their sets of shingles have a Jaccard similarity of at least the given
+    one. All texts without words are one class.
+    """
+    mark, row_id, said = (free_name(docs, x) for x in ("h", "i", "t"))
+    keyed = docs.select(F.col(id_col).alias(row_id), F.col(text_col).cast("string").alias(said)).withColumn(mark, F.xxhash64(said))
+    marked = cut(sketches(keyed, id_col=row_id, text_col=said, shingle=shingle, keep=mark), "sketches")
+    roots = cut(_similar_roots(keyed, marked, row_id, said, mark, similarity, shingle, threshold), "roots")
+    least = marked.groupBy(F.col("node").alias("_n")).agg(F.min(row_id).alias("least"))
+    named = least.join(roots, F.col("_n") == F.col("node")).select("node", "root", "least")
+    smallest = named.groupBy("root").agg(F.min("least").alias("component_id"))
+    classes = named.select(F.col("node").alias("_c"), "root").join(smallest, "root").select("_c", "component_id")
+    return marked.join(classes, F.col("node") == F.col("_c")).select(F.col(row_id).alias(id_col), "node", "component_id")

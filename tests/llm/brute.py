@@ -100,3 +100,31 @@ def base_licenses(text):
         p = phrase.split()
         found += [(i, label) for i in range(len(words)) if words[i : i + len(p)] == p]
     return len(words), found
+
+
+def shingle_set(text, size=5):
+    words = SOLID.findall(lower(text))
+    return frozenset(tuple(words[i : i + size]) for i in range(max(1, len(words) - size + 1))) if words else frozenset()
+
+
+def alike(a, b, least=0.8):
+    return a == b or (len(a & b) >= least * len(a | b) and bool(a & b))
+
+
+def similar_groups(texts, least=0.8):
+    """Component number of each document id, by all pairs of shingle sets."""
+    sets = {d: shingle_set(t) for d, t in texts.items()}
+    root = {d: d for d in sets}
+
+    def top(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    ids = sorted(sets)
+    for i, a in enumerate(ids):
+        for b in ids[:i]:
+            if alike(sets[a], sets[b], least):
+                x, y = sorted((top(a), top(b)))
+                root[y] = x
+    return {d: top(d) for d in ids}

@@ -55,6 +55,19 @@ def test_toxicity_query(spark, labels):
     held = [(r, labels[r.doc_id].toxic) for r in got if r.held_out and r.doc_id in labels]
     clean = [r for r, y in held if not y]
     assert len(got) == 1000 and sum(r.predicted for r in clean) <= 0.05 * len(clean)
+    # Training rows and held-out ones together: a score that is always low would not do.
+    toxic = [r for r in got if r.doc_id in labels and labels[r.doc_id].toxic]
+    assert sum(r.predicted for r in toxic) >= 0.9 * len(toxic) > 10
+    assert all((r.n_offences > 0) == (r.worst_sentence is not None) for r in got)
+
+
+def test_toxicity_query_catches_held_out(spark):
+    """On the larger tables, where there is enough to learn from."""
+    sf = "/root/testdata/sf0.1"
+    marks = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    held = [(r, marks[r.doc_id]) for r in queries.op7_noisy_or_toxicity(spark, sf).where("held_out").collect() if r.doc_id in marks]
+    toxic = [r.predicted for r, y in held if y]
+    assert len(toxic) > 50 and sum(toxic) >= 0.8 * len(toxic) and sum(r.predicted for r, y in held if not y) <= 0.03 * len(held)
 
 
 def test_sample_leaves_held_out_alone(spark):
@@ -103,7 +116,7 @@ def test_pipeline_stages(spark):
         was, now = {r.doc_id: r for r in kept.collect()}, {r.doc_id: r for r in after.collect()}
         assert set(now) <= set(was)
         if name == "simhash near-dedup":
-            roots = brute.groups({i: brute.fingerprint(r.text) for i, r in was.items()})
+            roots = brute.similar_groups({i: r.text for i, r in was.items()})
             assert set(now) == {i for i in was if roots[i] == i}
         elif name == "benchmark decontamination":
             assert set(now) == {i for i, r in was.items() if not brute.contamination(r.text, items)[1]}

@@ -38,8 +38,12 @@ def test_clashing_columns(spark):
 def test_one_row_of_each_group(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "source")
     docs = docs.unionAll(docs.where("doc_id % 3 = 0")).unionAll(docs.where("doc_id % 7 = 0"))
-    groups = simhash.near_duplicate_groups(docs).select("component_id").distinct().count()
-    out = simhash.keep_one_of_each(docs)
+    for groups, out in (
+        (simhash.near_duplicate_groups(docs), simhash.keep_one_of_each(docs, similarity=None)), (simhash.similar_groups(docs), simhash.keep_one_of_each(docs))):
+        check_groups(groups.select("component_id").distinct().count(), out)
+
+
+def check_groups(groups, out):
     assert out.count() == groups and out.select("doc_id").distinct().count() == groups
 
 
