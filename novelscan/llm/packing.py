@@ -6,8 +6,8 @@ contents stay one group with a count. Every planned slot is a range of ranks wit
 pieces get their rank within length from a two-level count and take the slot by a join on length
 and rank range. Pieces that fill a sequence need no plan: each is a sequence by itself.
 
-A piece's rank comes from counts per (length, salt) and positions inside the salt. The number of
-salts follows from the largest count, so that no salt holds more than about ``per_task`` pieces. Null texts are one end id. Equal
+A piece's rank comes from counts per (length, salt) and positions inside the salt. Every length has
+as many salts as its count asks for, so that no salt holds more than about ``per_task`` pieces. Null texts are one end id. Equal
 rows are packed each for itself. Empty input gives an empty table.
 """
 
@@ -103,9 +103,13 @@ def plan_slots(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tupl
     return slots
 
 
-def ranked(pieces: DataFrame, id_col: str, salts: int) -> DataFrame:
-    """Adds rank: 0, 1, ... within each length. No group of one task holds more than a salt's share of a length."""
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64(id_col, "piece"), F.lit(salts)).cast("int"))
+def ranked(pieces: DataFrame, id_col: str, salts: DataFrame) -> DataFrame:
+    """Adds rank: 0, 1, ... within each length. No group of one task holds more than a salt's share of a length.
+
+    salts is (of_length, salts), a row a length: fewer than the capacity, so it is broadcast.
+    """
+    salted = pieces.join(F.broadcast(salts), F.col("length") == F.col("of_length")).withColumn(
+        "_salt", F.pmod(F.xxhash64(id_col, "piece", "start", "ids_crc32"), F.col("salts")).cast("int")).drop("of_length", "salts")
     before = Window.partitionBy("length").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
     starts = salted.groupBy("length", "_salt").agg(F.count(F.lit(1)).alias("_n")).select(
         "length", "_salt", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
@@ -117,13 +121,13 @@ def ranked(pieces: DataFrame, id_col: str, salts: int) -> DataFrame:
 
 
 def pack(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None,
-         capacity: int = CAPACITY, per_task: int = 1 << 18) -> DataFrame:
+         capacity: int = CAPACITY, per_task: int = 1 << 10) -> DataFrame:
     """One row per piece: its sequence and its place there. Planned sequences count from 0; those of one full piece are negative."""
     spark: SparkSession = docs.sparkSession
     pieces = cut(token_pieces(docs, id_col=id_col, text_col=text_col, vocabulary=vocabulary, capacity=capacity), "pieces")
     part = pieces.where(F.col("length") < capacity)
     histogram = {r["length"]: r["n"] for r in part.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # capacity rows at most
-    salts = -(-max(histogram.values(), default=1) // per_task)
+    salts = spark.createDataFrame([(k, -(-v // per_task)) for k, v in histogram.items()], "of_length long, salts int")
     plan = spark.createDataFrame(plan_slots(histogram, capacity), "length long, r0 long, r1 long, each long, first long, base long")
     slots = plan.groupBy("length").agg(F.array_sort(F.collect_list(F.struct("r0", "r1", "each", "first", "base"))).alias("slots"))
     # The plan has a few rows for each of at most `capacity` lengths, whatever the number of documents.
