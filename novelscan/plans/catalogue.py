@@ -15,7 +15,8 @@ from ..functions import sql as sqlfun
 from ..functions.diagonals import SCATTER
 from ..operators import baselines, chunked, discords, measures, reference
 from ..sources import series as S
-from ..storage import cut
+from ..sources.replay import SeriesReplay
+from ..storage import cut, fresh_path
 from ..streaming import online
 from . import oracle as O
 
@@ -391,6 +392,17 @@ query(O.records(_P5), "stream_truly_online")(lambda s, d: recs(_streamed(s, d, l
 query(O.records(O.profile(O.series("S17"), 16, 2501)), "milling_online")(lambda s, d: recs(_streamed(s, d, "S17", 16, lookahead=0)))
 
 
+@query(O.records(_settled(_P5, 64, 256)))
+def stream_replay_source(s, d):
+    """The scan over the replaying source, a quarter of the series a micro-batch."""
+    s.dataSource.register(SeriesReplay)
+    x = E_(s, d, "S5").select("series_id", "pos", "value")
+    path, n = fresh_path(s, "stored"), x.count()
+    x.write.parquet(path)
+    points = s.readStream.format("series_replay").option("path", path).option("rate", -(-n // 4)).load()
+    return recs(online.run_to_end(online.stream_left_discords(points, 64, 2501, lookahead=256), "replayed", at_once=True))
+
+
 @query(
     "WITH n AS (SELECT count(*) AS n, -(-count(*) // 4) AS size FROM events), p AS (SELECT unnest(range(2501, n - 63 - 256 + 1)) AS pos FROM n) "
     "SELECT CAST(pos AS BIGINT) AS pos, CAST(least(n, ((pos + 63 + 256 + size - 1) // size) * size) AS BIGINT) AS reported_at FROM p, n")

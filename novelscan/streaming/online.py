@@ -229,16 +229,24 @@ def replay(series: DataFrame, parts: int, *, shuffled: bool = False, repeats: bo
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def run_to_end(stream: DataFrame, name: str, told: list | None = None) -> DataFrame:
+def run_to_end(stream: DataFrame, name: str, told: list | None = None, *, at_once: bool = False) -> DataFrame:
     """Runs a finite stream until its input is used up; the appended rows as a table.
 
+    at_once takes micro-batches as the source offers them, for sources that know no end.
+
     told receives a row a micro-batch: (batch, rows in, milliseconds, keys or pages in the state, state bytes).
     """
     spark = stream.sparkSession
     out, state = fresh_path(spark, name), fresh_path(spark, f"{name}-state")
     with paged_state(spark):
-        query = stream.writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", state).trigger(availableNow=True).start()
-        query.awaitTermination()
+        writer = stream.writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", state)
+        if at_once:
+            query = writer.start()
+            query.processAllAvailable()
+            query.stop()
+        else:
+            query = writer.trigger(availableNow=True).start()
+            query.awaitTermination()
     if told is not None:
         for p in query.recentProgress:
             kept = p.stateOperators
