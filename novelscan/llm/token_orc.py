@@ -27,17 +27,21 @@ from ._common import fresh_path, id_field
 
 def write_token_orc(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col: str = "text",
                     vocabulary: str | None = None, end_id: int = 0, file_rows: int | None = None,
-                    stripe_bytes: int = 16 << 20) -> str:
+                    stripe_bytes: int = 16 << 20, file_bytes: int = 256 << 20) -> str:
     """Encode whole texts and write them by ascending id; returns the path.
 
+    The ids are ranged into as many files as the texts' bytes ask for, about file_bytes of text
+    each, and at least as many as the session has shuffle partitions.
+
     Texts, not ids, cross the one range exchange: they are smaller compressed. Encoding then runs
     in the writing task, row batch by row batch, so a task holds one batch and a stripe.
     """
     vocabulary = vocabulary or tokens.vocabulary()
     spark = docs.sparkSession
+    size = docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string")).cast("long"))).first()[0] or 0
     ordered = (
         docs.select(F.col(id_col), F.col(text_col).cast("string").alias(text_col))
-        .repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), F.col(id_col))
+        .repartitionByRange(max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // file_bytes)), F.col(id_col))
         .sortWithinPartitions(F.col(id_col), F.length(text_col), text_col))
 
     def run(batches):

@@ -6,6 +6,9 @@ once by the tokenizers library and kept, and a text's ids are the pieces' ids in
 starts at an ASCII punctuation mark after an ASCII letter, which ends every run of letters. Pieces are
 found by a 64-bit hash; in every slice each distinct piece is then compared with the kept one byte by
 byte and each occurrence by its length, and a text in which any differs is encoded whole. What is kept is bounded and starts anew when full.
+
+The cutting rule holds for pre-tokens of the common byte-level kind. An encoder tries it on probe
+texts when it is made; where a vocabulary fails the trial, its texts are encoded whole.
 """
 
 from __future__ import annotations
@@ -36,6 +39,13 @@ def vocabulary(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+#: Texts on which a vocabulary must give the same ids in pieces and whole.
+PROBES = (
+    "", "a", " a", "a ", "The cat's 2 hats, and 33 more! don't", "x\ty\n\nz  w   v", "one.two,three;four", "(a)[b]{c}<d>", "é è ß ÿ", "é\nß\té",
+    "中文 字 中", "12 345 6,789.0", "'s 't 're 've 'm 'll 'd", "MiXeD CaSe WORDS", "tab\t\ttab", "\x1c\x85 q", "naïve café au lait", "😀 emoji 😀😀", "end.\n", "a\rb\r\nc",
+    "under_score-dash/slash", "http://a.b/c?d=e&f", "$5 #tag @me %x ^y &z *w", "ÀÉÎ õü\nßß", "\u3000wide\u3000space\u00a0hard")
+
+
 class PieceEncoder:
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -44,6 +54,9 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         self._clear()
+        self.by_piece = True
+        ids, first = self.encode(tb.Texts(pa.array(PROBES)), None)
+        self.by_piece = all(np.array_equal(ids[first[k] : first[k + 1]], self.encode_whole(t)) for k, t in enumerate(PROBES))
 
     def _clear(self) -> None:
         self.keys = np.zeros(0, dtype=np.uint64)
@@ -90,6 +103,18 @@ class PieceEncoder:
 
     def encode(self, texts: tb.Texts, end_id: int | None = 0) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the slice (uint32) and each text's first position (n+1 values); end_id closes every text."""
+        ids, first = self._in_pieces(texts) if self.by_piece else self._whole(texts)
+        if end_id is not None:
+            ids = np.insert(ids, first[1:], np.uint32(end_id))
+            first = first + np.arange(texts.n + 1)
+        return ids, first
+
+    def _whole(self, texts: tb.Texts) -> tuple[np.ndarray, np.ndarray]:
+        said = [texts.raw[texts.offsets[i] : texts.offsets[i + 1] - 1].tobytes().decode() for i in range(texts.n)]
+        got = [np.array(x.ids, dtype=np.uint32) for x in self.tokenizer.encode_batch_fast(said, add_special_tokens=False)]
+        return np.concatenate([np.zeros(0, np.uint32), *got]), np.concatenate([[0], np.cumsum([len(x) for x in got])]).astype(np.int64)
+
+    def _in_pieces(self, texts: tb.Texts) -> tuple[np.ndarray, np.ndarray]:
         starts, ends = self._pieces(texts)
         h = texts.hashes(starts, ends)
         uniq, rep, back = np.unique(h, return_index=True, return_inverse=True)
@@ -118,9 +143,6 @@ class PieceEncoder:
             for i in np.unique(np.searchsorted(texts.offsets, starts[bad], side="right") - 1).tolist():
                 parts[i] = self.encode_whole(texts.raw[texts.offsets[i] : texts.offsets[i + 1] - 1].tobytes().decode())
             ids, first = np.concatenate(parts), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
-        if end_id is not None:
-            ids = np.insert(ids, first[1:], np.uint32(end_id))
-            first = first + np.arange(texts.n + 1)
         return ids, first
 
 

@@ -3,7 +3,8 @@
 import pytest
 from pyspark.sql import functions as F
 
-from novelscan.llm import chat, packing, quality, simhash, toxicity
+import corpus_pipeline
+from novelscan.llm import chat, decontamination, licenses, packing, pii, quality, simhash, token_orc, tokens, toxicity
 from novelscan.llm._common import labelled_sample
 
 A, B, C = "one small text about rain", "another thing entirely, of stone", "the third, on boats and tide"
@@ -102,3 +103,49 @@ def test_packing_with_many_salts(spark):
             assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))] and sum(n for _, n in parts) <= 2048
         assert sum(r.length == 2048 for r in got) > 5
     assert len({r.sequence_id for r in few}) == len({r.sequence_id for r in many})
+
+
+def test_very_long_texts(spark):
+    long = "plain words go on and on, 12 of them. " * 40_000  # 1.5 MB
+    df = spark.createDataFrame([(1, long), (2, long + " mail x.y@example.com mit license"), (3, "short")], "doc_id long, text string")
+    spans = {r.doc_id: [(s.kind, s.start) for s in r.spans] for r in pii.find_spans(df).collect()}
+    assert spans[1] == [] and spans[2] == [("email", len(long) + 6)]
+    found = {r.doc_id: r for r in licenses.license_digest(licenses.scan(df)).collect()}
+    assert found[2].labels == "mit" and found[2].first_word == found[1].n_words + 5 and found[3].labels == ""
+    model = quality.train([("plain words go on", 1), ("junk junk junk", 0)] * 30)
+    scored = {r.doc_id: r.score for r in quality.score(df, model).collect()}
+    assert 0 <= scored[3] <= 1 and abs(scored[1] - scored[2]) < 0.01
+    said = {r.doc_id: r.score for r in toxicity.score(df, toxicity.train([("a fine day", 0), ("you blorp", 1)] * 30)).collect()}
+    assert all(0 <= v <= 1 for v in said.values())
+    # Nine distinct shingles repeated, against seventeen: not alike as sets.
+    assert {r.doc_id for r in simhash.keep_one_of_each(df).collect()} == {1, 2, 3}
+
+
+def test_stages_on_empty_tables(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").limit(0)
+    bench = spark.read.parquet("/root/testdata/sf0.001/benchmark.parquet")
+    assert decontamination.drop_contaminated(docs, bench).count() == 0 and decontamination.drop_contaminated(docs, bench.limit(0)).count() == 0
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs, "/root/testdata/sf0.001").count() == 0, name
+
+
+def test_files_follow_the_bytes(spark, tmp_path):
+    df = spark.createDataFrame([(k, "word " * 2000) for k in range(60)], "doc_id long, text string")
+    path = token_orc.write_token_orc(df, f"file://{tmp_path}/orc", file_bytes=20_000)
+    assert len(list((tmp_path / "orc").glob("*.orc"))) >= 25 and token_orc.read_token_orc(spark, path).count() == 60
+
+
+def test_vocabularies_that_cannot_be_cut():
+    """A tokenizer that merges over white space fails the trial and encodes whole texts."""
+    import pyarrow as pa
+
+    from novelscan.llm import textbytes as tb
+    from novelscan._tokenizer_assets import path
+
+    ours, other = tokens.PieceEncoder(tokens.vocabulary()), tokens.PieceEncoder(path("word_bpe_49k.json"))
+    assert ours.by_piece
+    texts = ["Some words, here's one!", "", None, "two  spaces", "x" * 300]
+    for enc in (ours, other):
+        ids, first = enc.encode(tb.Texts(pa.array(texts)), 0)
+        for k, t in enumerate(texts):
+            assert ids[first[k] : first[k + 1]].tolist() == enc.encode_whole(t or "").tolist() + [0]
