@@ -70,22 +70,41 @@ def normal_pattern_score(values, m, split, k=12):
     return out
 
 
-def amnesic_cluster_score(values, m, split, k=12, fade=0.999, rate=0.05):
-    """Online clusters with forgetting: a window moves its nearest centroid, weights fade."""
+def amnesic_step(z: np.ndarray, c: np.ndarray, weight: np.ndarray, fade: float = 0.999, rate: float = 0.05) -> float:
+    """Score of one normalised window; its nearest centroid moves towards it, and all weights fade. Changes c and weight."""
+    d = np.sqrt(((c - z) ** 2).sum(1))
+    score = float((d * weight).sum() / max(weight.sum(), 1e-12))
+    j = int(d.argmin())
+    weight *= fade
+    weight[j] += 1 - fade
+    c[j] += rate * (z - c[j])
+    return score
+
+
+def amnesic_cluster_score(values, m, split, k=12):
+    """Online clusters with forgetting."""
     view, scale, w = _normal(values, m)
     c, weight = _kmeans(_Training(view, scale, w, m, split), k)
     out = np.full(w.n, np.nan)
     for i in range(split - 1, w.n):
-        z = _rows(view, scale, w, i, i + 1)[0]
-        d = np.sqrt(((c - z) ** 2).sum(1))
-        out[i] = float((d * weight).sum() / max(weight.sum(), 1e-12))
-        j = int(d.argmin())
-        weight *= fade
-        weight[j] += 1 - fade
-        c[j] += rate * (z - c[j])
+        out[i] = amnesic_step(_rows(view, scale, w, i, i + 1)[0], c, weight)
     return out
 
 
+def train_clusters(df: DataFrame, m: int, split: int, k: int = 12) -> DataFrame:
+    """(series_id, cluster, share, centre): centroids of the training windows and the share of windows each stands for."""
+    df = one_series(df).where(F.col("pos") < split).select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value"))
+
+    def run(table: pa.Table) -> pa.Table:
+        view, scale, w = _normal(dense_values(table, ["value"]), m)
+        c, share = _kmeans(_Training(view, scale, w, m, split), k)
+        return pa.table({
+            "series_id": pa.array([table.column("series_id")[0].as_py()] * len(c), pa.string()), "cluster": pa.array(range(len(c)), pa.int32()), "share": share,
+            "centre": pa.array(list(c), pa.list_(pa.float64()))})
+
+    return df.groupBy("series_id").applyInArrow(run, "series_id string, cluster int, share double, centre array<double>")
+
+
 def forecast_residual_score(values, m, split, order=32, ridge=1.0):
     """Autoregressive ridge forecast; mean absolute error over each window (stand-in for a recurrent forecaster)."""
     x = np.nan_to_num(values[0])

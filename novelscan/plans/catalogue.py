@@ -419,6 +419,14 @@ def stream_late_rows(s, d):
         F.count(F.lit(1)).alias("rows_out"), F.count_distinct("pos").alias("positions"), F.min("pos").alias("first"), F.max("pos").alias("last"))
 
 
+@query()
+def stream_amnesic_clusters(s, d):
+    """The amnesic baseline on the replayed series."""
+    x = cut(E_(s, d, "S8"), "x")
+    scored = online.stream_amnesic_clusters(online.replay(x, 4), baselines.train_clusters(x, 32, 2501), 32, 2501)
+    return online.run_to_end(scored, "amnesic")
+
+
 @query()
 def stream_state_size(s, d):
     """State of the stream after each micro-batch, with history bounded to 1000 points."""

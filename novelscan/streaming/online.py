@@ -27,6 +27,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 from ..functions.znorm import Windows, pow2_at_least
+from ..operators.baselines import amnesic_step
 from ..operators.scan import LeftDiscordScan, ScanOptions
 from ..storage import fresh_path
 
@@ -187,6 +188,53 @@ def stream_left_discords(points: DataFrame, m: int, split: int, **options) -> Da
         LeftDiscordProcessor(opt), ROWS, "Append", "None")
 
 
+class AmnesicProcessor(StatefulProcessor):
+    """Scores of online clusters with forgetting: the state is the clusters and the last window's points."""
+
+    def __init__(self, clusters: dict[str, tuple[np.ndarray, np.ndarray]], m: int, split: int):
+        self.clusters, self.m, self.split = clusters, m, split
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.kept = handle.getValueState("kept", "blob binary")
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        m = self.m
+        if self.kept.exists():
+            buffer, tail, first, c, weight = pickle.loads(self.kept.get()[0])
+        else:
+            c, weight = (a.copy() for a in self.clusters[key[0]])
+            buffer, tail, first = OrderedBuffer(), np.zeros(0), 1
+        parts = [b[["pos", "value"]] for b in rows]
+        table = pd.concat(parts) if parts else pd.DataFrame({"pos": [], "value": []})
+        x = np.concatenate([tail, buffer.take(table["pos"].to_numpy(), table["value"].to_numpy())])
+        out = []
+        for k in range(len(x) - m + 1):
+            if first + k >= self.split:
+                v = x[k : k + m]
+                sd = v.std()
+                out.append((first + k, amnesic_step((v - v.mean()) / sd if sd > 0 else np.zeros(m), c, weight)))
+        done = max(0, len(x) - m + 1)
+        self.kept.update((pickle.dumps((buffer, x[done:], first + done, c, weight)),))
+        if out:
+            yield pd.DataFrame({"series_id": [key[0]] * len(out), "pos": [p for p, _ in out], "score": [s for _, s in out]})
+
+    def close(self) -> None:
+        pass
+
+
+def stream_amnesic_clusters(points: DataFrame, clusters: DataFrame, m: int, split: int) -> DataFrame:
+    """Streaming form of the amnesic baseline. clusters are those of ``baselines.train_clusters``: a few rows a series, sent to the tasks.
+
+    The query is to be started inside ``paged_state``, as ``run_to_end`` does.
+    """
+    found: dict[str, list] = {}
+    for r in clusters.orderBy("series_id", "cluster").toLocalIterator():
+        found.setdefault(r.series_id, []).append((r.centre, r.share))
+    start = {k: (np.array([c for c, _ in v], dtype=float), np.array([w for _, w in v], dtype=float)) for k, v in found.items()}
+    return points.select("series_id", F.col("pos").cast("long").alias("pos"), F.col("value").cast("double").alias("value")).groupBy("series_id").transformWithStateInPandas(
+        AmnesicProcessor(start, m, split), "series_id string, pos long, score double", "Append", "None")
+
+
 def watch_pattern(points: DataFrame, pattern: list[float], radius: float) -> DataFrame:
     """Windows of a stream within a radius of a known pattern: (series_id, pos, distance)."""
     m = len(pattern)

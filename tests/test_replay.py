@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from novelscan.operators import discords
+from novelscan.operators import baselines, discords
 from novelscan.sources import series
 from novelscan.sources.replay import SeriesReplay, _Reader
 from novelscan.storage import fresh_path
@@ -35,3 +35,21 @@ def test_scan_over_the_replay(spark):
     want = discords.left_discords(x, 16, 251, lookahead=64).where(F.col("pos") <= x.count() - 15 - 64)
     told = lambda df: sorted((r.pos, r.status, r.nn_pos) for r in df.collect())
     assert told(got) == told(want) and len(log) >= 3
+
+
+def test_amnesic_stream_equals_batch(spark):
+    x = series.event_series(spark, SF, "S1")
+    scored = online.stream_amnesic_clusters(online.replay(x, 3, shuffled=True, repeats=True), baselines.train_clusters(x, 16, 251), 16, 251)
+    got = {r.pos: r.score for r in online.run_to_end(scored, "amnesic").collect()}
+    want = {r.pos: r.score for r in baselines.baseline_scores(x, "amnesic_clusters", 16, 251).collect()}
+    assert set(got) == set(want) and all(abs(got[p] - want[p]) < 1e-6 for p in want)
+
+
+def test_state_is_bounded_with_a_look_back(spark):
+    x = series.event_series(spark, SF, "S1")
+    kept = {}
+    for lag in (None, 100):
+        log: list = []
+        online.run_to_end(online.stream_left_discords(online.replay(x, 8), 8, 101, lookahead=0, lag=lag), "kept", log).count()
+        kept[lag] = [r[3] for r in sorted(log)]
+    assert kept[100][-1] <= kept[100][3] + 1 and kept[None][-1] > kept[100][-1]
