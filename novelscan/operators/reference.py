@@ -53,6 +53,9 @@ def reduce_reference(df: DataFrame, m: int, size: int, stop: int | None = None)
         pattern = np.repeat(np.arange(len(rows)), m)
         points = np.concatenate([values[0, p - 1 : p - 1 + m] for p, _ in rows]) if rows else np.zeros(0)
         n = len(points)
-        return pa.table({"series_id": pa.array([table.column("series_id")[0].as_py()] * n, pa.string()), "pattern_id": pa.array(pattern, pa.int64()), "pos": np.tile(np.arange(1, m + 1), len(rows)).astype(np.int64), "value": points, "from_pos": pa.array(np.repeat([p for p, _ in rows], m).astype(np.int64)), "radius_left": np.full(n, left)})
+        return pa.table({
+            "series_id": pa.array([table.column("series_id")[0].as_py()] * n, pa.string()), "pattern_id": pa.array(pattern, pa.int64()),
+            "pos": np.tile(np.arange(1, m + 1), len(rows)).astype(np.int64), "value": points,
+            "from_pos": pa.array(np.repeat([p for p, _ in rows], m).astype(np.int64)), "radius_left": np.full(n, left)})
 
     return df.groupBy("series_id").applyInArrow(run, "series_id string, pattern_id long, pos long, value double, from_pos long, radius_left double")

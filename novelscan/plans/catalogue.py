@@ -302,7 +302,8 @@ def confusion_matrix(s, d):
 
 def _hits(prof: str) -> str:
     return (
-        f"SELECT count(*) AS n_series, CAST(sum(hit) AS BIGINT) AS n_hit, avg(CAST(hit AS DOUBLE)) AS accuracy FROM (SELECT CASE WHEN pos BETWEEN 600 + 10 * CAST(series_id AS INT) AND 823 + 10 * CAST(series_id AS INT) THEN 1 ELSE 0 END AS hit FROM ({O.top1(prof)}))")
+        "SELECT count(*) AS n_series, CAST(sum(hit) AS BIGINT) AS n_hit, avg(CAST(hit AS DOUBLE)) AS accuracy FROM "
+        f"(SELECT CASE WHEN pos BETWEEN 600 + 10 * CAST(series_id AS INT) AND 823 + 10 * CAST(series_id AS INT) THEN 1 ELSE 0 END AS hit FROM ({O.top1(prof)}))")
 
 
 def _archive(s, d, profile) -> DataFrame:

@@ -157,7 +157,9 @@ def tumbling_sums(s, d):
 @query(
     "WITH b AS (SELECT CAST(epoch(ts) AS BIGINT) // 21600 AS b, value FROM events) SELECT (b - k) * 21600 AS at, count(*) AS n, round(sum(value), 2) AS total FROM b, (SELECT unnest(range(0, 4)) AS k) GROUP BY 1")
 def sliding_sums(s, d):
-    return T_(s, d, "events").groupBy(F.window(F.col("ts").cast("timestamp"), "24 hours", "6 hours").alias("w")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("total")).select(F.unix_timestamp("w.start").alias("at"), "n", "total")
+    spans = F.window(F.col("ts").cast("timestamp"), "24 hours", "6 hours").alias("w")
+    sums = T_(s, d, "events").groupBy(spans).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("total"))
+    return sums.select(F.unix_timestamp("w.start").alias("at"), "n", "total")
 
 
 @query(
@@ -202,7 +204,9 @@ def math_functions(s, d):
     return T_(s, d, "events").select("event_id", F.round(F.sqrt(v), 6).alias("r"), F.round(F.log(v + 1), 6).alias("l"), F.round(F.sin(v), 6).alias("s"), F.round(F.pow(v, F.lit(1.5)), 4).alias("p"), F.greatest(v, F.lit(10.0)).alias("g"))
 
 
-@query("SELECT event_type, round(quantile_cont(value, 0.5), 4) AS p50, round(quantile_cont(value, 0.9), 4) AS p90, round(stddev_pop(value), 4) AS sd, round(corr(value, user_id), 6) AS c, round(regr_slope(value, user_id), 6) AS slope FROM events GROUP BY 1")
+@query(
+    "SELECT event_type, round(quantile_cont(value, 0.5), 4) AS p50, round(quantile_cont(value, 0.9), 4) AS p90, round(stddev_pop(value), 4) AS sd, "
+    "round(corr(value, user_id), 6) AS c, round(regr_slope(value, user_id), 6) AS slope FROM events GROUP BY 1")
 def percentiles_scores(s, d):
     return T_(s, d, "events").groupBy("event_type").agg(
         F.round(F.percentile("value", 0.5), 4).alias("p50"), F.round(F.percentile("value", 0.9), 4).alias("p90"), F.round(F.stddev_pop("value"), 4).alias("sd"),

@@ -179,6 +179,12 @@ def supplier_panel(spark: SparkSession, sf_dir: str) -> DataFrame:
     return daily.select(F.col("l_suppkey").cast("string").alias("series_id"), pos.alias("pos"), "value")
 
 
+def price_series(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """S20: item prices in key order, long and without any repeating shape."""
+    items = read(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", F.col("l_extendedprice").alias("value"))
+    return dense_positions(items, ["l_orderkey", "l_linenumber"]).select(F.lit("S20").alias("series_id"), "pos", "value")
+
+
 def vector_series(spark: SparkSession, sf_dir: str, label: int = 0, other: int = 1, at: int = 20) -> DataFrame:
     """S14: vectors of one label end to end, with one of another label inserted as number ``at``."""
     v = read(spark, sf_dir, "embeddings")
