@@ -20,7 +20,8 @@ Groups at a similarity (``similar_groups``): fingerprints alone cannot give them
 similarity of 0.8 two fingerprints of 64 bits differ in about ten bits, and no covering of 64 bits
 reaches that far with few anchors. There the anchors' links are candidates, and so are texts whose
 three smallest shingles agree under one of eight orders (missed at 0.8 by 0.488 to the eighth power, 0.3
-in 100); every candidate is checked on the whole sets of shingles.
+in 100) and whose wide fingerprints of 256 bits differ in at most 58 (39 expected at 0.8, deviation 6);
+every candidate is checked on the whole sets of shingles.
 
 Null document ids get fingerprints, take part in links and never name a component, unless no other
 row reaches them. Repeated rows are reported once each. Empty input gives an empty table. Other
@@ -44,8 +45,10 @@ THRESHOLD = 3
 SHINGLE = 3
 #: Groups at a similarity: shingles of five words, and bands of the three smallest of them.
 SIMILAR_SHINGLE, SIMILARITY, BANDS, LEAST = 5, 0.8, 8, 3
-#: Classes of a bucket that lead in one round.
+#: Classes of a bucket that lead in one round, at most.
 LEADERS = 8
+#: A wide fingerprint of the set: so many words of 64 bits, and the bits in which texts at the similarity may differ.
+WIDE, WIDE_BITS = 4, 58
 SEED = 42
 U = np.uint64
 
@@ -224,18 +227,24 @@ def components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     node's neighbours are never gathered: the minimum is an aggregate joined back.
     """
     edges = cut(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "edges")
+    node = F.col(nodes.columns[0])
+    # A set of edges is told from another by its size and two sums of hashes: one small job a round.
+    marks = (F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v")), F.sum(F.pmod(F.xxhash64("v", "u"), F.lit(1 << 40))))
+    seen = edges.agg(*marks).first()
+    if not seen[0]:
+        return nodes.select(node.alias("node"), node.alias("root"))
     while True:
         both = edges.unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
-        after = cut(small, "edges")
-        same = after.count() == edges.count() and not after.exceptAll(edges).limit(1).count()
-        release(edges)
-        edges = after
-        if same:
+        release_later, edges = edges, cut(small, "edges")
+        release(release_later)
+        now = edges.agg(*marks).first()
+        if now == seen:
             break
+        seen = now
     return nodes.join(edges.select(F.col("u").alias("_u"), F.col("v").alias("root")), nodes[nodes.columns[0]] == F.col("_u"), "left").select(
         F.col(nodes.columns[0]).alias("node"), F.coalesce("root", nodes[nodes.columns[0]]).alias("root"))
 
@@ -347,7 +356,7 @@ def band_keys(h: np.ndarray, first: np.ndarray, bands: int = BANDS, least: int =
 
 
 def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMILAR_SHINGLE, keep: str | None = None) -> DataFrame:
-    """id, fp, node (128 bits of the set of shingles, in hexadecimal), n (distinct shingles), bands; and one more column, if asked for."""
+    """id, fp, node (128 bits of the set of shingles), n (distinct shingles), bands, more words of the fingerprint; and one more column, if asked for."""
     extra = [keep] if keep else []
 
     def run(batches):
@@ -357,18 +366,28 @@ def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMI
                 counts = np.diff(first)
                 run_a, run_b = (np.concatenate([np.zeros(1, U), np.cumsum(x, dtype=U)]) for x in (tb.mix(h), tb.mix(h * U(tb._ODD))))
                 a, b = (tb.mix(r[first[1:]] - r[first[:-1]] + counts.astype(U)) for r in (run_a, run_b))
-                node = [f"{x:016x}{y:016x}" for x, y in zip(a.tolist(), b.tolist())]
-                fp = majority_bits(h, first).view(np.int64)
+                node = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), texts.n, [None, pa.py_buffer(np.stack([a, b], axis=1).astype(">u8").tobytes())]).cast(pa.binary())
+                wide = [majority_bits(tb.mix(h + U(k)) if k else h, first).view(np.int64) for k in range(WIDE)]
                 keys = band_keys(h, first).view(np.int64)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * BANDS, pa.int32()), pa.array(keys.ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(fp), pa.array(node), pa.array(counts, pa.int64()), lists, *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
-                    names=[id_col, "fp", "node", "n", "bands", *extra])
+                    [batch.column(0).slice(lo, hi - lo), pa.array(wide[0]), node, pa.array(counts, pa.int64()), lists, *map(pa.array, wide[1:]), *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
+                    names=[id_col, "fp", "node", "n", "bands", *_WIDER, *extra])
 
     return docs.select(id_col, F.col(text_col).cast("string").alias(text_col), *extra).mapInArrow(
         run, T.StructType([
-            id_field(docs, id_col), T.StructField("fp", T.LongType()), T.StructField("node", T.StringType()), T.StructField("n", T.LongType()),
-            T.StructField("bands", T.ArrayType(T.LongType())), *(docs.schema[c] for c in extra)]))
+            id_field(docs, id_col), T.StructField("fp", T.LongType()), T.StructField("node", T.BinaryType()), T.StructField("n", T.LongType()),
+            T.StructField("bands", T.ArrayType(T.LongType())), *(T.StructField(c, T.LongType()) for c in _WIDER), *(docs.schema[c] for c in extra)]))
+
+
+_WIDER = [f"fp{k}" for k in range(1, WIDE)]
+
+
+def _near_enough(n: str, other_n: str, words: list[str], other_words: list[str], similarity: float):
+    """Whether sizes and wide fingerprints leave the similarity possible; the fingerprints' limit holds for 0.8 and widens below."""
+    apart = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(y))) for x, y in zip(words, other_words)), F.lit(0))
+    limit = WIDE_BITS + max(0, round((SIMILARITY - similarity) * 100)) if similarity > 0.5 else 64 * WIDE
+    return (F.least(n, other_n) >= similarity * F.greatest(n, other_n)) & (apart <= limit)
 
 
 def _pairs_of(a: str, b: str):
@@ -401,21 +420,23 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
     """(node, root) of every class of equal shingle sets, linked where the similarity is reached.
 
     Candidates come from the anchors, and from bands: classes whose smallest shingles agree in a band
-    share a bucket. In each bucket the classes with the most company over all their buckets lead and
-    are compared with the rest of it. Then those lead that are not linked to the bucket's first class
-    yet, some a round, each compared with all of another group, until a round links nothing more. So
-    the pairs of a bucket are its size times its leaders, not its square.
+    share a bucket. In each bucket the class with the most company over all its buckets leads, and
+    those of the rest whose size and wide fingerprint (256 bits) leave the similarity possible are
+    compared with it. Then those lead that are not linked to the bucket's first class yet, one, two,
+    and up to eight a round, until a round links nothing more. So the pairs of a bucket are what its
+    leaders are near to, not its square.
     """
-    classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
-    placed = classes.select("node", "n", F.posexplode("bands").alias("band", "key"))
+    classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands"), *[F.first(c).alias(c) for c in _WIDER]), "classes")
+    words = ["fp", *_WIDER]
+    placed = classes.select("node", "n", *words, F.posexplode("bands").alias("band", "key"))
     company = placed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("size")).where("size > 1").withColumnRenamed("band", "_t").withColumnRenamed("key", "_k")
-    shared = placed.join(company, (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))).select("node", "n", "band", "key", "size")
+    shared = placed.join(company, (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))).select("node", "n", *words, "band", "key", "size")
     weight = shared.groupBy(F.col("node").alias("_n")).agg(F.sum("size").alias("weight"))
-    buckets = cut(shared.join(weight, F.col("node") == F.col("_n")).select("node", "n", "band", "key", "weight"), "buckets")
+    buckets = cut(shared.join(weight, F.col("node") == F.col("_n")).select("node", "n", *words, "band", "key", "weight"), "buckets")
     candidates = _anchor_candidates(classes, threshold).distinct()
-    near = F.least("na", "nb") >= similarity * F.greatest("na", "nb")
-    size = lambda c: classes.select(F.col("node").alias(f"_n{c}"), F.col("n").alias(f"n{c}"))
-    candidates = candidates.join(size("a"), F.col("a") == F.col("_na")).join(size("b"), F.col("b") == F.col("_nb")).where(near).select("a", "b")
+    own = lambda c: classes.select(F.col("node").alias(f"_n{c}"), F.col("n").alias(f"n{c}"), *[F.col(w).alias(f"{w}_{c}") for w in words])
+    near = _near_enough("na", "nb", [f"{w}_a" for w in words], [f"{w}_b" for w in words], similarity)
+    candidates = candidates.join(own("a"), F.col("a") == F.col("_na")).join(own("b"), F.col("b") == F.col("_nb")).where(near).select("a", "b")
     whose = cut(candidates.select(F.col("a").alias("node")).unionAll(candidates.select("b")).unionAll(buckets.select("node")).distinct(), "asked")
     one = marked.groupBy(F.col("node").alias("_c")).agg(F.min(F.struct(F.col(id_col).isNull().alias("a"), F.col(id_col).alias("i"), F.col(mark).alias("h"))).alias("f"))
     asked = one.join(whose, F.col("_c") == F.col("node"), "left_semi").select("_c", F.col("f.i").alias("wanted_id"), F.col("f.h").alias("wanted_hash"))
@@ -424,22 +445,23 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
 
     tested = cut(candidates, "tested")
     edges = cut(_similar(tested, sets, similarity), "similar")
-    nodes = cut(whose, "nodes")
-    labels = cut(components(nodes, edges), "labels")
+    labels = cut(components(whose, edges), "labels")
     led = buckets.limit(0).select("node", "band", "key")
     round_ = 0
     while True:
+        if not buckets.limit(1).count():
+            break
         placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).drop("_n"), "placed")
         main = placed.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k")).agg(F.max_by("label", F.struct("weight", "node")).alias("main"))
         same_bucket = (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))
         open_ = placed.join(led.withColumn("led", F.lit(True)), ["node", "band", "key"], "left").where("led IS NULL").drop("led")
         if round_:
             open_ = open_.join(main, same_bucket).where("label <> main").drop("_t", "_k", "main")
-        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(LEADERS))
+        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(min(LEADERS, 1 << round_)))
         lead = cut(
-            open_.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k"), slot.alias("slot")).agg(F.max(F.struct("weight", "node", "label", "n")).alias("l"))
-            .select("_t", "_k", F.col("l.node").alias("leader"), F.col("l.label").alias("l_label"), F.col("l.n").alias("nl")), "lead")
-        met = placed.join(lead, same_bucket).where((F.col("label") != F.col("l_label")) & (F.least("n", "nl") >= similarity * F.greatest("n", "nl")))
+            open_.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k"), slot.alias("slot")).agg(F.max(F.struct("weight", "node", "label", "n", *words)).alias("l"))
+            .select("_t", "_k", F.col("l.node").alias("leader"), F.col("l.label").alias("l_label"), F.col("l.n").alias("nl"), *[F.col(f"l.{w}").alias(f"l_{w}") for w in words]), "lead")
+        met = placed.join(lead, same_bucket & (F.col("label") != F.col("l_label")) & _near_enough("n", "nl", words, [f"l_{w}" for w in words], similarity))
         pairs = met.select(*_pairs_of("node", "leader")).distinct()
         fresh = cut(pairs.join(tested.withColumnRenamed("a", "_a").withColumnRenamed("b", "_b"), (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
         new = cut(_similar(fresh, sets, similarity), "similar")
@@ -477,7 +499,7 @@ def _shingle_sets(texts: DataFrame, text_col: str, shingle: int) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(first.astype(np.int32), pa.int32()), pa.array(h.view(np.int64)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), lists], names=["node", "shingles"])
 
-    return texts.mapInArrow(run, "node string, shingles array<long>")
+    return texts.mapInArrow(run, "node binary, shingles array<long>")
 
 
 def similar_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_SHINGLE,
