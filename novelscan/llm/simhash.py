@@ -20,7 +20,7 @@ Groups at a similarity (``similar_groups``): fingerprints alone cannot give them
 similarity of 0.8 two fingerprints of 64 bits differ in about ten bits, and no covering of 64 bits
 reaches that far with few anchors. There the anchors' links are candidates, and so are texts whose
 three smallest shingles agree under one of eight orders (missed at 0.8 by 0.488 to the eighth power, 0.3
-in 100) and whose wide fingerprints of 256 bits differ in at most 58 (39 expected at 0.8, deviation 6);
+in 100) and whose wide fingerprints of 512 bits differ in at most 102 (78 expected at 0.8, deviation 8);
 every candidate is checked on the whole sets of shingles.
 
 Null document ids get fingerprints, take part in links and never name a component, unless no other
@@ -48,7 +48,9 @@ SIMILAR_SHINGLE, SIMILARITY, BANDS, LEAST = 5, 0.8, 8, 3
 #: Classes of a bucket that lead in one round, at most.
 LEADERS = 8
 #: A wide fingerprint of the set: so many words of 64 bits, and the bits in which texts at the similarity may differ.
-WIDE, WIDE_BITS = 4, 58
+WIDE, WIDE_BITS = 8, 102
+#: Share of compared pairs that must turn out links for another round in the buckets.
+LEAST_YIELD = 0.02
 SEED = 42
 U = np.uint64
 
@@ -386,7 +388,7 @@ _WIDER = [f"fp{k}" for k in range(1, WIDE)]
 def _near_enough(n: str, other_n: str, words: list[str], other_words: list[str], similarity: float):
     """Whether sizes and wide fingerprints leave the similarity possible; the fingerprints' limit holds for 0.8 and widens below."""
     apart = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(y))) for x, y in zip(words, other_words)), F.lit(0))
-    limit = WIDE_BITS + max(0, round((SIMILARITY - similarity) * 100)) if similarity > 0.5 else 64 * WIDE
+    limit = WIDE_BITS + max(0, round((SIMILARITY - similarity) * 200)) if similarity > 0.5 else 64 * WIDE
     return (F.least(n, other_n) >= similarity * F.greatest(n, other_n)) & (apart <= limit)
 
 
@@ -421,10 +423,10 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
 
     Candidates come from the anchors, and from bands: classes whose smallest shingles agree in a band
     share a bucket. In each bucket the class with the most company over all its buckets leads, and
-    those of the rest whose size and wide fingerprint (256 bits) leave the similarity possible are
-    compared with it. Then those lead that are not linked to the bucket's first class yet, one, two,
-    and up to eight a round, until a round links nothing more. So the pairs of a bucket are what its
-    leaders are near to, not its square.
+    those of the rest whose size and wide fingerprint (512 bits) leave the similarity possible are
+    compared with it. Then those lead that are not linked to the bucket's first class yet, up to
+    eight a round, until a round turns under ``LEAST_YIELD`` of its pairs into links. So the pairs of
+    a bucket are what its leaders are near to, not its square.
     """
     classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands"), *[F.first(c).alias(c) for c in _WIDER]), "classes")
     words = ["fp", *_WIDER]
@@ -457,7 +459,7 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
         open_ = placed.join(led.withColumn("led", F.lit(True)), ["node", "band", "key"], "left").where("led IS NULL").drop("led")
         if round_:
             open_ = open_.join(main, same_bucket).where("label <> main").drop("_t", "_k", "main")
-        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(min(LEADERS, 1 << round_)))
+        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(LEADERS if round_ else 1))
         lead = cut(
             open_.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k"), slot.alias("slot")).agg(F.max(F.struct("weight", "node", "label", "n", *words)).alias("l"))
             .select("_t", "_k", F.col("l.node").alias("leader"), F.col("l.label").alias("l_label"), F.col("l.n").alias("nl"), *[F.col(f"l.{w}").alias(f"l_{w}") for w in words]), "lead")
@@ -465,12 +467,11 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
         pairs = met.select(*_pairs_of("node", "leader")).distinct()
         fresh = cut(pairs.join(tested.withColumnRenamed("a", "_a").withColumnRenamed("b", "_b"), (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
         new = cut(_similar(fresh, sets, similarity), "similar")
-        some = new.limit(1).count() > 0
-        if some:
+        asked_now, linked = fresh.count(), new.count()
+        if linked:
             old, labels = labels, _joined_labels(labels, new)
             release(old)
-        waiting = lead.limit(1).count() > 0
-        if not waiting or (round_ and not some):
+        if linked <= LEAST_YIELD * asked_now and (round_ or not asked_now):
             break
         before, tested = tested, cut(tested.unionAll(fresh), "tested")
         led_before, led = led, cut(led.unionAll(lead.select(F.col("leader").alias("node"), F.col("_t").alias("band"), F.col("_k").alias("key"))), "led")
