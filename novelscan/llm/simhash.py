@@ -410,6 +410,9 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     """Those pairs whose sets of shingles have at least the similarity. Pairs of one class may be many, so its set goes to several salts."""
     most = pairs.groupBy("a").count().agg(F.max("count")).first()[0] or 0
     salts = max(1, -(-most // 4096))
+    # Only sets that are asked for move.
+    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct()
+    sets = cut(sets.join(ends, "node", "left_semi"), "sets")
     second = sets.select(F.col("node").alias("_b"), F.col("shingles").alias("_sb"))
     with_b = pairs.join(second, F.col("b") == F.col("_b")).withColumn("_salt", F.pmod(F.xxhash64("b"), F.lit(salts)).cast("int"))
     first = sets.select(F.col("node").alias("_a"), F.col("shingles").alias("_sa"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("_s"))
