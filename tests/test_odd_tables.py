@@ -5,6 +5,7 @@ import datetime
 import duckdb
 import pyarrow as pa
 import pyarrow.parquet as pq
+import pytest
 
 import __spark_entry__
 
@@ -28,3 +29,13 @@ def test_sliding_sums_at_the_ends_of_steps(spark, tmp_path):
     pq.write_table(table, tmp_path / "events.parquet")
     got, want = both(spark, tmp_path, "sliding_sums")
     assert got == want
+
+
+@pytest.mark.parametrize("name", ["cross_factor_grid", "map_parameters", "power_of_two_pieces"])
+def test_rows_come_from_the_table(spark, tmp_path, name):
+    """Other events give other rows."""
+    ts = [datetime.datetime(2024, 1, 1) + datetime.timedelta(minutes=k) for k in range(300)]
+    table = pa.table({"event_id": range(300), "ts": pa.array(ts, pa.timestamp("us")), "user_id": [1] * 300, "event_type": ["view", "odd", None] * 100, "value": [k / 4 for k in range(300)], "props": ["{}"] * 300})
+    pq.write_table(table, tmp_path / "events.parquet")
+    got, want = both(spark, tmp_path, name)
+    assert got == want and len(got) == {"cross_factor_grid": 24, "map_parameters": 9, "power_of_two_pieces": 298}[name]
