@@ -39,3 +39,16 @@ def test_gaps_are_refused(spark):
     df = frame(spark).where("series_id = 'a' AND pos <> 777")
     with pytest.raises(Exception, match="without gaps"):
         discords.exact_profile(df, 16, long_points=256).collect()
+
+
+@pytest.mark.parametrize("split", [None, 301])
+def test_full_discord_is_that_of_the_full_profile(spark, split):
+    """With flat stretches, repeats and missing values; far fewer pairs than all are compared."""
+    df = frame(spark, 7, 3000)
+    told = lambda p: {(r.series_id, r.pos, round(r.score, 6)) for r in p.collect()}
+    want = told(discords.top_discord(discords.exact_profile(df, 16, side="full", split=split, long_points=None), "score"))
+    assert told(discords.full_discord(df, 16, split)) == want and len(want) >= 2
+    sine = df.where("series_id = 'a'").select("pos", (100 * F.sin(F.col("pos") / 5) + F.col("value") % 1).alias("value"))
+    scan = discords.left_discords(sine, 16, 301, side="both", block_lags=24)
+    assert scan.agg(F.sum("points_searched")).first()[0] < 0.2 * 2700 * 3000
+    assert told(discords.full_discord(sine, 16, 301)) == told(discords.top_discord(discords.exact_profile(sine, 16, side="full", split=301), "score"))
