@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from novelscan.operators import blocked, discords
+from novelscan.operators import chunked, discords
 
 
 def frame(spark, seed=3, n=1500):
@@ -52,3 +52,23 @@ def test_full_discord_is_that_of_the_full_profile(spark, split):
     scan = discords.left_discords(sine, 16, 301, side="both", block_lags=24)
     assert scan.agg(F.sum("points_searched")).first()[0] < 0.2 * 2700 * 3000
     assert told(discords.full_discord(sine, 16, 301)) == told(discords.top_discord(discords.exact_profile(sine, 16, side="full", split=301), "score"))
+
+
+@pytest.mark.parametrize("combine", ["sum", "max"])
+def test_long_series_of_two_dimensions_go_by_chunks(spark, combine):
+    rng = np.random.default_rng(5)
+    a, b = np.cumsum(rng.normal(size=(2, 1800)), axis=1)
+    df = spark.createDataFrame([(k + 1, float(a[k]), float(b[k])) for k in range(1800)], "pos long, a double, b double")
+    told = lambda p: [(r.pos, round(r.approx_score, 6), r.nn_pos) for r in discords.discord_records(p).orderBy("pos").collect()]
+    options = dict(value_cols=["a", "b"], combine=combine)
+    want = told(discords.left_discords(df, 16, 251, long_points=None, **options))
+    long = discords.left_discords(df, 16, 251, long_points=500, **options)
+    assert told(long) == want and len(want) > 3 and long.count() == 1800 - 15 - 250
+    for size in (128, 300):
+        assert told(chunked.chunked_profile(df, 16, 251, chunk_len=size, **options)) == want
+
+
+def test_a_long_series_of_two_dimensions_is_not_refused(spark, monkeypatch):
+    monkeypatch.setattr(discords, "MAX_GROUP_POINTS", 500)
+    df = spark.range(1, 1200).select(F.col("id").alias("pos"), F.sin("id").alias("a"), F.cos(F.col("id") * F.col("id")).alias("b"))
+    assert discords.left_discords(df, 16, 251, value_cols=["a", "b"], long_points=400).count() == 1199 - 15 - 250
