@@ -72,3 +72,15 @@ def test_a_long_series_of_two_dimensions_is_not_refused(spark, monkeypatch):
     monkeypatch.setattr(discords, "MAX_GROUP_POINTS", 500)
     df = spark.range(1, 1200).select(F.col("id").alias("pos"), F.sin("id").alias("a"), F.cos(F.col("id") * F.col("id")).alias("b"))
     assert discords.left_discords(df, 16, 251, value_cols=["a", "b"], long_points=400).count() == 1199 - 15 - 250
+
+
+def test_symbol_order_by_places_of_words():
+    """Scores told are exact distances to the nearest earlier window."""
+    from novelscan.operators import baselines
+
+    p = np.arange(1, 3001)
+    x = 100 * np.sin(2 * np.pi * p / 64) + 10 * np.random.default_rng(2).random(3000)
+    scored = baselines.symbol_order_score(x[None], 64, 501)
+    profile = baselines.Windows(x[None], 64)
+    at = np.flatnonzero(np.isfinite(scored))
+    assert len(at) > 10 and all(abs(scored[i] - profile.nearest(profile.query(i), 0, i - 63)[0]) < 1e-9 for i in at)
