@@ -49,7 +49,7 @@ SIMILAR_SHINGLE, SIMILARITY, BANDS, LEAST = 5, 0.8, 8, 3
 LEADERS = 8
 #: A wide fingerprint of the set: so many words of 64 bits, and the bits in which texts at the similarity may differ.
 WIDE, WIDE_BITS = 8, 102
-#: Share of compared pairs that must turn out links for another round in the buckets.
+#: Share of compared pairs that must turn out links for another round in the buckets; under it all that is left is compared at once.
 LEAST_YIELD = 0.02
 SEED = 42
 U = np.uint64
@@ -428,8 +428,9 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
     share a bucket. In each bucket the class with the most company over all its buckets leads, and
     those of the rest whose size and wide fingerprint (512 bits) leave the similarity possible are
     compared with it. Then those lead that are not linked to the bucket's first class yet, up to
-    eight a round, until a round turns under ``LEAST_YIELD`` of its pairs into links. So the pairs of
-    a bucket are what its leaders are near to, not its square.
+    eight a round, until a round turns under ``LEAST_YIELD`` of its pairs into links. So most pairs of
+    a bucket are what its leaders are near to, not its square. What is left then, pairs of a bucket
+    that are not linked yet by any way and not compared, is compared at once, so no pair is passed over.
     """
     classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands"), *[F.first(c).alias(c) for c in _WIDER]), "classes")
     words = ["fp", *_WIDER]
@@ -475,6 +476,9 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
             old, labels = labels, _joined_labels(labels, new)
             release(old)
         if linked <= LEAST_YIELD * asked_now and (round_ or not asked_now):
+            last = _rest_of_buckets(buckets, labels, tested.unionAll(fresh), similarity)
+            new = cut(_similar(last, sets, similarity), "similar")
+            labels = _joined_labels(labels, new) if new.limit(1).count() else labels
             break
         before, tested = tested, cut(tested.unionAll(fresh), "tested")
         led_before, led = led, cut(led.unionAll(lead.select(F.col("leader").alias("node"), F.col("_t").alias("band"), F.col("_k").alias("key"))), "led")
@@ -484,6 +488,20 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
     return every.join(labels, F.col("_every") == F.col("node"), "left").select(F.col("_every").alias("node"), F.coalesce("root", "_every").alias("root"))
 
 
+def _rest_of_buckets(buckets: DataFrame, labels: DataFrame, tested: DataFrame, similarity: float) -> DataFrame:
+    """(a, b): all pairs of a bucket that are in different groups, near enough and not compared yet."""
+    words = ["fp", *_WIDER]
+    placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).select("node", "n", *words, "band", "key", "weight", "label"), "placed")
+    main = placed.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k")).agg(F.max_by("label", F.struct("weight", "node")).alias("main"))
+    same_bucket = (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))
+    # Of two classes in different groups one at least is not in the bucket's main group.
+    open_ = placed.join(main, same_bucket).where("label <> main").select(
+        F.col("band").alias("_t"), F.col("key").alias("_k"), F.col("node").alias("other"), F.col("label").alias("o_label"), F.col("n").alias("no"), *[F.col(w).alias(f"o_{w}") for w in words])
+    met = placed.join(open_, same_bucket & (F.col("label") != F.col("o_label")) & _near_enough("n", "no", words, [f"o_{w}" for w in words], similarity))
+    done = tested.select(F.col("a").alias("_a"), F.col("b").alias("_b"))
+    return cut(met.select(*_pairs_of("node", "other")).distinct().join(done, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
+
+
 def _joined_labels(labels: DataFrame, new: DataFrame) -> DataFrame:
     """labels after some more links: components over the labels that the links join."""
     of = lambda c: labels.select(F.col("node").alias(f"_{c}"), F.col("root").alias(f"{c}_root"))

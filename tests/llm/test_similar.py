@@ -2,7 +2,9 @@
 
 import random
 
+import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from novelscan.llm import simhash
 
@@ -77,3 +79,14 @@ def test_other_similarities(spark, least):
     got = {r.doc_id: r.component_id for r in simhash.similar_groups(df, similarity=least).collect()}
     want = brute.similar_groups(dict(data), least)
     assert all(want[i] == want[g] for i, g in got.items())
+
+
+def test_pairs_left_after_the_rounds_are_compared(spark, monkeypatch):
+    """One bucket of all texts, most of them unlinked: the few pairs of near copies in it are found after rounds that link little."""
+    monkeypatch.setattr(simhash, "band_keys", lambda h, first, bands=simhash.BANDS: np.ones((len(first) - 1, bands), np.uint64))
+    monkeypatch.setattr(simhash, "_anchor_candidates", lambda classes, threshold: classes.select(F.col("node").alias("a"), F.col("node").alias("b")).limit(0))
+    data = [(k, " ".join(prose(80))) for k in range(80)]
+    for k in range(100, 120):
+        base = prose(150)
+        data += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(base[:-1] + ["other"]))]
+    assert groups(spark, data) == {i: i - i % 2 if i >= 200 else i for i, _ in data}
