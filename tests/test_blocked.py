@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from novelscan.operators import chunked, discords
+from novelscan.operators import blocked, chunked, discords
 
 
 def frame(spark, seed=3, n=1500):
@@ -84,3 +84,42 @@ def test_symbol_order_by_places_of_words():
     profile = baselines.Windows(x[None], 64)
     at = np.flatnonzero(np.isfinite(scored))
     assert len(at) > 10 and all(abs(scored[i] - profile.nearest(profile.query(i), 0, i - 63)[0]) < 1e-9 for i in at)
+
+
+@pytest.mark.parametrize("options", [{}, {"side": "full"}, {"side": "right", "split": 301}, {"side": "full", "split": 700, "lag": 2500}, {"separation": 5}])
+def test_groups_leave_out_products_and_no_neighbour(options):
+    """A rhythm with some noise, repeats and an odd stretch: bounds rule most products out; the profile is that of all pairs."""
+    rng = np.random.default_rng(11)
+    n, m = 4000, 32
+    x = 100 * np.sin(2 * np.pi * np.arange(2 * n + m - 1) / 32) + 5 * rng.random(2 * n + m - 1)
+    x[700:740] = rng.random(40)
+    x[4500:4600] = x[200:300]
+    x[5200:5260] = 7.0
+    side, split, lag, sep = options.get("side", "left"), options.get("split", 1), options.get("lag"), options.get("separation", m)
+    side_of = lambda k: blocked._Side(blocked.Windows(x[k * n : (k + 1) * n + m - 1], m), k * n + 1, n)
+    for i, j in ((1, 0), (1, 1)):
+        told = []
+        for search in (blocked.nearest_of_pair, blocked.nearest_of_blocks):
+            a, b = side_of(i), side_of(j)
+            search(a, b, sep, lag, left=side != "right", right=side != "left", split=split)
+            told.append([dict(zip(*(v.tolist() for v in own.rows(other, split)[:2]))) for own, other in ((a, b), (b, a))])
+        for want, got in zip(*told):
+            assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-7 for k in want)
+        assert any(len(w) > 1000 for w in told[0])
+    a, b = side_of(1), side_of(0)
+    assert blocked.nearest_by_groups(a, blocked._Groups(b), b, m, None, np.arange(len(a.at))) < 0.3
+
+
+@pytest.mark.parametrize("ablation", ["no_doubling", "no_abandon"])
+@pytest.mark.parametrize("split, options", [(None, {}), (501, {}), (301, {"lag": 200}), (1, {"separation": 5})])
+def test_scan_without_doubling_goes_by_blocks(spark, ablation, split, options):
+    """Rows of the step by step scan: scores, bounds, running best and search work."""
+    df = frame(spark)
+    def rows(p):
+        return {(r.series_id, r.pos): (r.status, *(None if v is None else round(v, 6) for v in (r.approx_score, r.upper_bound, r.bsf_after)), r.rounds) for r in p.collect()}
+    want = discords.left_discords(df, 16, split, ablation=ablation, long_points=None, **options)
+    got = discords.left_discords(df, 16, split, ablation=ablation, long_points=256, **options)
+    assert "_points" in got._jdf.queryExecution().toString() and got.schema.simpleString() == want.schema.simpleString()
+    assert rows(got) == rows(want)
+    work = lambda p: {tuple(r) for r in p.groupBy("series_id").agg(F.sum("points_searched"), F.sum("kernel_calls")).collect()}
+    assert work(got) == work(want)
