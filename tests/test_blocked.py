@@ -123,3 +123,24 @@ def test_scan_without_doubling_goes_by_blocks(spark, ablation, split, options):
     assert rows(got) == rows(want)
     work = lambda p: {tuple(r) for r in p.groupBy("series_id").agg(F.sum("points_searched"), F.sum("kernel_calls")).collect()}
     assert work(got) == work(want)
+
+
+def test_run_logs_count_what_runs_while_a_plan_is_made(spark):
+    """Ablations search before their rows are read: that time counts, and the limit stops it."""
+    import time
+
+    from novelscan.operators import measures
+
+    def slow():
+        time.sleep(0.5)
+        return spark.range(10)
+
+    def endless():
+        df = spark.range(8).repartition(8)
+        df.mapInArrow(lambda batches: (time.sleep(20) or b for b in batches), "id long").count()
+        return df
+
+    row = measures.timed("slow", "w", 10, slow)
+    assert row[4] >= 0.5 and row[9] == "ok"
+    at = time.perf_counter()
+    assert measures.timed("endless", "w", 10, endless, limit=1.0)[9] == "over time" and time.perf_counter() - at < 15
