@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textbytes as tb
-from ..storage import release
+from ..storage import release, tidy
 from ._common import cut, free_name, id_field
 
 THRESHOLD = 3
@@ -51,6 +51,8 @@ LEADERS = 8
 WIDE, WIDE_BITS = 8, 102
 #: Share of compared pairs that must turn out links for another round in the buckets; under it all that is left is compared at once.
 LEAST_YIELD = 0.02
+#: Pairs whose sets of shingles are together in a worker, about.
+PLACE_PAIRS = 512
 SEED = 42
 U = np.uint64
 
@@ -407,18 +409,40 @@ def _anchor_candidates(classes: DataFrame, threshold: int) -> DataFrame:
 
 
 def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """Those pairs whose sets of shingles have at least the similarity. Pairs of one class may be many, so its set goes to several salts."""
-    most = pairs.groupBy("a").count().agg(F.max("count")).first()[0] or 0
-    salts = max(1, -(-most // 4096))
-    # Only sets that are asked for move.
-    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select("b")).distinct()
-    sets = cut(sets.join(ends, "node", "left_semi"), "sets")
-    second = sets.select(F.col("node").alias("_b"), F.col("shingles").alias("_sb"))
-    with_b = pairs.join(second, F.col("b") == F.col("_b")).withColumn("_salt", F.pmod(F.xxhash64("b"), F.lit(salts)).cast("int"))
-    first = sets.select(F.col("node").alias("_a"), F.col("shingles").alias("_sa"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("_s"))
-    both = F.size(F.array_intersect("_sa", "_sb"))
-    share = both / (F.size("_sa") + F.size("_sb") - both)
-    return with_b.join(first, (F.col("a") == F.col("_a")) & (F.col("_salt") == F.col("_s"))).where(share >= similarity).select("a", "b")
+    """Those pairs whose sets of shingles have at least the similarity.
+
+    Pairs that hang together, by the smallest of their ends' neighbours, share places of about
+    ``PLACE_PAIRS`` pairs, so a set moves once to each place that asks for it and not with each of its pairs.
+    """
+    ends = pairs.unionAll(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    least = ends.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
+    of = lambda c: least.select(F.col("a").alias(f"_{c}"), F.col("m").alias(f"m{c}"))
+    hung = pairs.join(of("a"), F.col("a") == F.col("_a")).join(of("b"), F.col("b") == F.col("_b")).select("a", "b", F.least("ma", "mb").alias("g"))
+    sizes = hung.groupBy(F.col("g").alias("_g")).agg(F.count(F.lit(1)).alias("size"))
+    salt = F.pmod(F.xxhash64("b"), F.ceil(F.col("size") / PLACE_PAIRS))
+    placed = cut(hung.join(sizes, F.col("g") == F.col("_g")).select("a", "b", F.xxhash64("g", salt).alias("place")), "placed")
+    asked = placed.select("place", F.col("a").alias("_n")).unionAll(placed.select("place", "b")).distinct()
+    moved = sets.join(asked, F.col("node") == F.col("_n")).select("place", F.col("node").alias("a"), F.lit(None).cast("binary").alias("b"), "shingles")
+    rows = moved.unionAll(placed.select("place", "a", "b", F.lit(None).cast("array<long>"))).repartition("place").sortWithinPartitions("place", F.col("b").isNotNull())
+
+    def run(batches):
+        place, here = None, {}
+        for batch in batches:
+            at, a, b, values = batch.column(0).to_numpy(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3)
+            found = []
+            for k in range(batch.num_rows):
+                if at[k] != place:
+                    place, here = at[k], {}
+                if b[k] is None:
+                    here[a[k]] = values[k].values.to_numpy().copy()
+                else:
+                    x, y = here[a[k]], here[b[k]]
+                    both = len(np.intersect1d(x, y, assume_unique=True))
+                    if both / (len(x) + len(y) - both) >= similarity:
+                        found.append(k)
+            yield batch.select(["a", "b"]).take(pa.array(found, pa.int64()))
+
+    return rows.mapInArrow(run, "a binary, b binary")
 
 
 def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: str, mark: str, similarity: float, shingle: int, threshold: int) -> DataFrame:
@@ -455,6 +479,7 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
     led = buckets.limit(0).select("node", "band", "key")
     round_ = 0
     while True:
+        tidy(docs.sparkSession)
         if not buckets.limit(1).count():
             break
         placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).drop("_n"), "placed")
@@ -476,6 +501,7 @@ def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: st
             old, labels = labels, _joined_labels(labels, new)
             release(old)
         if linked <= LEAST_YIELD * asked_now and (round_ or not asked_now):
+            tidy(docs.sparkSession)
             last = _rest_of_buckets(buckets, labels, tested.unionAll(fresh), similarity)
             new = cut(_similar(last, sets, similarity), "similar")
             labels = _joined_labels(labels, new) if new.limit(1).count() else labels

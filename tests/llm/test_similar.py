@@ -90,3 +90,13 @@ def test_pairs_left_after_the_rounds_are_compared(spark, monkeypatch):
         base = prose(150)
         data += [(2 * k, " ".join(base)), (2 * k + 1, " ".join(base[:-1] + ["other"]))]
     assert groups(spark, data) == {i: i - i % 2 if i >= 200 else i for i, _ in data}
+
+
+def test_a_set_moves_once_to_a_place(spark):
+    """Pairs that hang together are compared in one place: sets are joined with places that ask for them, not with every pair."""
+    sets = spark.createDataFrame([(bytes([k]), list(range(k, k + 40))) for k in range(30)], "node binary, shingles array<long>")
+    pairs = spark.createDataFrame([(bytes([i]), bytes([j])) for i in range(30) for j in range(i + 1, 30)], "a binary, b binary")
+    met = simhash._similar(pairs, sets, 0.8)
+    assert "MapInArrow" in met._jdf.queryExecution().toString()
+    want = {(bytes([i]), bytes([j])) for i in range(30) for j in range(i + 1, 30) if (40 - (j - i)) / (40 + (j - i)) >= 0.8}
+    assert {(bytes(r.a), bytes(r.b)) for r in met.collect()} == want and len(want) > 50
