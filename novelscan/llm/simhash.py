@@ -21,7 +21,10 @@ similarity of 0.8 two fingerprints of 64 bits differ in about ten bits, and no c
 reaches that far with few anchors. There the anchors' links are candidates, and so are texts whose
 three smallest shingles agree under one of eight orders (missed at 0.8 by 0.488 to the eighth power, 0.3
 in 100) and whose wide fingerprints of 512 bits differ in at most 102 (78 expected at 0.8, deviation 8);
-every candidate is checked on the whole sets of shingles.
+every candidate is checked on the whole sets of shingles, unless links join the two texts already.
+
+Texts move as little as can be: rows that are named by id and text hash are found by a filter of bits
+first, and only what it lets through is joined with the names.
 
 Null document ids get fingerprints, take part in links and never name a component, unless no other
 row reaches them. Repeated rows are reported once each. Empty input gives an empty table. Other
@@ -38,21 +41,21 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textbytes as tb
-from ..storage import release, tidy
+from ..storage import release
 from ._common import cut, free_name, id_field
 
 THRESHOLD = 3
 SHINGLE = 3
 #: Groups at a similarity: shingles of five words, and bands of the three smallest of them.
 SIMILAR_SHINGLE, SIMILARITY, BANDS, LEAST = 5, 0.8, 8, 3
-#: Classes of a bucket that lead in one round, at most.
-LEADERS = 8
 #: A wide fingerprint of the set: so many words of 64 bits, and the bits in which texts at the similarity may differ.
 WIDE, WIDE_BITS = 8, 102
-#: Share of compared pairs that must turn out links for another round in the buckets; under it all that is left is compared at once.
-LEAST_YIELD = 0.02
-#: Pairs whose sets of shingles are together in a worker, about.
-PLACE_PAIRS = 512
+#: Shingles that are together in a worker, about: of the buckets of a place, and of a part of a bucket that has more.
+PLACE_SHINGLES = 2_000_000
+#: A set counts as so many shingles more, so that a place of short texts has not too many.
+SET_WEIGHT = 256
+#: Words of 64 bits of a filter, at most; with more keys than fit it lets more rows through.
+FILTER_WORDS = 1 << 20
 SEED = 42
 U = np.uint64
 
@@ -311,12 +314,44 @@ def _matches(docs: DataFrame, keys: DataFrame, id_col: str, text_col: str, row_i
     return docs[id_col].eqNullSafe(keys[row_id]) & (F.xxhash64(docs[text_col].cast("string")) == keys[mark])
 
 
+def _filter(keys: DataFrame) -> tuple[DataFrame, int]:
+    """One row, one array of words: a filter of the keys, a column of longs, with three of about sixteen bits a key; and its number of words."""
+    spark = keys.sparkSession
+    size = max(64, min(keys.count() // 4 + 1, FILTER_WORDS))
+    key = F.col(keys.columns[0])
+    bit = keys.select(F.explode(F.array(*(F.pmod(F.xxhash64(key, F.lit(k)), F.lit(64 * size)) for k in range(3)))).alias("p"))
+    words = bit.select(F.expr("p div 64").alias("w"), F.expr("shiftleft(1L, cast(p % 64 as int))").alias("b")).unionAll(spark.range(size).select(F.col("id").alias("w"), F.lit(0).cast("long").alias("b")))
+    filled = words.groupBy("w").agg(F.bit_or("b").alias("b")).agg(F.sort_array(F.collect_list(F.struct("w", "b"))).alias("f"))
+    return cut(filled.select(F.col("f.b").alias("_words")), "filter"), size
+
+
+def _may_be(docs: DataFrame, key, kept: tuple[DataFrame, int], how: str = "left_semi") -> DataFrame:
+    """The rows whose key the filter lets through: all that have one of its keys and few others; with left_anti the rest. No row is moved."""
+    filled, size = kept
+    name = free_name(docs, "words")
+    filled, words = filled.withColumnRenamed("_words", name), F.col(name)
+    hit = F.lit(True)
+    for k in range(3):
+        p = F.pmod(F.xxhash64(key, F.lit(k)), F.lit(64 * size))
+        bit = F.call_function("shiftleft", F.lit(1).cast("long"), (p % 64).cast("int"))
+        hit = hit & (F.get(words, F.shiftright(p, 6).cast("int")).bitwiseAND(bit) != 0)
+    return docs.join(F.broadcast(filled), hit, how)
+
+
+def _row_key(docs: DataFrame, id_col: str, text_col: str):
+    return F.xxhash64(docs[id_col], F.xxhash64(docs[text_col].cast("string")))
+
+
 def _without(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
-    return docs.join(keys, _matches(docs, keys, *names), "left_anti")
+    id_col, text_col, row_id, mark = names
+    key, kept = _row_key(docs, id_col, text_col), _filter(keys.select(F.xxhash64(row_id, mark)))
+    return _may_be(docs, key, kept, "left_anti").unionByName(_may_be(docs, key, kept).join(keys, _matches(docs, keys, *names), "left_anti"))
 
 
 def _of(docs: DataFrame, keys: DataFrame, *names: str) -> DataFrame:
-    return docs.join(keys, _matches(docs, keys, *names), "left_semi")
+    id_col, text_col, row_id, mark = names
+    kept = _filter(keys.select(F.xxhash64(row_id, mark)))
+    return _may_be(docs, _row_key(docs, id_col, text_col), kept).join(keys, _matches(docs, keys, *names), "left_semi")
 
 
 # ---- groups at a similarity -------------------------------------------------------------------
@@ -360,7 +395,7 @@ def band_keys(h: np.ndarray, first: np.ndarray, bands: int = BANDS, least: int =
 
 
 def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMILAR_SHINGLE, keep: str | None = None) -> DataFrame:
-    """id, fp, node (128 bits of the set of shingles), n (distinct shingles), bands, more words of the fingerprint; and one more column, if asked for."""
+    """id, fp, node (128 bits of the set of shingles), n (distinct shingles), bands; and one more column, if asked for."""
     extra = [keep] if keep else []
 
     def run(batches):
@@ -371,27 +406,16 @@ def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMI
                 run_a, run_b = (np.concatenate([np.zeros(1, U), np.cumsum(x, dtype=U)]) for x in (tb.mix(h), tb.mix(h * U(tb._ODD))))
                 a, b = (tb.mix(r[first[1:]] - r[first[:-1]] + counts.astype(U)) for r in (run_a, run_b))
                 node = pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), texts.n, [None, pa.py_buffer(np.stack([a, b], axis=1).astype(">u8").tobytes())]).cast(pa.binary())
-                wide = [majority_bits(tb.mix(h + U(k)) if k else h, first).view(np.int64) for k in range(WIDE)]
                 keys = band_keys(h, first).view(np.int64)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(keys) + 1, dtype=np.int32) * BANDS, pa.int32()), pa.array(keys.ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(wide[0]), node, pa.array(counts, pa.int64()), lists, *map(pa.array, wide[1:]), *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
-                    names=[id_col, "fp", "node", "n", "bands", *_WIDER, *extra])
+                    [batch.column(0).slice(lo, hi - lo), pa.array(majority_bits(h, first).view(np.int64)), node, pa.array(counts, pa.int64()), lists, *(batch.column(2 + k).slice(lo, hi - lo) for k in range(len(extra)))],
+                    names=[id_col, "fp", "node", "n", "bands", *extra])
 
     return docs.select(id_col, F.col(text_col).cast("string").alias(text_col), *extra).mapInArrow(
         run, T.StructType([
             id_field(docs, id_col), T.StructField("fp", T.LongType()), T.StructField("node", T.BinaryType()), T.StructField("n", T.LongType()),
-            T.StructField("bands", T.ArrayType(T.LongType())), *(T.StructField(c, T.LongType()) for c in _WIDER), *(docs.schema[c] for c in extra)]))
-
-
-_WIDER = [f"fp{k}" for k in range(1, WIDE)]
-
-
-def _near_enough(n: str, other_n: str, words: list[str], other_words: list[str], similarity: float):
-    """Whether sizes and wide fingerprints leave the similarity possible; the fingerprints' limit holds for 0.8 and widens below."""
-    apart = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(y))) for x, y in zip(words, other_words)), F.lit(0))
-    limit = WIDE_BITS + max(0, round((SIMILARITY - similarity) * 200)) if similarity > 0.5 else 64 * WIDE
-    return (F.least(n, other_n) >= similarity * F.greatest(n, other_n)) & (apart <= limit)
+            T.StructField("bands", T.ArrayType(T.LongType())), *(docs.schema[c] for c in extra)]))
 
 
 def _pairs_of(a: str, b: str):
@@ -409,38 +433,131 @@ def _anchor_candidates(classes: DataFrame, threshold: int) -> DataFrame:
 
 
 def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """Those pairs whose sets of shingles have at least the similarity.
+    """Those pairs whose sets of shingles have at least the similarity, each compared; every pair is a bucket of two."""
+    ends = pairs.select(_bucket_of_pair().alias("bucket"), F.explode(F.array("a", "b")).alias("node"))
+    sizes = sets.select(F.col("node").alias("_n"), F.size("shingles").alias("n"))
+    placed = _places(ends.join(sizes, F.col("node") == F.col("_n")).select("bucket", "node", "n"))
+    asked = placed.select("place", F.col("node").alias("_n")).distinct()
+    return _linked(placed, sets.join(asked, F.col("node") == F.col("_n")).select("place", "node", "shingles"), similarity, every=True)
+
+
+def _bucket_of_pair():
+    return F.xxhash64("a", "b", F.lit("pair"))
+
 
-    Pairs that hang together, by the smallest of their ends' neighbours, share places of about
-    ``PLACE_PAIRS`` pairs, so a set moves once to each place that asks for it and not with each of its pairs.
+def _places(members: DataFrame) -> DataFrame:
+    """(place, bucket, node) of the members (bucket, node, n: distinct shingles) that have company in their bucket.
+
+    Buckets that hang together, by the smallest of their members' neighbours, share places of about
+    ``PLACE_SHINGLES``, so a set moves once to each place and not with each of its buckets. A bucket
+    with more is split: any two of its parts are a bucket of their own, so no pair is passed over.
     """
-    ends = pairs.unionAll(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = ends.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-    of = lambda c: least.select(F.col("a").alias(f"_{c}"), F.col("m").alias(f"m{c}"))
-    hung = pairs.join(of("a"), F.col("a") == F.col("_a")).join(of("b"), F.col("b") == F.col("_b")).select("a", "b", F.least("ma", "mb").alias("g"))
-    sizes = hung.groupBy(F.col("g").alias("_g")).agg(F.count(F.lit(1)).alias("size"))
-    salt = F.pmod(F.xxhash64("b"), F.ceil(F.col("size") / PLACE_PAIRS))
-    placed = cut(hung.join(sizes, F.col("g") == F.col("_g")).select("a", "b", F.xxhash64("g", salt).alias("place")), "placed")
-    asked = placed.select("place", F.col("a").alias("_n")).unionAll(placed.select("place", "b")).distinct()
-    moved = sets.join(asked, F.col("node") == F.col("_n")).select("place", F.col("node").alias("a"), F.lit(None).cast("binary").alias("b"), "shingles")
-    rows = moved.unionAll(placed.select("place", "a", "b", F.lit(None).cast("array<long>"))).repartition("place").sortWithinPartitions("place", F.col("b").isNotNull())
+    members = members.withColumn("n", F.col("n") + SET_WEIGHT)
+    sizes = members.groupBy(F.col("bucket").alias("_b")).agg(F.count(F.lit(1)).alias("size"), F.ceil(F.sum("n") / PLACE_SHINGLES).alias("parts")).where("size > 1")
+    shared = members.join(sizes, F.col("bucket") == F.col("_b")).select("bucket", "node", "n", F.least("parts", "size").alias("parts"))
+    own = F.pmod(F.xxhash64("node"), "parts")
+    split = shared.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.col("parts"), F.lit(1)) - 1))).select(
+        F.when(F.col("parts") > 1, F.xxhash64("bucket", F.least(own, "other"), F.greatest(own, "other"))).otherwise(F.col("bucket")).alias("bucket"), "node", "n")
+    shared = cut(split, "buckets")
+    by_bucket = lambda rows, value: rows.groupBy(F.col("bucket").alias("_b")).agg(F.min(value).alias("g"), F.sum("n").alias("size"))
+    near = shared.join(by_bucket(shared, F.xxhash64("node")), F.col("bucket") == F.col("_b")).groupBy(F.col("node").alias("_n")).agg(F.min("g").alias("m"))
+    hung = by_bucket(shared.join(near, F.col("node") == F.col("_n")), F.col("m"))
+    total = hung.groupBy(F.col("g").alias("_g")).agg(F.greatest(F.ceil(F.sum("size") / PLACE_SHINGLES), F.lit(1)).alias("places"))
+    at = hung.join(total, F.col("g") == F.col("_g")).select("_b", F.xxhash64("g", F.pmod(F.xxhash64("_b"), "places")).alias("place"))
+    out = cut(shared.join(at, F.col("bucket") == F.col("_b")).select("place", "bucket", "node"), "placed")
+    release(shared)
+    return out
+
+
+class _Place:
+    """The sets of shingles of a place, each in order, and the buckets they are in."""
+
+    def __init__(self) -> None:
+        self.at: dict[bytes, int] = {}
+        self.sets: list[np.ndarray] = []
+        self.buckets: dict[int, list[int]] = {}
+
+    def add(self, node: bytes, shingles: np.ndarray) -> None:
+        if node not in self.at:
+            self.at[node] = len(self.sets)
+            self.sets.append(shingles.astype(np.int64).view(U))
+
+    def links(self, similarity: float, every: bool) -> list[tuple[int, int]]:
+        """Pairs of a bucket that reach the similarity: all, or those that join what is not joined yet.
+
+        For the latter one set after the other leads its bucket, those with the most company first, and is
+        compared with all the sets after it that are in another group and whose size and wide fingerprint
+        leave the similarity possible. A pair that failed in one bucket is not compared again in the next.
+        """
+        if not self.sets:
+            return []
+        sizes = np.array([len(x) for x in self.sets])
+        flat = np.concatenate(self.sets)
+        words = None if every else np.stack([majority_bits(tb.mix(flat + U(k)) if k else flat, np.concatenate([[0], np.cumsum(sizes)])) for k in range(WIDE)], axis=1)
+        limit = WIDE_BITS + max(0, round((SIMILARITY - similarity) * 200)) if similarity > 0.5 else 64 * WIDE
+        root, company = np.arange(len(sizes)), np.zeros(len(sizes), np.int64)
+        buckets = [np.unique(x) for x in self.buckets.values()]
+        for ids in buckets:
+            company[ids] += len(ids)
+        out, failed = [], {}
+        for ids in buckets:
+            ids = ids[np.argsort(-company[ids], kind="stable")]
+            for k in range(len(ids) - 1):
+                lead, rest = int(ids[k]), ids[k + 1 :]
+                if not every:
+                    rest = rest[root[rest] != root[lead]]
+                    rest = rest[np.minimum(sizes[rest], sizes[lead]) >= similarity * np.maximum(sizes[rest], sizes[lead])]
+                    rest = rest[np.bitwise_count(words[rest] ^ words[lead]).sum(axis=1, dtype=np.int64) <= limit]
+                    if lead in failed and len(rest):
+                        rest = rest[~np.isin(rest, np.concatenate(failed[lead]))]
+                if not len(rest):
+                    continue
+                reached = self._alike(lead, rest, sizes, similarity)
+                found = rest[reached]
+                if every:
+                    out += [(lead, x) for x in found.tolist()]
+                    continue
+                if len(buckets) > 1 and not reached.all():
+                    failed.setdefault(lead, []).append(rest[~reached])
+                groups, which = np.unique(root[found], return_index=True)
+                out += [(lead, x) for x in found[which].tolist()]
+                root[np.isin(root, groups)] = root[lead]
+        return out
+
+    def _alike(self, lead: int, rest: np.ndarray, sizes: np.ndarray, similarity: float) -> np.ndarray:
+        own, out, done = self.sets[lead], [], 0
+        cuts = np.flatnonzero(np.diff(np.cumsum(sizes[rest]) // PLACE_SHINGLES)) + 1
+        for part in np.split(rest, cuts):
+            flat = np.concatenate([self.sets[x] for x in part.tolist()])
+            same = own[np.minimum(np.searchsorted(own, flat), len(own) - 1)] == flat
+            both = np.add.reduceat(same, np.cumsum(sizes[part]) - sizes[part], dtype=np.int64)
+            out.append(both / (len(own) + sizes[part] - both) >= similarity)
+        return np.concatenate(out)
+
+
+def _linked(placed: DataFrame, sets: DataFrame, similarity: float, every: bool = False) -> DataFrame:
+    """(a, b): what ``_Place.links`` finds in each place; placed are (place, bucket, node), sets (place, node, shingles)."""
+    rows = sets.select("place", F.lit(None).cast("long").alias("bucket"), "node", "shingles").unionAll(
+        placed.select("place", "bucket", "node", F.lit(None).cast("array<long>"))).repartition("place").sortWithinPartitions("place", F.col("bucket").asc_nulls_first())
+
+    def found(here: _Place):
+        pairs, nodes = here.links(similarity, every), list(here.at)
+        ends = [sorted((nodes[i], nodes[j])) for i, j in pairs]
+        return pa.RecordBatch.from_arrays([pa.array([e[k] for e in ends], pa.binary()) for k in (0, 1)], names=["a", "b"])
 
     def run(batches):
-        place, here = None, {}
+        place, here = None, _Place()
         for batch in batches:
-            at, a, b, values = batch.column(0).to_numpy(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3)
-            found = []
+            at, bucket, node, values = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3)
             for k in range(batch.num_rows):
                 if at[k] != place:
-                    place, here = at[k], {}
-                if b[k] is None:
-                    here[a[k]] = values[k].values.to_numpy().copy()
+                    yield found(here)
+                    place, here = at[k], _Place()
+                if bucket[k] is None:
+                    here.add(node[k], values[k].values.to_numpy())
                 else:
-                    x, y = here[a[k]], here[b[k]]
-                    both = len(np.intersect1d(x, y, assume_unique=True))
-                    if both / (len(x) + len(y) - both) >= similarity:
-                        found.append(k)
-            yield batch.select(["a", "b"]).take(pa.array(found, pa.int64()))
+                    here.buckets.setdefault(bucket[k], []).append(here.at[node[k]])
+        yield found(here)
 
     return rows.mapInArrow(run, "a binary, b binary")
 
@@ -448,106 +565,44 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
 def _similar_roots(docs: DataFrame, marked: DataFrame, id_col: str, text_col: str, mark: str, similarity: float, shingle: int, threshold: int) -> DataFrame:
     """(node, root) of every class of equal shingle sets, linked where the similarity is reached.
 
-    Candidates come from the anchors, and from bands: classes whose smallest shingles agree in a band
-    share a bucket. In each bucket the class with the most company over all its buckets leads, and
-    those of the rest whose size and wide fingerprint (512 bits) leave the similarity possible are
-    compared with it. Then those lead that are not linked to the bucket's first class yet, up to
-    eight a round, until a round turns under ``LEAST_YIELD`` of its pairs into links. So most pairs of
-    a bucket are what its leaders are near to, not its square. What is left then, pairs of a bucket
-    that are not linked yet by any way and not compared, is compared at once, so no pair is passed over.
+    Candidates come from bands, where classes whose smallest shingles agree share a bucket, and from the
+    anchors, each of whose pairs is a bucket of two. All pairs of a bucket are settled in the worker that
+    has its place, once, by whole sets or by links that join them already; so no pair is passed over.
     """
-    classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands"), *[F.first(c).alias(c) for c in _WIDER]), "classes")
-    words = ["fp", *_WIDER]
-    placed = classes.select("node", "n", *words, F.posexplode("bands").alias("band", "key"))
-    company = placed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("size")).where("size > 1").withColumnRenamed("band", "_t").withColumnRenamed("key", "_k")
-    shared = placed.join(company, (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))).select("node", "n", *words, "band", "key", "size")
-    weight = shared.groupBy(F.col("node").alias("_n")).agg(F.sum("size").alias("weight"))
-    buckets = cut(shared.join(weight, F.col("node") == F.col("_n")).select("node", "n", *words, "band", "key", "weight"), "buckets")
-    candidates = _anchor_candidates(classes, threshold).distinct()
-    own = lambda c: classes.select(F.col("node").alias(f"_n{c}"), F.col("n").alias(f"n{c}"), *[F.col(w).alias(f"{w}_{c}") for w in words])
-    near = _near_enough("na", "nb", [f"{w}_a" for w in words], [f"{w}_b" for w in words], similarity)
-    candidates = candidates.join(own("a"), F.col("a") == F.col("_na")).join(own("b"), F.col("b") == F.col("_nb")).where(near).select("a", "b")
-    whose = cut(candidates.select(F.col("a").alias("node")).unionAll(candidates.select("b")).unionAll(buckets.select("node")).distinct(), "asked")
-    one = marked.groupBy(F.col("node").alias("_c")).agg(F.min(F.struct(F.col(id_col).isNull().alias("a"), F.col(id_col).alias("i"), F.col(mark).alias("h"))).alias("f"))
-    asked = one.join(whose, F.col("_c") == F.col("node"), "left_semi").select("_c", F.col("f.i").alias("wanted_id"), F.col("f.h").alias("wanted_hash"))
-    texts = docs.join(asked, docs[id_col].eqNullSafe(F.col("wanted_id")) & (docs[mark] == F.col("wanted_hash"))).select("_c", text_col)
-    sets = cut(_shingle_sets(texts, text_col, shingle).dropDuplicates(["node"]), "sets")
-
-    tested = cut(candidates, "tested")
-    edges = cut(_similar(tested, sets, similarity), "similar")
-    labels = cut(components(whose, edges), "labels")
-    led = buckets.limit(0).select("node", "band", "key")
-    round_ = 0
-    while True:
-        tidy(docs.sparkSession)
-        if not buckets.limit(1).count():
-            break
-        placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).drop("_n"), "placed")
-        main = placed.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k")).agg(F.max_by("label", F.struct("weight", "node")).alias("main"))
-        same_bucket = (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))
-        open_ = placed.join(led.withColumn("led", F.lit(True)), ["node", "band", "key"], "left").where("led IS NULL").drop("led")
-        if round_:
-            open_ = open_.join(main, same_bucket).where("label <> main").drop("_t", "_k", "main")
-        slot = F.pmod(F.xxhash64("node", F.lit(round_)), F.lit(LEADERS if round_ else 1))
-        lead = cut(
-            open_.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k"), slot.alias("slot")).agg(F.max(F.struct("weight", "node", "label", "n", *words)).alias("l"))
-            .select("_t", "_k", F.col("l.node").alias("leader"), F.col("l.label").alias("l_label"), F.col("l.n").alias("nl"), *[F.col(f"l.{w}").alias(f"l_{w}") for w in words]), "lead")
-        met = placed.join(lead, same_bucket & (F.col("label") != F.col("l_label")) & _near_enough("n", "nl", words, [f"l_{w}" for w in words], similarity))
-        pairs = met.select(*_pairs_of("node", "leader")).distinct()
-        fresh = cut(pairs.join(tested.withColumnRenamed("a", "_a").withColumnRenamed("b", "_b"), (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
-        new = cut(_similar(fresh, sets, similarity), "similar")
-        asked_now, linked = fresh.count(), new.count()
-        if linked:
-            old, labels = labels, _joined_labels(labels, new)
-            release(old)
-        if linked <= LEAST_YIELD * asked_now and (round_ or not asked_now):
-            tidy(docs.sparkSession)
-            last = _rest_of_buckets(buckets, labels, tested.unionAll(fresh), similarity)
-            new = cut(_similar(last, sets, similarity), "similar")
-            labels = _joined_labels(labels, new) if new.limit(1).count() else labels
-            break
-        before, tested = tested, cut(tested.unionAll(fresh), "tested")
-        led_before, led = led, cut(led.unionAll(lead.select(F.col("leader").alias("node"), F.col("_t").alias("band"), F.col("_k").alias("key"))), "led")
-        release(before, led_before, fresh, placed, lead)
-        round_ += 1
+    order = F.struct(F.col(id_col).isNull().alias("a"), F.col(id_col).alias("i"), F.col(mark).alias("h"))
+    classes = cut(marked.where("n > 0").groupBy("node").agg(F.first("fp").alias("fp"), F.first("n").alias("n"), F.first("bands").alias("bands"), F.min(order).alias("f")), "classes")
+    bands = classes.select("node", "n", F.posexplode("bands").alias("band", "key")).select(F.xxhash64("band", "key").alias("bucket"), "node", "n")
+    ends = _anchor_candidates(classes, threshold).distinct().select(_bucket_of_pair().alias("bucket"), F.explode(F.array("a", "b")).alias("_e"))
+    paired = ends.join(classes.select("node", "n"), F.col("_e") == F.col("node")).select("bucket", "node", "n")
+    placed = _places(bands.unionAll(paired))
+    whose = placed.select("place", F.col("node").alias("wanted_node")).distinct()
+    wanted = cut(whose.join(classes, F.col("wanted_node") == F.col("node")).select("place", "wanted_node", F.col("f.i").alias("wanted_id"), F.col("f.h").alias("wanted_hash")), "wanted")
+    texts = _may_be(docs, F.xxhash64(docs[id_col], docs[mark]), _filter(wanted.select(F.xxhash64("wanted_id", "wanted_hash")).distinct())).select(id_col, mark, text_col)
+    sets = _shingle_sets(texts, id_col, mark, text_col, shingle)
+    moved = sets.join(wanted, sets[id_col].eqNullSafe(wanted["wanted_id"]) & (sets[mark] == wanted["wanted_hash"])).select("place", F.col("wanted_node").alias("node"), "shingles")
+    edges = cut(_linked(placed, moved, similarity), "similar")
+    ends = edges.select(F.col("a").alias("node")).unionAll(edges.select("b")).distinct()
+    labels = components(ends, edges)
+    release(classes, placed, wanted)
     every = marked.select(F.col("node").alias("_every")).distinct()
     return every.join(labels, F.col("_every") == F.col("node"), "left").select(F.col("_every").alias("node"), F.coalesce("root", "_every").alias("root"))
 
 
-def _rest_of_buckets(buckets: DataFrame, labels: DataFrame, tested: DataFrame, similarity: float) -> DataFrame:
-    """(a, b): all pairs of a bucket that are in different groups, near enough and not compared yet."""
-    words = ["fp", *_WIDER]
-    placed = cut(buckets.join(labels.select(F.col("node").alias("_n"), F.col("root").alias("label")), F.col("node") == F.col("_n")).select("node", "n", *words, "band", "key", "weight", "label"), "placed")
-    main = placed.groupBy(F.col("band").alias("_t"), F.col("key").alias("_k")).agg(F.max_by("label", F.struct("weight", "node")).alias("main"))
-    same_bucket = (F.col("band") == F.col("_t")) & (F.col("key") == F.col("_k"))
-    # Of two classes in different groups one at least is not in the bucket's main group.
-    open_ = placed.join(main, same_bucket).where("label <> main").select(
-        F.col("band").alias("_t"), F.col("key").alias("_k"), F.col("node").alias("other"), F.col("label").alias("o_label"), F.col("n").alias("no"), *[F.col(w).alias(f"o_{w}") for w in words])
-    met = placed.join(open_, same_bucket & (F.col("label") != F.col("o_label")) & _near_enough("n", "no", words, [f"o_{w}" for w in words], similarity))
-    done = tested.select(F.col("a").alias("_a"), F.col("b").alias("_b"))
-    return cut(met.select(*_pairs_of("node", "other")).distinct().join(done, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"), "pairs")
-
-
-def _joined_labels(labels: DataFrame, new: DataFrame) -> DataFrame:
-    """labels after some more links: components over the labels that the links join."""
-    of = lambda c: labels.select(F.col("node").alias(f"_{c}"), F.col("root").alias(f"{c}_root"))
-    met = new.join(of("a"), F.col("a") == F.col("_a")).join(of("b"), F.col("b") == F.col("_b")).select(F.col("a_root").alias("a"), F.col("b_root").alias("b")).where("a <> b").distinct()
-    met = cut(met, "joined")
-    ends = met.select(F.col("a").alias("node")).unionAll(met.select("b")).distinct()
-    moved = components(ends, met).select(F.col("node").alias("_old"), F.col("root").alias("_new"))
-    out = labels.join(moved, F.col("root") == F.col("_old"), "left").select("node", F.coalesce("_new", "root").alias("root"))
-    return cut(out, "labels")
-
-
-def _shingle_sets(texts: DataFrame, text_col: str, shingle: int) -> DataFrame:
+def _shingle_sets(texts: DataFrame, id_col: str, mark: str, text_col: str, shingle: int) -> DataFrame:
+    """(id, hash, shingles) of (id, hash, text); of rows with one id and hash those that a task meets give one."""
+
     def run(batches):
+        seen = set()
         for batch in batches:
-            for lo, hi, part in tb.slices(batch.column(1), lower=True):
+            for lo, hi, part in tb.slices(batch.column(2), lower=True):
                 h, first = distinct_shingles(part, shingle)
                 lists = pa.ListArray.from_arrays(pa.array(first.astype(np.int32), pa.int32()), pa.array(h.view(np.int64)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), lists], names=["node", "shingles"])
+                out = pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), lists], names=[id_col, mark, "shingles"])
+                names = list(zip(out.column(0).to_pylist(), out.column(1).to_pylist()))
+                new = [k for k, x in enumerate(names) if x not in seen and not seen.add(x)]
+                yield out if len(new) == len(names) else out.take(pa.array(new, pa.int64()))
 
-    return texts.mapInArrow(run, "node binary, shingles array<long>")
+    return texts.mapInArrow(run, T.StructType([id_field(texts, id_col), texts.schema[mark], T.StructField("shingles", T.ArrayType(T.LongType()))]))
 
 
 def similar_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY, shingle: int = SIMILAR_SHINGLE,
