@@ -41,6 +41,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textbytes as tb
+from . import tokens
 from ..storage import release
 from ._common import cut, free_name, id_field
 
@@ -399,6 +400,7 @@ def sketches(docs: DataFrame, *, id_col: str, text_col: str, shingle: int = SIMI
     extra = [keep] if keep else []
 
     def run(batches):
+        tokens.forget()
         for batch in batches:
             for lo, hi, texts in tb.slices(batch.column(1), lower=True):
                 h, first = distinct_shingles(texts, shingle)

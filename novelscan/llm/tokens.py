@@ -13,6 +13,8 @@ texts when it is made; where a vocabulary fails the trial, its texts are encoded
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 from itertools import chain
 
@@ -157,5 +159,16 @@ def encoder(path: str) -> PieceEncoder:
     return _kept[path]
 
 
+def forget() -> None:
+    """Drops the worker's encoder and gives freed memory back: for tasks of other kinds, in workers that have encoded before."""
+    if _kept:
+        _kept.clear()
+        gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc only
+    if trim:
+        trim(0)
+
+
 def list_array(ids: np.ndarray, first: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(ids.astype(np.int32)))

@@ -100,3 +100,50 @@ def test_a_set_moves_once_to_a_place(spark):
     assert "MapInArrow" in met._jdf.queryExecution().toString()
     want = {(bytes([i]), bytes([j])) for i in range(30) for j in range(i + 1, 30) if (40 - (j - i)) / (40 + (j - i)) >= 0.8}
     assert {(bytes(r.a), bytes(r.b)) for r in met.collect()} == want and len(want) > 50
+
+
+def test_buckets_in_parts(spark, monkeypatch):
+    """Buckets with more than a place holds are split; any two parts meet, and no link is lost."""
+    base = prose(60)
+    data = [(k, " ".join(edited(base, 0.01))) for k in range(60)] + [(100 + k, " ".join(prose(60))) for k in range(20)]
+    want = groups(spark, data)
+    monkeypatch.setattr(simhash, "PLACE_SHINGLES", 3000)
+    members = spark.createDataFrame([(7, bytes([k]), 50) for k in range(40)], "bucket long, node binary, n long")
+    places = {}
+    for r in simhash._places(members).collect():
+        places.setdefault((r.place, r.bucket), set()).add(bytes(r.node))
+    assert len(places) > 3 and all(any({bytes([i]), bytes([j])} <= x for x in places.values()) for i in range(40) for j in range(i))
+    assert groups(spark, data) == want
+
+
+def test_filter_lets_all_named_rows_through_and_few_others(spark):
+    rows = spark.range(40000).withColumn("x", F.xxhash64("id"))
+    kept = simhash._filter(rows.where("id < 2000").select("x"))
+    met = [r.id for r in simhash._may_be(rows, F.col("x"), kept).collect()]
+    left = [r.id for r in simhash._may_be(rows, F.col("x"), kept, "left_anti").collect()]
+    assert {i for i in met if i < 2000} == set(range(2000)) and len(met) < 2000 + 0.02 * 38000
+    assert sorted(met + left) == list(range(40000))
+
+
+def test_texts_of_rows_that_stay_are_not_moved(spark):
+    """Without any broadcast of names, too, only rows that the filter lets through are dealt out by a key."""
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        df = spark.createDataFrame([(k, " ".join(prose(40)) if k < 50 else "a copy of one text that goes") for k in range(60)], "doc_id long, text string")
+        kept = simhash.keep_one_of_each(df)
+        plan = kept._jdf.queryExecution().executedPlan().toString()
+        assert sorted(r.doc_id for r in kept.collect()) == list(range(51))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    stay = plan[plan.index("Union") :]
+    stay = stay[: stay.index("SortMergeJoin")]
+    assert "BroadcastNestedLoopJoin" in stay and "LeftAnti" in stay and "hashpartitioning" not in stay
+
+
+def test_a_worker_forgets_its_encoder():
+    from novelscan.llm import tokens
+
+    tokens._kept["none"] = object()
+    tokens.forget()
+    assert not tokens._kept
