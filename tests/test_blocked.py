@@ -74,6 +74,15 @@ def test_a_long_series_of_two_dimensions_is_not_refused(spark, monkeypatch):
     assert discords.left_discords(df, 16, 251, value_cols=["a", "b"], long_points=400).count() == 1199 - 15 - 250
 
 
+def test_a_long_series_of_one_named_dimension_goes_by_chunks(spark):
+    """The one dimension need not be called value."""
+    rng = np.random.default_rng(5)
+    df = spark.createDataFrame([(k + 1, float(a), 0.0) for k, a in enumerate(np.cumsum(rng.normal(size=1800)))], "pos long, a double, b double")
+    told = lambda p: [(r.pos, round(r.approx_score, 6), r.nn_pos) for r in discords.discord_records(p).orderBy("pos").collect()]
+    want = told(discords.left_discords(df, 16, 251, value_cols=["a"], long_points=None))
+    assert told(discords.left_discords(df, 16, 251, value_cols=["a"], long_points=500)) == want and len(want) > 3
+
+
 def test_symbol_order_by_places_of_words():
     """Scores told are exact distances to the nearest earlier window."""
     from novelscan.operators import baselines
