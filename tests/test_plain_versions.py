@@ -256,3 +256,18 @@ def test_look_ahead_tuning(series):
     rows = measures.tune_lookahead(series, M, SPLIT, [0, 64, 256]).collect()
     assert [r.lookahead for r in rows] == [0, 64, 256] and sum(r.fastest for r in rows) == 1
     assert rows[0].pruning_rate == 0 and rows[2].pruning_rate >= rows[1].pruning_rate
+
+
+def test_a_failed_look_ahead_is_no_result(series, monkeypatch):
+    """A run out of memory has its outcome, no rate, and is never the fastest, however soon it failed."""
+    def scan(df, m, split, lookahead):
+        if lookahead == 64:
+            raise MemoryError
+        return discords.left_discords(df, m, split, lookahead=lookahead)
+
+    monkeypatch.setattr(measures, "left_discords", scan)
+    rows = {r.lookahead: r for r in measures.tune_lookahead(series, M, SPLIT, [0, 64, 256]).collect()}
+    assert [rows[k].outcome for k in (0, 64, 256)] == ["ok", "out of memory", "ok"]
+    assert rows[64].pruning_rate is None and not rows[64].fastest and rows[0].fastest + rows[256].fastest == 1
+    rows = measures.tune_lookahead(series, M, SPLIT, [64]).collect()
+    assert not rows[0].fastest and rows[0].outcome == "out of memory"
