@@ -153,3 +153,34 @@ def test_run_logs_count_what_runs_while_a_plan_is_made(spark):
     assert row[4] >= 0.5 and row[9] == "ok"
     at = time.perf_counter()
     assert measures.timed("endless", "w", 10, endless, limit=1.0)[9] == "over time" and time.perf_counter() - at < 15
+
+
+def test_ablations_take_one_plan_at_every_length(spark, monkeypatch):
+    """What a run of the ablation log does must not depend on the length of the series."""
+    from novelscan.operators import measures
+    from novelscan.plans import workloads
+
+    used: list[str] = []
+    for module, name in ((chunked, "chunked_profile"), (blocked, "blocked_profile")):
+        f = getattr(module, name)
+        monkeypatch.setattr(module, name, lambda *a, f=f, name=name, **o: used.append(name) or f(*a, **o))
+    logged = {}
+
+    def timed(method, workload, n, run, **options):
+        used.clear()
+        df = run()
+        logged[method, n] = list(used)
+        if "status" in df.columns and (n, method) == (2800, "no_forward"):
+            want = discords.left_discords(sine(None, None, None), 64, 2501, ablation="no_forward", long_points=None)
+            told = lambda p: [(r.pos, round(r.approx_score, 6)) for r in discords.discord_records(p).orderBy("pos").collect()]
+            assert told(df) == told(want)
+        return (method, False, workload, n, 0.0, 0.0, 0, 0, 0, "ok", 0.0, 0.0, 0.0)
+
+    def sine(s, d, name, repeat=1):
+        return spark.range(1, 2800 * repeat + 1).select(F.lit("S5").alias("series_id"), F.col("id").alias("pos"), (F.sin(F.col("id") / 10) + (F.hash("id") % 100) / 900).alias("value"))
+
+    monkeypatch.setattr(measures, "timed", timed)
+    monkeypatch.setattr(workloads, "E_", sine)
+    workloads.ablation(spark, None)
+    plans = {"scan": "chunked_profile", "no_forward": "chunked_profile", "no_doubling": "blocked_profile", "no_abandon": "blocked_profile", "full_profile": "blocked_profile"}
+    assert logged == {(k, n): [v] for k, v in plans.items() for n in (2800, 5600)}
