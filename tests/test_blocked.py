@@ -184,3 +184,33 @@ def test_ablations_take_one_plan_at_every_length(spark, monkeypatch):
     workloads.ablation(spark, None)
     plans = {"scan": "chunked_profile", "no_forward": "chunked_profile", "no_doubling": "blocked_profile", "no_abandon": "blocked_profile", "full_profile": "blocked_profile"}
     assert logged == {(k, n): [v] for k, v in plans.items() for n in (2800, 5600)}
+
+
+@pytest.mark.parametrize("m, noise", [(64, 5.0), (24, 60.0)])
+def test_symbol_order_compares_positions_together(monkeypatch, m, noise):
+    """Rows of the search one position after the other, with few single comparisons."""
+    from novelscan.operators import baselines
+
+    rng = np.random.default_rng(4)
+    x = 100 * np.sin(2 * np.pi * np.arange(6000) / 64) + noise * rng.exponential(size=6000)
+    x[2000:2100], x[3000:3040], x[4000] = 7.0, 60.0, np.nan
+    w, split = baselines.Windows(x[None], m), 501
+    word = {}
+    for i in range(w.n):
+        z = (x[i : i + m] - x[i : i + m].mean()) / x[i : i + m].std() if w.usable[i] else np.zeros(m)
+        word[i] = tuple(int(np.digitize(part.mean(), [-0.67, 0.0, 0.67])) for part in np.array_split(z, 8))
+    places: dict = {}
+    for i in range(w.n):
+        places.setdefault(word[i], []).append(i)
+    want, best = {}, 0.0
+    for i in sorted((i for i in range(split - 1, w.n) if w.usable[i]), key=lambda i: (len(places[word[i]]), i)):
+        own = [j for j in places[word[i]] if j <= i - m][-16:]
+        if min((w.exactly(w.query(i), j) for j in own if w.usable[j]), default=np.inf) >= best and (d := w.nearest(w.query(i), 0, i - m + 1)[0]) < np.inf:
+            want[i], best = d, max(best, d)
+    calls = []
+    for name in ("exactly", "nearest"):
+        f = getattr(baselines.Windows, name)
+        monkeypatch.setattr(baselines.Windows, name, lambda self, *a, f=f: calls.append(1) or f(self, *a))
+    got = baselines.symbol_order_score(x[None], m, split)
+    assert np.flatnonzero(np.isfinite(got)).tolist() == sorted(want) and all(abs(got[i] - d) < 1e-9 for i, d in want.items())
+    assert len(want) > 20 and len(calls) < 0.6 * len(word)
