@@ -214,3 +214,28 @@ def test_symbol_order_compares_positions_together(monkeypatch, m, noise):
     got = baselines.symbol_order_score(x[None], m, split)
     assert np.flatnonzero(np.isfinite(got)).tolist() == sorted(want) and all(abs(got[i] - d) < 1e-9 for i, d in want.items())
     assert len(want) > 20 and len(calls) < 0.6 * len(word)
+
+
+def test_a_method_out_of_memory_does_not_end_the_archive(spark, monkeypatch):
+    """Each method runs once; one that fails has its outcome and no accuracy, the others theirs."""
+    from novelscan.operators import baselines
+    from novelscan.plans import workloads
+
+    calls = []
+
+    def scores(x, k, m, split):
+        calls.append(k)
+        if k == "two":
+            raise MemoryError
+        return x.where("pos > 600").groupBy("series_id").agg(F.max("pos").alias("pos")).withColumn("score", F.lit(1.0))
+
+    x = spark.range(1, 701).select(F.lit("0").alias("series_id"), F.col("id").alias("pos"), (F.sin(F.col("id") / 3) + (F.hash("id") % 10) / 90).alias("value"))
+    monkeypatch.setattr(workloads, "_archive", lambda s, d: (x, 24))
+    monkeypatch.setattr(baselines, "METHODS", {"one": (None, False), "two": (None, False)})
+    monkeypatch.setattr(baselines, "baseline_scores", scores)
+    rows = {r.method: r for r in workloads.archive_all_methods(spark, None).collect()}
+    assert rows["two"].outcome == "out of memory" and rows["two"].accuracy is None and rows["two"].n_hit is None and rows["two"].n_series == 10
+    assert all(rows[k].outcome == "ok" and rows[k].n_hit is not None for k in ("one", "left_scan", "left_scan_sharpened", "full_profile"))
+    assert calls.count("two") == 1 and calls.count("one") == 2  # and once to train
+    want = discords.top_discord(discords.left_discords(x, 24, 301))
+    assert discords.left_discord(x, 24, 301).collect() == want.collect()
